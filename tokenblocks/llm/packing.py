@@ -21,8 +21,11 @@ rows; other columns are not looked at.
 
 from __future__ import annotations
 
+import json
+import re
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -36,23 +39,115 @@ from .shared import pin, text_of
 CAPACITY, END_ID, GRID, MOST_PARTS, LEAST_PART, ROWS_PER_TASK = 4096, 1, 64, 4, 4, 20_000
 
 
+#: Letters whose lower case and composed form are plain, then marks without an apostrophe: two groups of tokens at most.
+_PLAIN = re.compile(r"([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]*)([!-&(-/:-@\[-`{-~]*)")
+
+
+class LetterCoder:
+    """The merges of a tokenizer with word ends, run by tiktoken on words of letters, many in one call.
+
+    tiktoken merges by the merged string instead of by pair. Both agree when every string of the vocabulary is coded as
+    itself by the tokenizer, since merges within a string don't depend on what is around it; strings that aren't are
+    left out."""
+
+    def __init__(self, tokenizer_json: str, tokenizer):
+        import tiktoken
+
+        model = json.loads(tokenizer_json)["model"]
+        suffix = model["end_of_word_suffix"]
+        if model["type"] != "BPE" or not suffix or model.get("continuing_subword_prefix") or model.get("dropout"):
+            raise ValueError("not a byte-pair tokenizer with word ends")
+        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # how byte-level vocabularies write bytes
+        hidden = [b for b in range(256) if b not in shown]
+        byte_of = {chr(b): b for b in shown} | {chr(256 + k): b for k, b in enumerate(hidden)}
+        spell = lambda t: bytes(byte_of[c] for c in t.removesuffix(suffix)) + b"\0" * t.endswith(suffix)
+        vocab = model["vocab"]
+        merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]]
+        ends = [a + b for a, b in merges if (a + b).endswith(suffix)]
+        plain = [t for t in ends if _PLAIN.fullmatch(w := spell(t)[:-1].decode("utf-8", "replace")) and w == w.lower() and w.isalpha()]
+        coded = tokenizer.encode_batch_fast([spell(t)[:-1].decode() for t in plain], add_special_tokens=False)
+        wrong = {t for t, e in zip(plain, coded) if e.ids != [vocab[t]]}
+        ranks, ids = {}, []
+        for b in range(256):  # bytes, then bytes that end a word, then merges in their order
+            ranks[bytes([b])] = len(ranks)
+            ids.append(vocab.get(next((c for c, x in byte_of.items() if x == b)), 0))
+        for c, b in byte_of.items():
+            if b:
+                ranks[bytes([b, 0])] = len(ranks)
+                ids.append(vocab[c + suffix])
+        for x, y in merges:
+            if x + y not in wrong and "\0" not in (x + y) and spell(x + y) not in ranks:
+                ranks[spell(x + y)] = len(ranks)
+                ids.append(vocab[x + y])
+        self.ids = np.array(ids, np.uint32)
+        self.ends = np.array([len(t) > 1 and t.endswith(b"\0") for t in ranks])
+        self.coder = tiktoken.Encoding("words", pat_str=r"[^\x00]+\x00", mergeable_ranks=ranks, special_tokens={})
+
+    def encode(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all words in a row, and how many each has; words are lower-case letters."""
+        got = np.array(self.coder.encode_ordinary("\0".join(words) + "\0"), np.int64)
+        return self.ids[got], np.diff(np.flatnonzero(self.ends[got]), prepend=-1)
+
+
+@lru_cache(maxsize=2)
+def _coders(tokenizer_json: str) -> tuple:
+    """The tokenizer and, where it has word ends, the coder of plain words; once a worker."""
+    from tokenizers import Tokenizer
+
+    tokenizer = Tokenizer.from_str(tokenizer_json)
+    try:
+        return tokenizer, LetterCoder(tokenizer_json, tokenizer)
+    except ValueError:
+        return tokenizer, None
+
+
 class WordCache:
     """Token ids of texts, word by word. Splitting at a space or newline is safe for tokenizers that drop white space."""
 
-    def __init__(self, tokenizer_json: str, most_words: int = 1_000_000):
-        from tokenizers import Tokenizer
-
-        self.tokenizer, self.most = Tokenizer.from_str(tokenizer_json), most_words
+    def __init__(self, tokenizer_json: str, most_words: int = 300_000):
+        self.tokenizer, self.letters = _coders(tokenizer_json)
+        self.most = most_words
         self.clear()
 
     def clear(self) -> None:
         self.place: dict[str, int] = {}
         self.start, self.size, self.ids, self.n_words, self.n_ids = np.zeros(1024, np.int64), np.zeros(1024, np.int64), np.zeros(4096, np.uint32), 0, 0
 
+    def _slow(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        flat, sizes = [], []
+        for k in range(0, len(words), 4096):
+            for e in self.tokenizer.encode_batch_fast(words[k : k + 4096], add_special_tokens=False):
+                ids = e.ids
+                flat += ids
+                sizes.append(len(ids))
+        return np.array(flat, np.uint32), np.array(sizes, np.int64)
+
+    def code(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of distinct words in a row, and how many each has."""
+        if self.letters is None:
+            return self._slow(words)
+        found = [_PLAIN.fullmatch(w) for w in words]
+        heads = [m[1].lower() if m else "" for m in found]
+        has = np.fromiter(map(bool, heads), bool, len(words))
+        head_ids, head_sizes = self.letters.encode([h for h in heads if h]) if has.any() else (np.zeros(0, np.uint32), np.zeros(0, np.int64))
+        marks = [m[2] if m else w for m, w in zip(found, words)]  # all of a word that isn't plain
+        names = list(dict.fromkeys(marks))
+        mark_ids, mark_sizes = self._slow(names)
+        begin = np.cumsum(mark_sizes) - mark_sizes
+        number = {m: k for k, m in enumerate(names)}
+        of = np.fromiter((number[m] for m in marks), np.int64, len(words))
+        first, second = np.zeros(len(words), np.int64), mark_sizes[of]
+        first[has] = head_sizes
+        sizes = first + second
+        starts = np.cumsum(sizes) - sizes
+        flat = np.empty(int(sizes.sum()), np.uint32)
+        run = lambda n: np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+        flat[np.repeat(starts, first) + run(first)] = head_ids
+        flat[np.repeat(starts + first, second) + run(second)] = mark_ids[np.repeat(begin[of], second) + run(second)]
+        return flat, sizes
+
     def _add(self, words: list[str]) -> None:
-        found = [e.ids for e in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
-        sizes = np.fromiter(map(len, found), np.int64, len(found))
-        flat = np.fromiter((i for x in found for i in x), np.uint32, int(sizes.sum()))
+        flat, sizes = self.code(words)
         n, m = self.n_words + len(words), self.n_ids + len(flat)
         for k, want in (("start", n), ("size", n), ("ids", m)):
             old = getattr(self, k)
@@ -73,7 +168,7 @@ class WordCache:
             self.clear()
         if new := [w for w in words if w not in self.place]:
             self._add(new)
-        place = np.fromiter((self.place[w] for w in words), np.int64, len(words))
+        place = np.fromiter(map(self.place.__getitem__, words), np.int64, len(words))
         each = place[np.asarray(codes.indices)]
         sizes = self.size[each]
         ends = np.cumsum(sizes)
