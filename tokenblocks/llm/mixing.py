@@ -11,7 +11,8 @@ of (seed, source, epoch, block), and the last epoch takes blocks in that order w
 prefix sums behind that run in 256 slices per source, so a source with most of the rows is not one task. Position in
 [0, 1) interleaves the sources at their own pace.
 
-All steps are DataFrame expressions. Documents meet only aggregated tables: one row a source, and one a block.
+All steps are DataFrame expressions. Documents meet only aggregated tables, one row a source and one a block, by broadcast
+up to a counted number of rows and by salted keys beyond it; texts are shuffled in the latter case only.
 
 Defined cases: null text is empty; a null source is the empty source; a document without tokens goes with its block; a
 source without tokens has no weight and is used once; null ids are dealt by a hash of their row; repeated rows are
@@ -28,7 +29,7 @@ from pyspark.sql import functions as F
 
 from .shared import fresh, pin, text_of
 
-SLICES = 256
+SLICES, BROADCAST_ROWS, SALTS = 256, 50_000, 16
 
 
 @dataclass(frozen=True)
@@ -81,6 +82,17 @@ def bisect(sources: DataFrame, entropy: float | None = None, repeats: float | No
     return found[k]
 
 
+def attach(big: DataFrame, small: DataFrame, on: Column, rows: int, how: str = "inner") -> DataFrame:
+    """big joined with a small side of a counted size: by broadcast up to BROADCAST_ROWS rows, else by salted keys, so
+    that one key is SALTS tasks."""
+    if rows <= BROADCAST_ROWS:
+        return big.join(F.broadcast(small), on, how)
+    mine, theirs = fresh(big, "__salt"), fresh(big, "__salt_of")
+    dealt = big.withColumn(mine, F.pmod(F.monotonically_increasing_id(), F.lit(SALTS)).cast("int"))
+    copies = small.withColumn(theirs, F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return dealt.join(copies, on & (F.col(mine) == F.col(theirs)), how).drop(mine, theirs)
+
+
 def unit(*cols: Column) -> Column:
     """A hash of cols in [0, 1)."""
     return F.shiftrightunsigned(F.xxhash64(*cols), 11) / F.lit(float(1 << 53))
@@ -112,9 +124,10 @@ def mix(
         F.when(F.col("tokens") > 0, quota / F.col("tokens")).otherwise(1.0).cast("double").alias(name["plan_pace"]),
         F.col("weight").alias(name["weight"]),
     )
+    n_sources = sources.count()
     order = lambda epoch, src, block: unit(F.lit(seed), src, epoch, block)
     blocks = (
-        slim.join(plan, F.col("src") == c["plan_src"])
+        attach(slim, plan, F.col("src") == c["plan_src"], n_sources)
         .groupBy("src", F.pmod("dealt", c["plan_blocks"]).alias("block"), c["plan_full"], c["plan_rest"])
         .agg(F.sum("tokens").alias("tokens"))
         .where(c["plan_rest"] > 0)
@@ -126,8 +139,10 @@ def mix(
     upto = Window.partitionBy("src", "slice").orderBy("u", "block").rowsBetween(Window.unboundedPreceding, 0)
     cut = blocks.withColumn("sum", F.sum("tokens").over(upto)).join(slices, ["src", "slice"]).where(F.col("base") + F.col("sum") <= c["plan_rest"])
     cut = pin(cut.select(F.col("src").alias(name["cut_src"]), F.col("block").alias(name["cut_block"])))
-    own = docs.withColumns({name["tokens"]: count, name["src"]: source, name["block"]: dealt}).join(plan, c["src"] == c["plan_src"])
-    own = own.withColumn(name["block"], F.pmod(c["block"], c["plan_blocks"])).join(cut, (c["src"] == c["cut_src"]) & (c["block"] == c["cut_block"]), "left")
+    own = docs.withColumns({name["tokens"]: count, name["src"]: source, name["block"]: dealt})
+    own = attach(own, plan, c["src"] == c["plan_src"], n_sources)
+    own = own.withColumn(name["block"], F.pmod(c["block"], c["plan_blocks"]))
+    own = attach(own, cut, (c["src"] == c["cut_src"]) & (c["block"] == c["cut_block"]), cut.count(), "left")
     own = own.withColumn(name["copies"], c["plan_full"] + c["cut_src"].isNotNull().cast("long")).where(c["copies"] > 0)
     out = own.withColumn(name["epoch"], F.explode(F.sequence(F.lit(0).cast("long"), c["copies"] - 1)))
     out = out.withColumn(name["position"], (c["epoch"] + order(c["epoch"], c["src"], c["block"])) / F.greatest(c["plan_pace"], c["copies"].cast("double")))

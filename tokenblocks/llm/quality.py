@@ -40,11 +40,22 @@ _SALT = np.random.default_rng(20240101).integers(1, 1 << 62, 256, dtype=np.uint6
 N_OWN = _CLASSES + 6
 
 
-def line_features(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def line_features(texts: pa.Array, portion: int = 1_000_000) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Own features of every line, length of every line in bytes, and number of lines of each text."""
     lines = pc.split_pattern(texts.cast(pa.large_string()), "\n")
     counts = np.diff(np.asarray(lines.offsets))
-    flat = lines.flatten()
+    flat, own, lengths, at = lines.flatten(), [], [], 0
+    sizes = np.cumsum(np.asarray(pc.binary_length(flat)).astype(np.int64))
+    while at < len(flat) or not own:  # so many bytes of lines at a time
+        stop = max(at + 1, int(np.searchsorted(sizes, (sizes[at - 1] if at else 0) + portion, "right")))
+        features, length = _own_features(flat.slice(at, stop - at))
+        own.append(features)
+        lengths.append(length)
+        at = stop
+    return np.concatenate(own), np.concatenate(lengths), counts
+
+
+def _own_features(flat: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     size = np.asarray(pc.binary_length(flat)).astype(np.int64)
     n = len(flat)
     data = np.frombuffer(b"".join(flat.cast(pa.large_binary()).to_pylist()), np.uint8)
@@ -54,16 +65,16 @@ def line_features(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     full = size > 0
     length = np.maximum(size, 1).astype(np.float32)
     if len(data):
-        line_of = np.repeat(np.arange(n), size)
-        kinds = np.bincount(line_of * _CLASSES + _CLASS[data], minlength=n * _CLASSES).reshape(n, _CLASSES)
+        line_of = np.repeat(np.arange(n, dtype=np.int32), size)
+        kinds = np.bincount(line_of * np.int32(_CLASSES) + _CLASS[data], minlength=n * _CLASSES).reshape(n, _CLASSES)
         own[:, :_CLASSES] = kinds / length[:, None]
         space = _CLASS[data] == 4
         begin = ~space
         begin[1:] &= space[:-1] | (line_of[1:] != line_of[:-1])
         first = np.flatnonzero(begin)
         if len(first):
-            word = np.cumsum(begin) - 1
-            place = np.arange(len(data)) - first[np.maximum(word, 0)]
+            word = np.cumsum(begin, dtype=np.int32) - 1
+            place = np.arange(len(data), dtype=np.int32) - first.astype(np.int32)[np.maximum(word, 0)]
             mixed = np.where(space, np.uint64(0), _SALT[data] * (2 * place.astype(np.uint64) + np.uint64(1)))
             hashes = np.add.reduceat(mixed, first)
             of = line_of[first]
@@ -80,7 +91,7 @@ def line_features(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
             own[:, _CLASSES + 3] = np.bincount(line_of[odd], minlength=n) / np.maximum(n_words, 1)
     own[:, _CLASSES + 4] = np.log1p(size) / 8
     own[:, _CLASSES + 5] = ~full
-    return own, length, counts
+    return own, length
 
 
 def with_neighbours(own: np.ndarray, counts: np.ndarray) -> np.ndarray:
@@ -218,7 +229,7 @@ def scores_of(texts: pa.Array, f: Field) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(f.scale[0] + f.scale[1] * z, -30, 30)))
 
 
-def _slices(batch: pa.RecordBatch, column: int, most: int = 2_000_000) -> Iterator[pa.RecordBatch]:
+def _slices(batch: pa.RecordBatch, column: int, most: int = 400_000) -> Iterator[pa.RecordBatch]:
     at = 0
     while at < batch.num_rows:
         sizes = np.cumsum(np.asarray(pc.binary_length(batch.column(column)[at:])))
