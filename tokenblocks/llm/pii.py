@@ -16,6 +16,7 @@ other columns are not looked at.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -106,12 +107,16 @@ def joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
+def _hidden(kind: str) -> Callable[[Column], Column]:
+    return lambda m: F.when(valid(kind, m), F.lit(f"<{kind}>")).otherwise(m)
+
+
 def mask(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """docs with every valid match of each kind replaced by <kind>, in the order of the kinds."""
     text = text_of(text_col)
     for k in KINDS:
         found = F.regexp_extract_all(text, F.lit(k.pattern), F.lit(0))
         between = F.split(text, k.pattern, -1)
-        shown = F.concat(F.transform(found, lambda m, k=k: F.when(valid(k.name, m), F.lit(f"<{k.name}>")).otherwise(m)), F.array(F.lit("")))
+        shown = F.concat(F.transform(found, _hidden(k.name)), F.array(F.lit("")))
         text = F.when(text.rlike(_SCREEN.get(k.name, k.pattern)), F.array_join(F.zip_with(between, shown, lambda b, m: F.concat(b, m)), "")).otherwise(text)
     return docs.withColumn(text_col, text)
