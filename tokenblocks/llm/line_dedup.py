@@ -257,7 +257,7 @@ def drops(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", row_c
     classed = pin(seen.join(classes, F.col("line") == F.col("node"), "left").select("row", "doc_id", "no", F.coalesce("root", "line").alias("class")))
     place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "row", "no")
     # a class of one place has nothing to drop
-    stays = classed.groupBy("class").agg(F.min(place).alias("stays"), F.count("*").alias("n")).where("n > 1").drop("n")
+    stays = pin(classed.groupBy("class").agg(F.min(place).alias("stays"), F.count("*").alias("n")).where("n > 1").drop("n"))  # written, so that the join may split a large class
     gone = classed.join(stays, "class").where("row <> stays.row or no <> stays.no").groupBy("row").agg(F.sort_array(F.collect_list(F.struct("no", "class"))).alias("gone"))
     base = slim.select("row", "doc_id", F.size(F.split("text", "\n", -1)).alias("n_lines"))
     return base.join(gone, "row", "left").select(
