@@ -86,28 +86,28 @@ def unterminate(flat: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return flat[keep], offsets - np.arange(len(offsets))
 
 
+def _marks(term: int) -> tuple[int, int, int]:
+    """The escape byte, and what follows it for a terminator and for an escape; none of them is the terminator."""
+    return (term + 1) % 256, (term + 2) % 256, (term + 3) % 256
+
+
 def escape(flat: np.ndarray, offsets: np.ndarray, term: int) -> tuple[np.ndarray, np.ndarray]:
-    """The terminator becomes (escape, 1) and the escape byte (escape, 0); the escape is the byte after the terminator."""
-    esc = (term + 1) % 256
+    """Tokens without the terminator: it becomes an escaped mark, and so does the escape byte."""
+    esc, for_term, for_esc = _marks(term)
     hit = (flat == term) | (flat == esc)
     at = np.arange(len(flat)) + np.cumsum(hit) - hit
     out = np.zeros(len(flat) + int(hit.sum()), np.uint8)
     out[at] = np.where(hit, esc, flat)
-    out[at[hit] + 1] = flat[hit] == term
+    out[at[hit] + 1] = np.where(flat[hit] == term, for_term, for_esc)
     return out, offsets + np.concatenate([[0], np.cumsum(hit)])[offsets]
 
 
 def unescape(flat: np.ndarray, offsets: np.ndarray, term: int) -> tuple[np.ndarray, np.ndarray]:
-    esc = (term + 1) % 256
-    marks = flat == esc  # an escape is never the second byte of a pair, unless esc is 0 or 1
-    if esc in (0, 1):
-        marks = marks.copy()
-        on = False
-        for i in np.flatnonzero(marks):
-            on = marks[i] = not (on and i and marks[i - 1])
+    esc, for_term, _ = _marks(term)
+    marks = flat == esc  # never the second of a pair
     second = np.concatenate([[False], marks[:-1]]) if len(flat) else marks
     out = flat.copy()
-    out[second] = np.where(flat[second] == 1, term, esc)
+    out[second] = np.where(flat[second] == for_term, term, esc)
     return out[~marks], offsets - np.concatenate([[0], np.cumsum(marks)])[offsets]
 
 

@@ -1,8 +1,8 @@
 """`blockarchive` as a Spark data source: spark.read / write / readStream / writeStream.format("blockarchive").
 
 Options: path (a folder that all executors see), schema (DDL of the rows) for reads, codec, tokens_per_block and order
-of streams for writes. Filters on top-level columns skip blocks by their statistics when Spark pushes them down
-(spark.sql.python.filterPushdown.enabled); Spark applies them again to the rows.
+of streams for writes. With pushdown=true, filters on top-level columns skip blocks by their statistics; the session
+has to allow that (spark.sql.python.filterPushdown.enabled), and Spark applies the filters again to the rows.
 """
 
 from __future__ import annotations
@@ -88,6 +88,14 @@ class Reader(DataSourceReader):
     def __init__(self, schema: StructType, options: dict):
         self.schema, self.path, self.filters = schema, options["path"], []
 
+    def partitions(self) -> list[FilePart]:
+        return [FilePart(f) for f in _files(self.path)]
+
+    def read(self, partition: FilePart) -> Iterator[pa.RecordBatch]:
+        yield from _Rows(self.schema, self.path, self.filters).of(partition.file)
+
+
+class PushdownReader(Reader):
     def pushFilters(self, filters: list) -> Iterator:  # noqa: N802
         for f in filters:
             value = getattr(f, "value", None)
@@ -95,12 +103,6 @@ class Reader(DataSourceReader):
                 self.filters.append((f.attribute[0], _OPS[type(f)], value))
             yield f  # statistics skip blocks only: Spark filters the rows
 
-    def partitions(self) -> list[FilePart]:
-        return [FilePart(f) for f in _files(self.path)]
-
-    def read(self, partition: FilePart) -> Iterator[pa.RecordBatch]:
-        yield from _Rows(self.schema, self.path, self.filters).of(partition.file)
-
 
 class StreamReader(DataSourceStreamReader):
     def __init__(self, schema: StructType, options: dict):
@@ -188,7 +190,7 @@ class BlockArchive(DataSource):
         return self.options["schema"]
 
     def reader(self, schema: StructType) -> Reader:
-        return Reader(schema, self.options)
+        return (PushdownReader if self.options.get("pushdown") == "true" else Reader)(schema, self.options)
 
     def writer(self, schema: StructType, overwrite: bool) -> Writer:
         return Writer(schema, self.options)
