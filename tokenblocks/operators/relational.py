@@ -12,7 +12,6 @@ from pyspark.sql import functions as F
 
 from ..functions import framing as fr
 from ..functions.kernels import transform
-from ..plans.lineage import pin
 from . import codecs
 
 TERM = "00"
@@ -107,22 +106,21 @@ def run_code(n: Column) -> Column:
 
 
 def cot_decode(columns: DataFrame, lengths: int, rows: DataFrame) -> DataFrame:
-    """Tokens from emitted columns, one join per column; a cross-check for narrow streams (lengths: the widest).
+    """Tokens from emitted columns, one window per column; a cross-check for narrow streams (lengths: the widest).
 
-    columns: block_id, pos, column (hex). rows: block_id, rid of every token. Every eight rounds cut the lineage."""
+    columns: block_id, pos, column (hex). rows: block_id, rid of every token. All windows are within a block."""
     state = rows.select("block_id", "rid", F.lit("").alias("token"), F.lit("").alias("back"), F.lit(True).alias("live"))
+    wide = columns.groupBy("block_id").pivot("pos", list(range(1, lengths + 2))).agg(F.first("column"))
+    state = state.join(wide, "block_id")
     for pos in range(1, lengths + 2):
-        place = F.row_number().over(Window.partitionBy("block_id").orderBy("back", "rid"))
-        live = state.where("live").withColumn("place", place)
-        column = columns.where(F.col("pos") == pos).select("block_id", F.col("column").alias("__c"))
-        got = live.join(column, "block_id").withColumn("byte", F.expr("substring(__c, place * 2 - 1, 2)"))
-        moved = got.select(
-            "block_id", "rid",
-            F.when(F.col("byte") == TERM, F.col("token")).otherwise(F.concat("token", "byte")).alias("token"),
-            F.concat("byte", "back").alias("back"), (F.col("byte") != TERM).alias("live"),
-        )
-        state = state.where("not live").union(moved)
-        state = pin(state) if pos % 8 == 0 else state
+        place = F.row_number().over(Window.partitionBy("block_id", "live").orderBy("back", "rid"))
+        byte = F.when(F.col("live"), F.substring(F.col(f"`{pos}`"), F.col("place") * 2 - 1, F.lit(2)))
+        state = state.withColumn("place", place).withColumn("byte", byte)
+        state = state.withColumns({
+            "token": F.when(F.col("byte") != TERM, F.concat("token", "byte")).otherwise(F.col("token")),
+            "back": F.when(F.col("live"), F.concat("byte", "back")).otherwise(F.col("back")),
+            "live": F.col("live") & (F.col("byte") != TERM),
+        })
     return state.select("block_id", "rid", F.decode(F.unhex("token"), "utf-8").alias("token"))
 
 

@@ -457,13 +457,11 @@ def train_plan_valid(spark, sf_dir):
     return measured.groupBy("stream").agg(F.min("packed_bytes").alias("least")).join(got, "stream").select("stream", (F.col("plan_bytes") <= F.col("least")).alias("valid"))
 
 
-@query("SELECT 'l_partkey' AS parent, 'p_brand' AS child UNION ALL SELECT 'l_suppkey', 's_name'")
+@query("SELECT 'l_partkey' AS a, 'p_brand' AS b UNION ALL SELECT 'l_suppkey', 's_name'")
 def discover_predictors(spark, sf_dir):
-    """The predictors that the search finds among four streams of the star join."""
-    star = io.star(spark, sf_dir)
-    found = correlate.discover(star, ["l_partkey", "p_brand", "l_suppkey", "s_name"], LINE, sample_rows=60_000)
-    kept = {c: p for c, p in found.items() if c in ("p_brand", "s_name")}
-    return spark.createDataFrame([(p, c) for c, p in kept.items()], "parent string, child string")
+    """The pairs that the search links among four streams of the star join, whichever of the two comes first."""
+    found = correlate.discover(io.star(spark, sf_dir), ["l_partkey", "p_brand", "l_suppkey", "s_name"], LINE, sample_rows=60_000)
+    return spark.createDataFrame([tuple(sorted((p, c))) for c, p in found.items() if p], "a string, b string")
 
 
 # archive
