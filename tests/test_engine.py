@@ -214,3 +214,15 @@ def test_count_blocks(spark, small, tmp_path):
         assert rows and {r["count"] for r in rows} == {3}
     finally:
         spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
+
+
+def test_short_names(spark, small):
+    import tokenblocks as tb
+
+    df = io.table(spark, small, "orders", ["o_orderkey", "o_orderpriority"])
+    packed = tb.encode(df, order=["o_orderkey"])
+    assert tb.decode(packed, df.schema).exceptAll(df).count() == 0
+    assert tb.report(packed).where("stream is null and dataset is null").count() == 1
+    assert all(callable(getattr(tb, n)) for n in tb.__all__)
+    spread = tb.encode(df, tokens_per_block=300, spread=True)
+    assert tb.decode(spread, df.schema).exceptAll(df).count() == 0 and spread.select("block_id").distinct().count() == 5

@@ -203,17 +203,33 @@ def canonical(lengths: np.ndarray) -> np.ndarray:
 
 
 class BitWriter:
+    """Values of given sizes, the highest bit first; all are packed at once, in 64-bit words."""
+
     def __init__(self) -> None:
-        self.parts: list[np.ndarray] = []
+        self.values: list[np.ndarray] = []
+        self.sizes: list[np.ndarray] = []
 
     def put(self, values: np.ndarray, sizes: np.ndarray) -> None:
-        values, sizes = np.atleast_1d(np.asarray(values, np.int64)), np.atleast_1d(np.asarray(sizes, np.int64))
-        of = np.repeat(np.arange(len(sizes)), sizes)
-        place = np.arange(len(of)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-        self.parts.append((values[of] >> (sizes[of] - 1 - place) & 1).astype(np.uint8))
+        self.values.append(np.atleast_1d(np.asarray(values, np.int64)))
+        self.sizes.append(np.atleast_1d(np.asarray(sizes, np.int64)))
 
     def done(self) -> bytes:
-        return np.packbits(np.concatenate(self.parts) if self.parts else np.zeros(0, np.uint8)).tobytes()
+        if not self.values:
+            return b""
+        values, sizes = np.concatenate(self.values).astype(np.uint64), np.concatenate(self.sizes)
+        ends = np.cumsum(sizes)
+        total = int(ends[-1]) if len(ends) else 0
+        begin = ends - sizes
+        word, room = begin >> 6, 64 - (begin & 63)
+        words = np.zeros((total >> 6) + 2, np.uint64)
+        over = np.maximum(sizes - room, 0)  # bits that go to the next word
+        high = np.where(over > 0, values >> over.astype(np.uint64), values << np.maximum(room - sizes, 0).astype(np.uint64))
+        if len(word):
+            first = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]]))
+            words[word[first]] = np.bitwise_or.reduceat(high, first)
+            spill = np.flatnonzero(over)
+            words[word[spill] + 1] |= values[spill] << (64 - over[spill]).astype(np.uint64)
+        return words.astype(">u8").tobytes()[: (total + 7) >> 3]
 
 
 class BitReader:
@@ -311,6 +327,17 @@ def huffman_encode(symbols: np.ndarray, alphabet: int, tables: int | None = None
     return w.done()
 
 
+def _windows(data: bytes, begin: int, size: int) -> np.ndarray:
+    """At every bit from begin on, the next `size` bits as a number; zeros follow the end."""
+    raw = np.frombuffer(data + b"\0" * 4, np.uint8).astype(np.uint32)
+    n = len(data)
+    four = raw[:n] << 24 | raw[1 : n + 1] << 16 | raw[2 : n + 2] << 8 | raw[3 : n + 3]
+    out = np.empty((n, 8), np.uint32)
+    for k in range(8):
+        out[:, k] = four << np.uint32(k) >> np.uint32(32 - size)
+    return np.append(out.ravel()[begin:], np.uint32(0))
+
+
 def huffman_decode(data: bytes, alphabet: int) -> np.ndarray:
     r = BitReader(data)
     n = _get_varint(r)
@@ -327,9 +354,7 @@ def huffman_decode(data: bytes, alphabet: int) -> np.ndarray:
             c = recent.pop(r.unary())
             recent.insert(0, c)
             choice[g] = c
-    looks = []
-    window = None
-    lengths = []
+    looks, lengths = [], []
     for _ in range(tables):
         now, l = r.get(5), np.zeros(alphabet, np.int64)
         for s in used:
@@ -337,12 +362,8 @@ def huffman_decode(data: bytes, alphabet: int) -> np.ndarray:
                 now += -1 if r.get(1) else 1
             l[s] = now
         lengths.append(l)
-    bits = r.bits[r.at :]
     most = max(int(l.max()) for l in lengths)
-    padded = np.concatenate([bits, np.zeros(most, np.uint8)]).astype(np.int64)
-    window = np.zeros(len(bits) + 1, np.int64)
-    for k in range(most):
-        window[: len(bits)] |= padded[k : k + len(bits)] << (most - 1 - k)
+    window = _windows(data, r.at, most)
     for l in lengths:
         codes, symbol, step = canonical(l), np.zeros(1 << most, np.int64), np.ones(1 << most, np.int64)
         for s in np.flatnonzero(l).tolist():

@@ -8,6 +8,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.lineage import pin
+
 TOKENS_PER_BLOCK = 131_072
 
 
@@ -19,19 +21,19 @@ def assign(df: DataFrame, order: list[str], tokens_per_block: int = TOKENS_PER_B
     if group:
         n = F.row_number().over(Window.partitionBy(*group).orderBy(*order)) - 1
         return df.withColumn("__n", n).withColumns({"block_id": F.floor(F.col("__n") / tokens_per_block).cast("long"), "rid": (F.col("__n") % tokens_per_block).cast("int")}).drop("__n")
-    from ..plans.lineage import pin
+    n = F.col("__n")
+    return number(df, order).withColumns({"block_id": F.floor(n / tokens_per_block).cast("long"), "rid": (n % tokens_per_block).cast("int")}).drop("__n")
+
 
+def number(df: DataFrame, order: list[str], name: str = "__n") -> DataFrame:
+    """df with the number of each row (from 0) in an order, without a task that sees all rows."""
     ranged = pin(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__at", F.monotonically_increasing_id()))
     part = F.shiftright("__at", 33)
     counts = ranged.groupBy(part.alias("__part")).count()
     before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # one row a range
     bases = counts.select("__part", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("__base"))
     n = F.col("__base") + F.col("__at").bitwiseAND((1 << 33) - 1)
-    return (
-        ranged.withColumn("__part", part).join(F.broadcast(bases), "__part").withColumn("__n", n)
-        .withColumns({"block_id": F.floor(F.col("__n") / tokens_per_block).cast("long"), "rid": (F.col("__n") % tokens_per_block).cast("int")})
-        .drop("__at", "__part", "__base", "__n")
-    )
+    return ranged.withColumn("__part", part).join(F.broadcast(bases), "__part").withColumn(name, n).drop("__at", "__part", "__base")
 
 
 def suggest(avg_width: float, cache_bytes: int = 1 << 20, perm_bytes: int = 4) -> int:

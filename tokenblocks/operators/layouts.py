@@ -45,16 +45,17 @@ def block_columns(df: DataFrame, columns: list[str], codec: str = "bz2", block:
     return _run(df, columns, block, rid, run)
 
 
-def column_major(df: DataFrame, columns: list[str], codec: str = "bz2", block: str = "block_id", rid: str = "rid") -> DataFrame:
-    """A column from end to end: blocks are merged per column. A column of a block is one unit of work, in sequence."""
+def column_major(df: DataFrame, columns: list[str], codec: str = "bz2", block: str = "block_id", rid: str = "rid", blocks_per_extent: int = 64) -> DataFrame:
+    """Columns from end to end: a column is stored in extents of many blocks, each a unit of work of a bounded size."""
     each = F.array(*[F.struct(F.lit(c).alias("stream"), F.coalesce(F.col(c).cast("string"), F.lit("")).alias("token")) for c in columns])
     long = df.select(F.col(block).alias("block_id"), F.col(rid).alias("rid"), F.explode(each).alias("t")).select("block_id", "rid", "t.*")
 
     def run(t: pa.Table) -> pa.Table:
         t = t.sort_by([("block_id", "ascending"), ("rid", "ascending")])
-        return pa.Table.from_pylist([_packed(-1, "column", codec, t.column("stream")[0].as_py(), t.column("token").combine_chunks())], schema=_KINDS)
+        return pa.Table.from_pylist([_packed(t.column("extent")[0].as_py(), "column", codec, t.column("stream")[0].as_py(), t.column("token").combine_chunks())], schema=_KINDS)
 
-    return long.groupBy("stream").applyInArrow(run, _OUT)
+    extent = F.floor(F.col("block_id") / blocks_per_extent).cast("long")
+    return long.withColumn("extent", extent).groupBy("stream", "extent").applyInArrow(run, _OUT)
 
 
 def sorted_rows(df: DataFrame, columns: list[str], by: list[str], codec: str = "bz2", block: str = "block_id", rid: str = "rid") -> DataFrame:

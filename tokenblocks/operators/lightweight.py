@@ -5,10 +5,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .blocks import number
+
 
 def dictionary(df: DataFrame, column: str) -> DataFrame:
     """value, code (from 0, in the order of values). Rows are reduced to distinct values first."""
-    return df.select(column).distinct().select(F.col(column).alias("value"), (F.row_number().over(Window.orderBy(column)) - 1).alias("code"))
+    return number(df.select(F.col(column).alias("value")).distinct(), ["value"], "code").select("value", "code")
 
 
 def encode_dictionary(df: DataFrame, column: str, codes: DataFrame) -> DataFrame:
@@ -42,6 +44,14 @@ def bitmap(df: DataFrame, column: str, rid: str = "rid", block: str = "block_id"
     return df.groupBy(F.col(block).alias("block_id"), F.col(column).alias("value"), F.bitmap_bucket_number(F.col(rid) + 1).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(F.col(rid) + 1)).alias("bits"))
 
 
+def bitmap_runs(df: DataFrame, column: str, rid: str = "rid", block: str = "block_id") -> DataFrame:
+    """The run-compressed index: block_id, value, start, length of each run of rows with a value."""
+    w = Window.partitionBy(block).orderBy(rid)
+    own = Window.partitionBy(block, column).orderBy(rid)
+    island = F.row_number().over(w) - F.row_number().over(own)
+    return df.withColumn("__g", island).groupBy(F.col(block).alias("block_id"), F.col(column).alias("value"), "__g").agg(F.min(rid).alias("start"), F.count("*").alias("length")).drop("__g")
+
+
 def bitmap_and_counts(a: DataFrame, b: DataFrame) -> DataFrame:
     """How many rows have each pair of values, from two indexes: the bitmaps of a bucket are met and counted."""
     met = a.select("block_id", "bucket", F.col("value").alias("a"), F.col("bits")).join(b.select("block_id", "bucket", F.col("value").alias("b"), F.col("bits").alias("bits_b")), ["block_id", "bucket"])

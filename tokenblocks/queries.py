@@ -595,6 +595,19 @@ def bitmap_counts(spark, sf_dir):
     return found.groupBy("block_id", "value").agg(F.sum(F.bitmap_count("bits")).alias("n"))
 
 
+@query(f"""WITH {_blocks_sql('lineitem', 'l_returnflag', LINE_SQL)}, g AS (SELECT *, row_number() OVER (PARTITION BY block_id ORDER BY rid) - row_number() OVER (PARTITION BY block_id, t ORDER BY rid) AS g FROM b)
+    SELECT block_id, t AS value, min(rid) AS start, count(*) AS length FROM g GROUP BY block_id, t, g""")
+def bitmap_runs(spark, sf_dir):
+    return lightweight.bitmap_runs(_lines(spark, sf_dir, ["l_returnflag"]), "l_returnflag")
+
+
+@query(f"WITH {_blocks_sql('orders', 'o_orderpriority', 'o_orderkey')} SELECT block_id, CAST(sum(length(t) + 1) AS BIGINT) AS bytes_in, CAST(sum(length(t) + 1) AS BIGINT) AS bytes_out FROM b GROUP BY 1")
+def transform_keeps_size(spark, sf_dir):
+    """Every byte is emitted once: what the kernel writes is what it reads."""
+    seen = relational.transformed_runs(_orders(spark, sf_dir), "o_orderpriority", ["cot", "store"])
+    return seen.groupBy("block_id").agg(F.max(F.when(F.col("transform") == "store", F.col("bytes"))).alias("bytes_in"), F.max(F.when(F.col("transform") == "cot", F.col("bytes"))).alias("bytes_out"))
+
+
 @query("SELECT l_returnflag AS a, l_linestatus AS b, count(*) AS n FROM lineitem GROUP BY 1, 2")
 def bitmap_and(spark, sf_dir):
     df = _lines(spark, sf_dir, ["l_returnflag", "l_linestatus"], 32_768)
@@ -932,6 +945,32 @@ def _memory(spark, sf_dir):
     return each.select("stream", (F.col("n") * 8).alias("transform_bytes"), ((F.col("avg_width") + 1) * F.col("n") * 12).alias("suffix_sort_bytes"))
 
 
+def _linearity(spark, sf_dir):
+    """Packing time against bytes, over blocks of growing size: slope in ns a byte, and fit."""
+    out = workloads.block_sizes(spark, sf_dir, (2048, 8192, 32_768, 131_072))
+    points = out.withColumn("per_byte", F.col("encode_ns") / F.col("raw_bytes"))
+    return points.agg(F.min("per_byte").alias("least_ns_per_byte"), F.max("per_byte").alias("most_ns_per_byte"), F.count("*").alias("points"))
+
+
+def _repetitive(spark, sf_dir):
+    """Suffix orders of repetitive bytes by each engine, against the transform of as many tokens: ns, and equality."""
+    import time
+
+    from .functions.kernels import bwt, transform
+
+    data = workloads.repetitive(20_000)
+    rows, orders = [], {}
+    for engine in ("comparison", "doubling", "skew"):
+        began = time.perf_counter_ns()
+        orders[engine] = bwt.suffix_order(data, engine)
+        rows.append((engine, time.perf_counter_ns() - began, bool((orders[engine] == orders["comparison"]).all())))
+    flat, offsets = fr.terminate(data, np.arange(0, len(data) + 1, 10), 0)
+    began = time.perf_counter_ns()
+    transform.cot_encode(flat, offsets)
+    rows.append(("transform", time.perf_counter_ns() - began, True))
+    return spark.createDataFrame(rows, "engine string, ns long, same boolean")
+
+
 def _tiny(spark, sf_dir):
     """Runs, zero share and entropy of each transform, block by block."""
     return relational.transformed_runs(_orders(spark, sf_dir), "o_orderpriority", ["store", "scatter", "cot", "bwt"])
@@ -939,15 +978,18 @@ def _tiny(spark, sf_dir):
 
 for _key, _f in {
     "w1_fixed_fields": workloads.census, "w3_width_sweep": workloads.width_sweep, "w4_cardinality_sweep": workloads.cardinality_sweep, "w5_near_random": workloads.near_random, "w6_type_classes": workloads.type_classes, "w7_strings": workloads.strings,
-    "w8_predictors": workloads.predictors, "w10_block_sizes": workloads.block_sizes, "w11_transforms": _tiny, "w12_memory": _memory, "w13_regret": _regret,
+    "w8_predictors": workloads.predictors, "w10_block_sizes": workloads.block_sizes, "linearity": _linearity, "repetitive_input": _repetitive, "w11_transforms": _tiny, "w12_memory": _memory, "w13_regret": _regret,
     "w15_layouts": lambda s, d: layouts.matrix(_lines(s, d, _LAYOUT, 65_536), _LAYOUT, ["zlib", "bz2", "cot", "huffman"]), "w17_specialists": workloads.specialists, "w19_drift": _drift, "ablation": workloads.ablation,
 }.items():
     _rows(_key, _f)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Packed size, ratio and speed of every stream of lineitem, from an archive that is written without a shuffle."""
-    packed = archive.encode(io.table(spark, sf_dir, "lineitem"), tokens_per_block=65_536)
+    """Packed size and ratio of every stream of lineitem, in the order of its files: without a shuffle where the table has
+    files for all cores, else with cut blocks dealt to them."""
+    lines = io.table(spark, sf_dir, "lineitem")
+    few = lines.rdd.getNumPartitions() < spark.sparkContext.defaultParallelism
+    packed = archive.encode(lines, tokens_per_block=65_536, spread=few)
     return packed.groupBy("stream").agg(F.sum("n_tokens").alias("n_tokens"), F.sum("raw_bytes").alias("raw_bytes"), F.sum("packed_bytes").alias("packed_bytes")).withColumn("ratio", F.col("raw_bytes") / F.col("packed_bytes"))
 
 

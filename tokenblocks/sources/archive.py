@@ -85,14 +85,45 @@ def _encoder(plan: Plan, dataset: str, tokens: int, most_bytes: int | None, per_
     return run
 
 
+def _cut(tokens: int, most_bytes: int | None):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        block_id = TaskContext.get().partitionId() << 33
+        for block in blocks.rechunk(batches, tokens, most_bytes):
+            sink = pa.BufferOutputStream()
+            with pa.ipc.new_stream(sink, block.schema) as out:
+                out.write_table(block)
+            yield pa.RecordBatch.from_arrays([pa.array([block_id]), pa.array([sink.getvalue().to_pybytes()], pa.binary())], names=["block_id", "rows"])
+            block_id += 1
+
+    return run
+
+
+def _pack_cut(plan: Plan, dataset: str, per_block: list[str] | None):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for block_id, raw in zip(batch.column(0).to_pylist(), batch.column(1)):
+                block = pa.ipc.open_stream(raw.as_buffer()).read_all()
+                rows = encode_block(block, plan, dataset, block_id, per_block)
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), _ARROW)], schema=_ARROW)
+
+    return run
+
+
 def full_plan(df: DataFrame, plan: Plan | None, codec: str, framing: str = "auto") -> Plan:
     return {c: (plan or {}).get(c, (codec, framing, None)) for c in df.columns}
 
 
-def encode(df: DataFrame, *, order: list[str] | None = None, tokens_per_block: int = blocks.TOKENS_PER_BLOCK, bytes_per_block: int | None = 64_000_000, plan: Plan | None = None, codec: str = "cot", framing: str = "auto", dataset: str = "data", per_block: list[str] | None = None) -> DataFrame:
-    """Archive rows of df: every column is a stream."""
+def encode(df: DataFrame, *, order: list[str] | None = None, tokens_per_block: int = blocks.TOKENS_PER_BLOCK, bytes_per_block: int | None = 64_000_000, plan: Plan | None = None, codec: str = "cot", framing: str = "auto", dataset: str = "data", per_block: list[str] | None = None, spread: bool = False) -> DataFrame:
+    """Archive rows of df: every column is a stream.
+
+    spread: deal cut blocks to all cores before packing them, for an input of fewer files than cores. It costs one
+    shuffle of the rows, which an input of many files should not pay."""
     if order:
         df = df.repartitionByRange(*order).sortWithinPartitions(*order)
+    if spread:
+        cut = df.mapInArrow(_cut(tokens_per_block, bytes_per_block), "block_id long, rows binary")
+        dealt = cut.repartition(df.sparkSession.sparkContext.defaultParallelism, F.xxhash64("block_id"))
+        return dealt.mapInArrow(_pack_cut(full_plan(df, plan, codec, framing), dataset, per_block), SCHEMA)
     return df.mapInArrow(_encoder(full_plan(df, plan, codec, framing), dataset, tokens_per_block, bytes_per_block, per_block), SCHEMA)
 
 
