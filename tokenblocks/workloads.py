@@ -3,16 +3,19 @@ twin; tests assert the signs that the data support."""
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .operators import blocks, codecs, correlate, measures, tabular
+from .functions.kernels import transform
+from .operators import blocks, codecs, measures, tabular
 from .sources import io
 
 LINE_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
-BLOCK = 131_072
+BLOCK, STREAMS_PER_TASK = 131_072, 4
 
 #: child -> predictor, exact dependencies of the star join
 PREDICTORS = {
@@ -37,18 +40,27 @@ KEYS = {
 }
 
 
-def measure_streams(df: DataFrame, streams: list[str], order: list[str], names: list[tuple[str, str]], parents: dict[str, str] | None = None, tokens_per_block: int = BLOCK) -> DataFrame:
-    """stream, codec, framing, parent, n_tokens, raw_bytes, packed_bytes, encode_ns, decode_ns: a task per block."""
+def measure_streams(df: DataFrame, streams: list[str], order: list[str], names: list[tuple[str, str]], parents: dict[str, str] | None = None, tokens_per_block: int = BLOCK, timed: bool = False) -> DataFrame:
+    """stream, codec, framing, parent, n_tokens, raw_bytes, packed_bytes, encode_ns, decode_ns: a task per block.
+
+    timed: also decode, to tell how long that takes."""
     parents = parents or {}
-    cols = list(dict.fromkeys([*streams, *[p for s in streams for p in [parents.get(s)] if p]]))
-    placed = blocks.assign(df.select(*dict.fromkeys([*cols, *order])), order, tokens_per_block).select("block_id", "rid", *cols)
+    needed = lambda some: list(dict.fromkeys([*some, *[p for s in some for p in [parents.get(s)] if p]]))
+    placed = blocks.assign(df.select(*dict.fromkeys([*needed(streams), *order])), order, tokens_per_block)
+    parts = [_measured(placed, streams[k : k + STREAMS_PER_TASK], needed(streams[k : k + STREAMS_PER_TASK]), names, parents, timed) for k in range(0, len(streams), STREAMS_PER_TASK)]
+    done = reduce(DataFrame.union, parts)
+    return done.groupBy("stream", "codec", "framing", "parent").agg(*[F.sum(c).alias(c) for c in ("n_tokens", "raw_bytes", "packed_bytes", "encode_ns", "decode_ns")])
+
+
+def _measured(placed: DataFrame, streams: list[str], cols: list[str], names: list[tuple[str, str]], parents: dict[str, str], timed: bool) -> DataFrame:
+    """The measures of some streams, a task per block."""
     schema = "stream string, codec string, framing string, parent string, block_id long, n_tokens long, raw_bytes long, packed_bytes long, encode_ns long, decode_ns long"
 
     def run(t: pa.Table) -> pa.Table:
         import time
 
         t = t.sort_by("rid")
-        block_id, out = t.column("block_id")[0].as_py(), []
+        block_id, out, orders = t.column("block_id")[0].as_py(), [], {}
         of = {c: t.column(c).combine_chunks() for c in cols}
         for s in streams:
             for codec, framing in names:
@@ -58,16 +70,18 @@ def measure_streams(df: DataFrame, streams: list[str], order: list[str], names:
                     values = values.cast(pa.string())
                 made = codecs.encode(values, codec, "auto" if framing in ("float32", "text") else framing, want_perm=False)
                 began = time.perf_counter_ns()
-                codecs.decode(made.data, values.type, want_perm=False)
-                out.append((s, codec, framing, None, block_id, made.tokens, made.raw_bytes, len(made.data), made.encode_ns, time.perf_counter_ns() - began))
+                if timed:
+                    codecs.decode(made.data, values.type, want_perm=False)
+                out.append((s, codec, framing, None, block_id, made.tokens, made.raw_bytes, len(made.data), made.encode_ns, time.perf_counter_ns() - began if timed else None))
             if s in parents:
-                text = {c: of[c].cast(pa.string()) for c in (parents[s], s)}
-                made = correlate.encode_chain(pa.table(text), [parents[s], s])[s]
-                out.append((s, "cot", "text", parents[s], block_id, made.tokens, made.raw_bytes, len(made.data), made.encode_ns, 0))
-        return pa.table([pa.array(c) for c in zip(*out)] if out else [], names=[x.split()[0] for x in schema.split(", ")]).cast(_arrow(schema))
+                if parents[s] not in orders:
+                    parent = of[parents[s]].cast(pa.string())
+                    orders[parents[s]] = transform.order_only(*codecs.tokens_of(parent, codecs.frame_of(parent)))
+                made = codecs.encode(of[s].cast(pa.string()), "cot", "auto", orders[parents[s]], want_perm=False)
+                out.append((s, "cot", "text", parents[s], block_id, made.tokens, made.raw_bytes, len(made.data), made.encode_ns, None))
+        return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _arrow(schema))], schema=_arrow(schema))
 
-    done = placed.groupBy("block_id").applyInArrow(run, schema)
-    return done.groupBy("stream", "codec", "framing", "parent").agg(*[F.sum(c).alias(c) for c in ("n_tokens", "raw_bytes", "packed_bytes", "encode_ns", "decode_ns")])
+    return placed.select("block_id", "rid", *cols).groupBy("block_id").applyInArrow(run, schema)
 
 
 def _arrow(ddl: str) -> pa.Schema:
@@ -88,7 +102,7 @@ def fixed_fields(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, dict[str,
 def census(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Per fixed-width stream: packed bytes under the transform, bzip2 and block sorting, ratio, width, size class, speeds."""
     padded, widths = fixed_fields(spark, sf_dir)
-    found = measure_streams(padded, list(widths), LINE_ORDER, [("cot", "fixed_text"), ("bz2", "fixed_text")])
+    found = measure_streams(padded, list(widths), LINE_ORDER, [("cot", "fixed_text"), ("bz2", "fixed_text")], timed=True)
     width = F.create_map(*[F.lit(x) for kv in widths.items() for x in kv])
     wide = found.groupBy("stream").agg(F.max("raw_bytes").alias("raw_bytes"), *[F.max(F.when(F.col("codec") == c, F.col(m))).alias(f"{c}_{n}") for c in ("cot", "bz2") for m, n in (("packed_bytes", "bytes"), ("encode_ns", "encode_ns"), ("decode_ns", "decode_ns"))])
     return wide.withColumns({"ratio": F.col("cot_bytes") / F.col("bz2_bytes"), "width": width[F.col("stream")], "size_class": measures.size_class(F.col("bz2_bytes")), "cot_ratio": F.col("raw_bytes") / F.col("cot_bytes")})
@@ -154,7 +168,7 @@ def block_sizes(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (1024
 
 def cardinality_sweep(spark: SparkSession, sf_dir: str, values: tuple[int, ...] = (2, 5, 10, 50, 200, 2000)) -> DataFrame:
     df = io.table(spark, sf_dir, "lineitem").select(*LINE_ORDER, *[(F.col("l_partkey") % d).cast("string").alias(f"d{d}") for d in values])
-    return measure_streams(df, [f"d{d}" for d in values], LINE_ORDER, [("cot", "auto"), ("bz2", "auto"), ("bwt", "auto")])
+    return measure_streams(df, [f"d{d}" for d in values], LINE_ORDER, [("cot", "auto"), ("bz2", "auto"), ("bwt", "auto")], timed=True)
 
 
 def width_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
