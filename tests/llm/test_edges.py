@@ -339,7 +339,7 @@ def test_fingerprints_estimate_containment(spark):
     df = spark.createDataFrame([(0, " ".join(big)), (1, " ".join(big[:4000])), (2, " ".join(rng.choice(words) for _ in range(4000)))], "doc_id long, text string")
     fps = {r.doc_id: set(r.fingerprint) for r in fingerprints.fingerprints(df).collect()}
     assert len(fps[1] & fps[0]) / len(fps[1]) > 0.99 and len(fps[2] & fps[0]) / len(fps[2]) < 0.01
-    assert abs(len(fps[0]) / (20_000 / 8) - 1) < 0.15
+    assert abs(len(fps[0]) / (20_000 / 4) - 1) < 0.15
 
 
 def test_pipeline_against_brute_force(spark, small):

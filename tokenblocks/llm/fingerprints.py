@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .shared import pin, text_of
 
-WORDS, FRACTION, ROWS_PER_RANGE, MOST_RANGES, COARSE = 5, 1 / 8, 2000, 16_384, 64
+WORDS, FRACTION, ROWS_PER_RANGE, MOST_RANGES, COARSE = 5, 1 / 4, 2000, 16_384, 64
 
 
 def word_hashes(text: Column) -> Column:
