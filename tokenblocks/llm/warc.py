@@ -101,8 +101,8 @@ def _records(run_id: str, date: str, segment_bytes: int):
     return run
 
 
-def write(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_revisit: int = 0, segment_bytes: int = SEGMENT_BYTES, date: str = "2024-01-01T00:00:00Z", compression: str = "gzip") -> None:
-    """Writes one record a page, and continuation records, as files under path."""
+def write(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_revisit: int = 0, segment_bytes: int = SEGMENT_BYTES, date: str = "2024-01-01T00:00:00Z", compression: str = "gzip", level: str = "BEST_SPEED") -> None:
+    """Writes one record a page, and continuation records, as files under path. level: of Hadoop's zlib codecs."""
     body = F.encode(F.coalesce(F.col(f"`{html_col}`").cast("string"), F.lit("")), "utf-8")
     slim = pages.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{id_col}`").cast("long").alias("id"), F.coalesce(F.col(f"`{url_col}`").cast("string"), F.lit("")).alias("url"), body.alias("payload"))
     told = pin(slim.where(F.length("payload") >= least_revisit).select("row", "id", F.unhex(F.sha2("payload", 256)).alias("sha")))
@@ -110,7 +110,7 @@ def write(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "
     revisits = told.join(groups, "sha").where("row <> top.row").select("row", F.col("top.row").alias("target"))
     rows = slim.join(revisits, "row", "left").select("row", "id", "url", "payload", "target")
     made = rows.mapInArrow(_records(str(uuid.uuid4()), date, segment_bytes), "record binary")
-    made.select(F.col("record").cast("string").alias("value")).write.option("lineSep", "\r\n\r\n").option("compression", compression).mode("error").text(path)
+    made.select(F.col("record").cast("string").alias("value")).write.option("lineSep", "\r\n\r\n").option("compression", compression).option("zlib.compress.level", level).mode("error").text(path)
 
 
 def _parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
