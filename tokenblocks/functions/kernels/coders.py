@@ -22,7 +22,7 @@ def mtf_encode(data: np.ndarray, predict: bool = False, confirm: int = 2) -> np.
     heads = np.flatnonzero(np.concatenate([[True], data[1:] != data[:-1]]))
     used = np.unique(data)
     x = data[heads]
-    if len(used) <= 24 and len(heads) > 2000:
+    if len(used) <= 32 and len(heads) > 2000:
         ranks[heads] = _mtf_small(x, used)
         return ranks
     recent = bytearray(range(256))
@@ -213,6 +213,9 @@ class BitWriter:
         self.values.append(np.atleast_1d(np.asarray(values, np.int64)))
         self.sizes.append(np.atleast_1d(np.asarray(sizes, np.int64)))
 
+    def bits(self) -> int:
+        return sum(int(s.sum()) for s in self.sizes)
+
     def done(self) -> bytes:
         if not self.values:
             return b""
@@ -269,31 +272,44 @@ def _get_varint(r: BitReader) -> int:
             return out
 
 
-def _assign(hist: np.ndarray, tables: int) -> tuple[list[np.ndarray], np.ndarray]:
-    """Tables and the table of each group. hist: symbols in each group."""
-    total = hist.sum(axis=0)
-    share = np.cumsum(total) / total.sum()
-    lengths = [np.where((share > k / tables - 1e-12) & (share <= (k + 1) / tables + 1e-12) & (total > 0), 1, np.where(total > 0, 15, 0)) for k in range(tables)]
-    choice = np.zeros(len(hist), np.int64)
+def _assign(groups: np.ndarray, symbols: np.ndarray, total: np.ndarray, tables: int) -> tuple[list[np.ndarray], np.ndarray]:
+    """Tables and the table of each group. Costs are one product of (groups x used symbols) and (used symbols x tables)."""
+    used = np.flatnonzero(total)
+    place = np.zeros(len(total), np.int64)
+    place[used] = np.arange(len(used))
+    count = int(groups[-1]) + 1
+    hist = np.bincount(groups * len(used) + place[symbols], minlength=count * len(used)).reshape(count, len(used)).astype(np.float32)
+    mass = total[used]
+    share = np.cumsum(mass) / mass.sum()
+    lengths = [np.where((share > k / tables - 1e-12) & (share <= (k + 1) / tables + 1e-12), 1, 15) for k in range(tables)]
+    choice = np.zeros(count, np.int64)
     for _ in range(ROUNDS):
-        choice = np.argmin(np.stack([hist @ l for l in lengths], axis=1), axis=1)
-        lengths = [code_lengths(hist[choice == k].sum(axis=0) * 64 + (total > 0)) for k in range(tables)]
-    return lengths, choice
+        choice = np.argmin(hist @ np.stack(lengths, axis=1).astype(np.float32), axis=1)
+        lengths = [code_lengths(hist[choice == k].sum(axis=0, dtype=np.float64).astype(np.int64) * 64 + 1) for k in range(tables)]
+    full = []
+    for l in lengths:
+        out = np.zeros(len(total), np.int64)
+        out[used] = l
+        full.append(out)
+    return full, choice
 
 
 def huffman_encode(symbols: np.ndarray, alphabet: int, tables: int | None = None) -> bytes:
     """Count, tables, selectors and code lengths, then the codes. tables=None: the smaller of one table and several."""
-    if tables is None:
-        one = huffman_encode(symbols, alphabet, 1)
-        return min(one, huffman_encode(symbols, alphabet, 2 if len(symbols) < 1200 else 3 if len(symbols) < 2400 else TABLES), key=len) if len(symbols) >= 200 else one
+    if tables is not None or len(symbols) < 200:
+        return _coded(symbols, alphabet, tables or 1).done()
+    several = 2 if len(symbols) < 1200 else 3 if len(symbols) < 2400 else TABLES
+    return min((_coded(symbols, alphabet, k) for k in (1, several)), key=BitWriter.bits).done()
+
+
+def _coded(symbols: np.ndarray, alphabet: int, tables: int) -> BitWriter:
     w = BitWriter()
     _put_varint(w, len(symbols))
     if not len(symbols):
-        return w.done()
+        return w
     groups = -(-len(symbols) // GROUP)
     if tables > 1:
-        hist = np.bincount(np.arange(len(symbols)) // GROUP * alphabet + symbols, minlength=groups * alphabet).reshape(groups, alphabet)
-        lengths, choice = _assign(hist, tables)
+        lengths, choice = _assign(np.arange(len(symbols)) // GROUP, symbols, np.bincount(symbols, minlength=alphabet), tables)
     else:
         lengths, choice = [code_lengths(np.bincount(symbols, minlength=alphabet))], np.zeros(groups, np.int64)
     w.put(tables - 1, 3)
@@ -324,7 +340,7 @@ def huffman_encode(symbols: np.ndarray, alphabet: int, tables: int | None = None
     all_lengths, all_codes = np.stack(lengths), np.stack([canonical(l) for l in lengths])
     of = choice[np.arange(len(symbols)) // GROUP]
     w.put(all_codes[of, symbols], all_lengths[of, symbols])
-    return w.done()
+    return w
 
 
 def _windows(data: bytes, begin: int, size: int) -> np.ndarray:
