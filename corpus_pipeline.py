@@ -23,8 +23,9 @@ def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component of near duplicates, the row with the smallest id stays; shingles are of five words."""
-    return simhash.deduplicate(docs, words=5)
+    """Of each component of near duplicates, the row with the smallest id stays; shingles are of five words,
+    the similarity is 0.8."""
+    return simhash.deduplicate(docs, words=5, similarity=0.8)
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -44,6 +44,28 @@ def simhash(text, words):
     return sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hashes) > len(hashes))
 
 
+def shingles(text, words=5):
+    found = re.findall(r"[^\x20\x09-\x0D]+", text.translate(FOLD))
+    return {" ".join(found[i : i + words]) for i in range(max(1, len(found) - words + 1))}
+
+
+def wide(text, words=8):
+    """Bits of the wide fingerprint, and the least hashes."""
+    hashes = sorted({xxhash.xxh64_intdigest(s.encode(), 42) for s in shingles(text)})
+    mask, out = (1 << 64) - 1, 0
+    for w in range(words):
+        mixed = []
+        for h in hashes:
+            z = (h + (w + 1) * 0x9E3779B97F4A7C15) & mask
+            z = ((z ^ (z >> 30)) * 0xBF58476D1CE4E5B9) & mask
+            z = ((z ^ (z >> 27)) * 0x94D049BB133111EB) & mask
+            mixed.append(z ^ (z >> 31))
+        for b in range(64):
+            ones = sum(z >> b & 1 for z in mixed)
+            out |= (2 * ones > len(hashes) or (2 * ones == len(hashes) and b % 2 == 1)) << (64 * w + b)
+    return out, set(hashes[:4])
+
+
 def exact(docs):
     groups = {}
     for doc_id, text in docs:

@@ -113,6 +113,32 @@ def test_simhash_links_are_complete(spark, tile):
     assert {s: got.get(s, s) for s in signed} == dict(zip(signed, want))
 
 
+@pytest.mark.parametrize("tile", [16, 4096])
+def test_similar_texts_are_linked_and_others_are_not(spark, tile):
+    rng = random.Random(6)
+    words = [f"w{k}" for k in range(3000)]
+    texts, origin = [], []
+    for k in range(60):
+        base = [rng.choice(words) for _ in range(rng.choice([30, 120, 400]))]
+        for copy in range(rng.choice([1, 2, 30 if k == 0 else 3])):
+            text = list(base)
+            for _ in range(copy and max(1, len(base) // 100)):
+                text[rng.randrange(len(text))] = rng.choice(words)
+            texts.append(" ".join(text))
+            origin.append(k)
+    df = spark.createDataFrame(list(enumerate(texts)), "row long, text string").repartition(3)
+    root = {r.node: r.root for r in simhash.similar(df, "row", tile=tile).collect()}
+    sets = [brute.shingles(t) for t in texts]
+    for i in range(len(texts)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            likeness = both / (len(sets[i]) + len(sets[j]) - both)
+            if likeness >= 0.87:
+                assert root.get(i, i) == root.get(j, j), likeness
+            if origin[i] != origin[j]:
+                assert root.get(i, i) != root.get(j, j)
+
+
 def test_masks_find_every_pair():
     for count in (10, 1 << 24, 1 << 34, 1 << 45):
         masks = simhash.part_masks(count, 4)
@@ -360,8 +386,8 @@ def test_pipeline_against_brute_force(spark, small):
         if name == "exact_dedup":
             assert {r.doc_id for r in rows} == {r[1] for r in brute.exact([(r.doc_id, r.text) for r in before])}
         if name == "near_dedup":
-            fps = [brute.simhash(r.text, 5) for r in before]
-            assert {r.doc_id for r in rows} == set(brute.components([r.doc_id for r in before], lambda i, j: (fps[i] ^ fps[j]).bit_count() <= 4))
+            fps, radius = [brute.wide(r.text) for r in before], simhash.radius_of(0.8)
+            assert {r.doc_id for r in rows} == set(brute.components([r.doc_id for r in before], lambda i, j: bool(fps[i][1] & fps[j][1]) and (fps[i][0] ^ fps[j][0]).bit_count() <= radius))
         if name == "mixing":
             assert {r.doc_id for r in rows} == {r.doc_id for r in before} and len(rows) >= len(before)
         if name != "packing":

@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import pin, text_of, with_row_id
+from .shared import pin, text_of, with_row_id, without_rows
 
 BLOCK_BYTES = 16_384
 _CUT = "key long, n int, pos int, block binary, rows array<long>, ids array<long>, text_sha256 string"
@@ -129,5 +129,5 @@ def membership(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs, with all their columns, that stay: of equal texts the one with the largest id."""
     numbered, row = with_row_id(docs)
-    stay = membership(numbered, id_col, text_col, row).where("kept").select(F.col("row").alias(row))
-    return numbered.join(pin(stay), row, "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
+    gone = membership(numbered, id_col, text_col, row).where("not kept").select(F.col("row").alias(row))
+    return without_rows(numbered, row, gone).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -42,6 +42,12 @@ def with_row_id(df: DataFrame) -> tuple[DataFrame, str]:
     return df.withColumn(name, F.monotonically_increasing_id()), name
 
 
+def without_rows(numbered: DataFrame, row: str, gone: DataFrame, most: int = 200_000) -> DataFrame:
+    """numbered without the rows listed in gone: by broadcast up to a counted number of them, else by a shuffle."""
+    gone = pin(gone)
+    return numbered.join(F.broadcast(gone) if gone.count() <= most else gone, row, "left_anti")
+
+
 def text_of(col: str) -> Column:
     return F.coalesce(F.col(f"`{col}`").cast("string"), F.lit(""))
 

@@ -8,16 +8,22 @@ Search: only distinct fingerprints are compared. They are cut into m parts; two
 on some m - r of them, so rows are dealt by each such choice of parts. m follows from the number of distinct
 fingerprints so that a bucket stays small; every m finds every pair. A bucket beyond `tile` rows is dealt as tiles of
 two slices each to many tasks. Within a bucket, 64 fingerprints are one block: plane b holds bit b of all 64. A query
-is held against a whole block with XOR and a carry-save counter per lane; every 16 bits, (query, block) pairs whose
-lanes have all passed the radius are abandoned. Links are folded into a forest on the spot: a bucket returns at most
+is held against a whole block with XOR and carry-save counters per lane; every 16 bits, (query, block) pairs whose lanes
+have all passed the radius are abandoned. Links are folded into a forest on the spot: a bucket returns at most
 one edge a row, never its pairs. Components of the forests are found by star contraction.
 
+`deduplicate` works on similarity instead of a radius of a few bits: two texts of equal shingles to 80 % differ in about
+ten of 64 bits, which is too far for agreeing parts and too few bits to tell. It takes fingerprints of 512 bits over the
+set of shingles, compares texts that share one of their least shingle hashes (at a similarity of 0.8 four of them miss
+one pair in 600), and links what lies within the distance that the wanted similarity gives, plus one standard deviation.
+
 Defined cases: null text is empty; all texts without words share fingerprint 0 and link like any others; a null id
 counts as no id (a component of such rows only has a null id); repeated rows are rows; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -26,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import connected_components, pin, text_of, with_row_id
+from .shared import connected_components, pin, text_of, with_row_id, without_rows
 
 _BITS = ((np.arange(256)[:, None] >> np.arange(8)) & 1).astype(np.int64)
 _ONES = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -70,58 +76,72 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def planes_of(fps: np.ndarray) -> np.ndarray:
-    """(64, blocks): bit l of planes[b, k] is bit b of fps[64 k + l]."""
-    padded = np.zeros(-(-len(fps) // 64) * 64, np.uint64)
-    padded[: len(fps)] = fps
-    bits = np.unpackbits(padded.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")  # rows x 64
-    return np.ascontiguousarray(np.packbits(bits.reshape(-1, 64, 64).transpose(2, 0, 1), axis=2, bitorder="little")).view("<u8")[:, :, 0]
-
-
-def _over(c: list[np.ndarray], radius: int) -> np.ndarray:
-    """Lanes whose count (bits c[0], c[1], c[2], and c[3] once 8 is passed) exceeds the radius."""
-    over, equal = c[3].copy(), np.full_like(c[0], _ONES)
-    for k in (2, 1, 0):
+    """Of fingerprints (words, rows): (64 words, blocks), where bit l of [b, k] is bit b of row 64 k + l."""
+    words, n = fps.shape
+    padded = np.zeros((words, -(-n // 64) * 64), np.uint64)
+    padded[:, :n] = fps
+    bits = np.unpackbits(np.ascontiguousarray(padded.T).view(np.uint8).reshape(-1, 8 * words), axis=1, bitorder="little")
+    return np.ascontiguousarray(np.packbits(bits.reshape(-1, 64, 64 * words).transpose(2, 0, 1), axis=2, bitorder="little")).view("<u8")[:, :, 0]
+
+
+def _over(counters: list[np.ndarray], past: np.ndarray, radius: int) -> np.ndarray:
+    """Lanes whose count exceeds the radius; past: those that ran out of the counters."""
+    over, equal = past.copy(), np.full_like(past, _ONES)
+    for k in range(len(counters) - 1, -1, -1):
         if radius >> k & 1:
-            equal &= c[k]
+            equal &= counters[k]
         else:
-            over |= equal & c[k]
-            equal &= ~c[k]
+            over |= equal & counters[k]
+            equal &= ~counters[k]
     return over
 
 
+def _add(a: np.ndarray, b: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sum and carry of three planes."""
+    u = a ^ b
+    return u ^ c, (a & b) | (u & c)
+
+
 def sliced_links(fps: np.ndarray, ends: np.ndarray, radius: int, slab: int = 1 << 15) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Pairs i < j < ends[i] of rows within the radius, in slabs. ends: the end of the bucket of each row."""
-    planes, rows = planes_of(fps), np.arange(len(fps))
+    """Pairs i < j < ends[i] of rows within the radius, in slabs. fps: (words, rows); ends: the end of each row's bucket."""
+    n = fps.shape[1]
+    planes, rows = planes_of(fps), np.arange(n)
     low, high = rows // 64, (ends - 1) // 64
     until = np.cumsum(high - low + 1)
+    width = max(3, radius.bit_length())
     start = 0
-    while start < len(fps):
+    while start < n:
         stop = max(start + 1, int(np.searchsorted(until, (until[start - 1] if start else 0) + slab, "right")))
         times = (high - low + 1)[start:stop]
         q = np.repeat(rows[start:stop], times)
         k = low[q] + np.arange(len(q)) - np.repeat(np.cumsum(times) - times, times)
         a, b = np.clip(q + 1 - 64 * k, 0, 64).astype(np.uint64), np.clip(ends[q] - 64 * k, 0, 64).astype(np.uint64)
-        left = lambda n: np.where(n < 64, _ONES << (n & np.uint64(63)), np.uint64(0))  # noqa: E731  lanes from n on
+        left = lambda m: np.where(m < 64, _ONES << (m & np.uint64(63)), np.uint64(0))  # noqa: E731  lanes from m on
         lanes = left(a) & ~left(b)
         some = lanes != 0
         q, k, lanes = q[some], k[some], lanes[some]
-        c = [np.zeros(len(q), np.uint64) for _ in range(4)]
-        mine = fps[q]
-        for bit in range(0, 64, 2):
-            x, y = (planes[bit + d][k] ^ (np.uint64(0) - ((mine >> np.uint64(bit + d)) & np.uint64(1))) for d in (0, 1))
-            s = c[0] ^ x  # a full adder takes two planes at once
-            carry = (c[0] & x) | (s & y)
-            c[0] = s ^ y
-            for i in (1, 2):
+        c, past = [np.zeros(len(q), np.uint64) for _ in range(width)], np.zeros(len(q), np.uint64)
+        for bit in range(0, len(planes), 8):
+            if not len(q):
+                break
+            mine = fps[bit >> 6][q]
+            x = [planes[bit + d][k] ^ (np.uint64(0) - ((mine >> np.uint64((bit + d) & 63)) & np.uint64(1))) for d in range(8)]
+            twos, fours = [], []
+            for d in (0, 2, 4, 6):  # eight planes into counters of one, two and four, and a carry of eight
+                c[0], t = _add(c[0], x[d], x[d + 1])
+                twos.append(t)
+            for d in (0, 2):
+                c[1], t = _add(c[1], twos[d], twos[d + 1])
+                fours.append(t)
+            c[2], carry = _add(c[2], fours[0], fours[1])
+            for i in range(3, width):
                 c[i], carry = c[i] ^ carry, c[i] & carry
-            c[3] |= carry
-            if bit % 16 == 14:
-                lanes &= ~_over(c, radius)
+            past |= carry
+            if bit % 16 == 8:
+                lanes &= ~_over(c, past, radius)
                 alive = lanes != 0
                 if 2 * np.count_nonzero(alive) < len(alive):
-                    q, k, lanes, mine, c = q[alive], k[alive], lanes[alive], mine[alive], [z[alive] for z in c]
-                    if not len(q):
-                        break
+                    q, k, lanes, past, c = q[alive], k[alive], lanes[alive], past[alive], [z[alive] for z in c]
         if len(q) and len(at := np.flatnonzero(lanes)):
             p, lane = np.nonzero(np.unpackbits(lanes[at].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little"))
             yield q[at[p]], 64 * k[at[p]] + lane
@@ -139,36 +159,49 @@ def hook(label: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
             label = up
 
 
-def _forests(radius: int, keys: int):
+def _forests(radius: int, keys: int, words: int):
+    """Rows (keys, node, fingerprint words), sorted by keys -> edges (a, b) of a forest of each bucket's links."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
 
         def solve(rows: np.ndarray) -> pa.RecordBatch:
-            fps, group = rows[-1].view(np.uint64), rows[:-1]
+            group, node, fps = rows[:keys], rows[keys], rows[keys + 1 :].view(np.uint64)
             edge = np.flatnonzero((group[:, 1:] != group[:, :-1]).any(axis=0)) + 1
-            bounds = np.concatenate([[0], edge, [len(fps)]])
-            ends, label = np.repeat(bounds[1:], np.diff(bounds)), np.arange(len(fps))
+            bounds = np.concatenate([[0], edge, [len(node)]])
+            ends, label = np.repeat(bounds[1:], np.diff(bounds)), np.arange(len(node))
             for i, j in sliced_links(fps, ends, radius):
                 label = hook(label, i, j)
-            moved = np.flatnonzero(label != np.arange(len(fps)))
-            return pa.RecordBatch.from_arrays([pa.array(fps[moved].view(np.int64)), pa.array(fps[label[moved]].view(np.int64))], names=["a", "b"])
+            moved = np.flatnonzero(label != np.arange(len(node)))
+            return pa.RecordBatch.from_arrays([pa.array(node[moved]), pa.array(node[label[moved]])], names=["a", "b"])
 
         for batch in batches:
             if not batch.num_rows:
                 continue
-            rows = np.stack([np.asarray(batch.column(k)).astype(np.int64) for k in range(keys + 1)])
+            rows = np.stack([np.asarray(batch.column(k)).astype(np.int64) for k in range(keys + 1 + words)])
             rows = np.concatenate([*held, rows], axis=1)
-            change = np.flatnonzero((rows[:-1, 1:] != rows[:-1, :-1]).any(axis=0))
+            change = np.flatnonzero((rows[:keys, 1:] != rows[:keys, :-1]).any(axis=0))
             done = int(change[-1]) + 1 if len(change) else 0
             if done:
-                yield solve(rows[:, :done])
+                yield solve(np.ascontiguousarray(rows[:, :done]))
             held = [rows[:, done:]]
         if held:
-            yield solve(held[0])
+            yield solve(np.ascontiguousarray(held[0]))
 
     return run
 
 
+def dealt_forests(rows: DataFrame, keys: list[str], node: str, words: list[str], radius: int, tile: int) -> DataFrame:
+    """rows (keys, node, words) -> edges (a, b): rows meet where their keys are equal, in tiles where many do."""
+    large = rows.groupBy(*keys).count().where(F.col("count") > tile).select(*keys, F.ceil(F.col("count") / (tile / 2)).cast("int").alias("slices"))
+    tiled = rows.join(large, keys, "left").withColumn("slice", F.when(F.col("slices") > 1, F.pmod(F.xxhash64(node), F.col("slices")).cast("int")))
+    other = F.when(F.col("slice").isNull(), F.array(F.lit(0))).otherwise(F.filter(F.sequence(F.lit(0), F.col("slices") - 1), lambda j: j != F.col("slice")))
+    tiled = tiled.withColumn("other", F.explode(other)).withColumns({"t1": F.least("slice", "other"), "t2": F.greatest("slice", "other")})
+    every = [*keys, "t1", "t2"]
+    picked = tiled.select(*every, F.col(node).alias("node"), *[F.col(w).alias(f"w{k}") for k, w in enumerate(words)])
+    return picked.repartition(*every).sortWithinPartitions(*every).mapInArrow(_forests(radius, len(every), len(words)), "a long, b long")
+
+
 def part_masks(count: int, radius: int) -> list[int]:
     """Masks such that fingerprints within the radius agree under one of them; more, and more selective, for more rows."""
     parts = radius + 1
@@ -181,16 +214,9 @@ def part_masks(count: int, radius: int) -> list[int]:
 
 def links(fps: DataFrame, radius: int = 4, tile: int = 8192) -> DataFrame:
     """Distinct fingerprints (fp) -> edges (a, b) whose components are those of all pairs within the radius."""
-    if not 0 <= radius <= 7:
-        raise ValueError("the lane counters tell radii from 0 to 7")
     masks = [m - (1 << 64) if m >> 63 else m for m in part_masks(fps.count(), radius)]
     dealt = fps.select("fp", F.explode(F.array(*[F.struct(F.lit(k).alias("part"), F.col("fp").bitwiseAND(F.lit(m)).alias("key")) for k, m in enumerate(masks)])).alias("at")).select("at.*", "fp")
-    large = dealt.groupBy("part", "key").count().where(F.col("count") > tile).select("part", "key", F.ceil(F.col("count") / (tile / 2)).cast("int").alias("slices"))
-    tiled = dealt.join(large, ["part", "key"], "left").withColumn("slice", F.when(F.col("slices") > 1, F.pmod(F.xxhash64("fp"), F.col("slices")).cast("int")))
-    other = F.when(F.col("slice").isNull(), F.array(F.lit(0))).otherwise(F.filter(F.sequence(F.lit(0), F.col("slices") - 1), lambda j: j != F.col("slice")))
-    tiled = tiled.withColumn("other", F.explode(other)).select("part", "key", F.least("slice", "other").alias("t1"), F.coalesce(F.greatest("slice", "other"), F.lit(0)).alias("t2"), "fp").na.fill(0, ["t1"])
-    keys = ["part", "key", "t1", "t2"]
-    return tiled.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(_forests(radius, len(keys)), "a long, b long")
+    return dealt_forests(dealt, ["part", "key"], "fp", ["fp"], radius, tile)
 
 
 def components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, radius: int = 4) -> DataFrame:
@@ -204,10 +230,85 @@ def components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return made.join(named, "fp").select("id", "fp", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, radius: int = 4) -> DataFrame:
+WIDE, LEAST_HASHES = 8, 4
+
+
+def radius_of(similarity: float, bits: int = 64 * WIDE) -> int:
+    """The distance that a similarity (Jaccard) of shingles gives on average, plus one standard deviation."""
+    share = math.acos(2 * similarity / (1 + similarity)) / math.pi
+    return math.floor(bits * share + math.sqrt(bits * share * (1 - share)))
+
+
+def _shingle_set(text: bytes, words: int) -> np.ndarray:
+    """Distinct hashes of the shingles, sorted; a text without words has that of nothing."""
+    import xxhash
+
+    found = text.lower().split()
+    one, n = b" ".join(found), len(found) - words + 1
+    if n <= 1:
+        return np.array([xxhash.xxh64_intdigest(one, 42)], np.uint64)
+    h = xxhash.xxh64_intdigest
+    ends = np.cumsum(np.fromiter(map(len, found), np.int64, len(found)) + 1) - 1
+    starts = [0, *(ends[: n - 1] + 1).tolist()]
+    return np.unique(np.fromiter((h(one[a:b], 42) for a, b in zip(starts, ends[words - 1 :].tolist())), np.uint64, n))
+
+
+def wide_fingerprints(sets: list[np.ndarray]) -> np.ndarray:
+    """(WIDE, documents): SimHash of 64 WIDE bits over sets of hashes; each word mixes the hashes anew. Ties go by place."""
+    size = np.array([len(s) for s in sets])
+    flat, doc = np.concatenate(sets), np.repeat(np.arange(len(sets)) * 256, size)
+    out = np.empty((WIDE, len(sets)), np.uint64)
+    for w in range(WIDE):
+        z = flat + np.uint64((w + 1) * 0x9E3779B97F4A7C15 & (1 << 64) - 1)  # a mixer of public constants
+        z = (z ^ (z >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        z = (z ^ (z >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        parts = (z ^ (z >> np.uint64(31))).view(np.uint8).reshape(-1, 8)
+        counts = np.concatenate([np.bincount(doc + parts[:, b], minlength=256 * len(sets)).reshape(-1, 256).astype(np.float32) @ _BITS.astype(np.float32) for b in range(8)], axis=1)
+        bits = 2 * counts + (np.arange(64) % 2) * 0.5 > size[:, None] + 0.25
+        out[w] = np.packbits(bits, axis=1, bitorder="little").view("<u8")[:, 0]
+    return out
+
+
+def _wide(words: int):
+    names = ["row", "least", *[f"f{k}" for k in range(WIDE)]]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows, sets, held = [], [], 0
+
+            def out() -> pa.RecordBatch:
+                fps = wide_fingerprints(sets).view(np.int64)
+                least = pa.array([s[:LEAST_HASHES].view(np.int64).tolist() for s in sets], pa.list_(pa.int64()))
+                return pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), least, *map(pa.array, fps)], names=names)  # noqa: B023
+
+            for row, text in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()):
+                rows.append(row)
+                sets.append(_shingle_set(text, words))
+                held += len(sets[-1])
+                if held > 100_000:
+                    yield out()
+                    rows, sets, held = [], [], 0
+            if rows:
+                yield out()
+
+    return run
+
+
+def similar(docs: DataFrame, row: str, text_col: str = "text", words: int = 5, similarity: float = 0.8, tile: int = 4096) -> DataFrame:
+    """(node, root) of the rows that are linked to others: root is the least row of a component."""
+    slim = docs.select(F.col(f"`{row}`").alias("row"), text_of(text_col).alias("text"))
+    fps = [f"f{k}" for k in range(WIDE)]
+    made = pin(slim.mapInArrow(_wide(words), "row long, least array<long>, " + ", ".join(f"{f} long" for f in fps)))
+    rows = made.select(F.explode("least").alias("key"), "row", *fps)
+    return pin(connected_components(dealt_forests(rows, ["key"], "row", fps, radius_of(similarity), tile)))
+
+
+def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
     """The rows of docs, with all their columns, that stay: of each component the row with the smallest id (nulls last)."""
     numbered, row = with_row_id(docs)
-    rank = F.struct(F.col(f"`{id_col}`").isNull().alias("no_id"), F.col(f"`{id_col}`").alias("id"), F.col(row).alias("row"))
-    slim = numbered.select(rank.alias("rank"), F.col(f"`{text_col}`").alias("text"))
-    stay = components(slim, "rank", "text", words, radius).where("id = component_id").select(F.col("id.row").alias(row))
-    return numbered.join(pin(stay), row, "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
+    linked = similar(numbered, row, text_col, words, similarity)
+    ids = numbered.select(F.col(row).alias("node"), F.col(f"`{id_col}`").alias("id"))
+    ranked = pin(linked.join(ids, "node").select("root", "node", F.struct(F.col("id").isNull().alias("no_id"), "id", "node").alias("rank")))
+    stays = ranked.groupBy("root").agg(F.min("rank").alias("stays"))
+    gone = ranked.join(stays, "root").where("rank <> stays").select(F.col("node").alias(row))
+    return without_rows(numbered, row, gone).select(*[F.col(f"`{c}`") for c in docs.columns])
