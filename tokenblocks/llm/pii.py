@@ -41,7 +41,7 @@ KINDS = (
     Kind("ip", r"(?:(?<![0-9])|\G)[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", ".", 0.7, r"(?i)\b(?:ip|host|server|address|client|login)\b"),
     Kind("card", r"[0-9](?:[\x20-]?+[0-9])++", "", 0.8, r"(?i)\b(?:card|visa|credit|debit|payment|account)\b"),
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", "+", 0.7, r"(?i)\b(?:phone|tel|call|mobile|fax|contact)\b"),
-    Kind("iban", r"\b[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+", "", 0.6, r"(?i)\b(?:iban|account|bank|transfer|konto|cuenta|compte)\b"),
+    Kind("iban", r"(?<![A-Za-z0-9_])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+", "", 0.6, r"(?i)\b(?:iban|account|bank|transfer|konto|cuenta|compte)\b"),
 )
 _BYTE = r"0*(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])"
 #: A card needs so many digits; a text without them isn't matched further.

@@ -63,7 +63,7 @@ def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
         *[F.size(k).cast("long").alias(f"n_{k}") for k in base],
         F.sha2(pii.joined(F.concat(*[F.col(k) for k in base])), 256).alias("base_sha256"),
         pii.joined(F.col("spans")).alias("spans"),
-        F.transform("spans", lambda s: s["score"]).alias("scores"),
+        F.size("iban").cast("long").alias("n_iban"),
     )
 
 
@@ -77,10 +77,45 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (op1_mixing, op2_packing, op3_exact_dedup, op4_simhash, op5_warc, op6_quality, op7_line_dedup, op8_chat, op9_pii, op10_fingerprints)
 }
 
+_PATTERNS = {
+    "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+",
+    "ip": r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+",
+    "card": r"[0-9](?:[\x20-]?[0-9])+",
+    "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+    "iban": r"\b[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}",
+}
+_DIGITS = "regexp_replace(x.m, '[^0-9]', '', 'g')"
+_CHECKS = {
+    "email": "true",
+    "ip": "len(list_filter(string_split(x.m, '.'), lambda p: length(ltrim(p, '0')) > 3 OR coalesce(try_cast(p AS INTEGER), 0) > 255)) = 0",
+    "card": f"length({_DIGITS}) BETWEEN 16 AND 19 AND list_sum(list_transform(range(1, length({_DIGITS}) + 1), lambda i: CASE WHEN i % 2 = 1 THEN CAST(substr(reverse({_DIGITS}), i, 1) AS INTEGER) ELSE (2 * CAST(substr(reverse({_DIGITS}), i, 1) AS INTEGER)) // 10 + (2 * CAST(substr(reverse({_DIGITS}), i, 1) AS INTEGER)) % 10 END)) % 10 = 0",
+    "phone": f"length({_DIGITS}) BETWEEN 8 AND 15",
+    "iban": "list_reduce(list_transform(string_split(array_to_string(list_transform(string_split(substr(replace(x.m, ' ', ''), 5) || left(replace(x.m, ' ', ''), 4), ''), lambda c: CASE WHEN c >= 'A' THEN CAST(ascii(c) - 55 AS VARCHAR) ELSE c END), ''), ''), lambda d: CAST(d AS INTEGER)), lambda a, d: (a * 10 + d) % 97) = 1",
+}
+
+
+def _pii_sql() -> str:
+    """Matches and the text between them give the places, as in the operator."""
+    kinds = list(_PATTERNS)
+    parts = ", ".join(f"regexp_extract_all(t, '{p}') AS m_{k}, regexp_split_to_array(t, '{p}') AS s_{k}" for k, p in _PATTERNS.items())
+    place = "list_sum(list_transform(s_{k}[1:i], lambda y: length(y))) + coalesce(list_sum(list_transform(m_{k}[1:i - 1], lambda y: length(y))), 0)"
+    found = ", ".join(f"list_transform(list_filter(list_transform(range(1, len(m_{k}) + 1), lambda i: {{'at': {place.format(k=k)}, 'm': m_{k}[i]}}), lambda x: {_CHECKS[k]}), lambda x: '{k}:' || CAST(CAST(x.at AS BIGINT) AS VARCHAR) || ':' || CAST(CAST(x.at AS BIGINT) + length(x.m) AS VARCHAR)) AS f_{k}" for k in kinds)
+    base = " || ".join(f"f_{k}" for k in kinds[:4])
+    counts = ", ".join(f"CAST(len(f_{k}) AS BIGINT) AS n_{k}" for k in kinds)
+    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), p AS (SELECT doc_id, {parts} FROM d), f AS (SELECT doc_id, {found} FROM p)
+        SELECT doc_id, {counts}, sha256(array_to_string({base}, ',')) AS base_sha256, array_to_string({base} || f_iban, ',') AS spans FROM f"""
+
+
 #: DuckDB twins over the whole tables, where SQL can express an operator's rows.
 SQL: dict[str, str] = {
     "op3_exact_dedup": """
         WITH d AS (SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM documents)
         SELECT doc_id, max(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = max(doc_id) OVER w AS kept, sha256(t) AS text_sha256
         FROM d WINDOW w AS (PARTITION BY t)""",
+    "op8_chat": f"""
+        WITH given AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations UNION ALL SELECT -1, 0, 'user', '{BREAKER}' UNION ALL SELECT -1, 1, 'assistant', '{BREAKER}'),
+        e AS (SELECT *, 20 + length(regexp_replace(role, '<(\\\\*)\\|', '<\\\\\\1|', 'g')) + 1 + length(regexp_replace(text, '<(\\\\*)\\|', '<\\\\\\1|', 'g')) + 3 AS chars FROM given),
+        g AS (SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, role, text) AS turns, coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (role = 'assistant'), '') AS loss, sum(chars) AS chars FROM e GROUP BY conv_id)
+        SELECT conv_id, n_turns, sha256(turns) AS turns_sha256, CAST(length(loss) AS BIGINT) AS loss_chars, sha256(loss) AS loss_sha256, CAST(chars AS BIGINT) AS formatted_chars FROM g""",
+    "op9_pii": _pii_sql(),
 }
