@@ -91,10 +91,13 @@ def test_archive_prunes_and_restores(spark, small, tmp_path):
     got = archive.read(spark, path, df.schema, ["o_totalprice"], [("o_orderkey", "<", 150), ("o_orderstatus", "=", "F")])
     want = df.where("o_orderkey < 150 and o_orderstatus = 'F'").select("o_totalprice")
     assert sorted(got.collect()) == sorted(want.collect())
+    archive.write(df, path, tokens_per_block=100, day="2024-02-02")  # blocks of two writes don't mix
+    assert archive.read(spark, path, df.schema).count() == 2 * df.count()
+    assert archive.read(spark, path, df.schema, days=["2024-01-02"]).exceptAll(df).count() == 0
     archive.recompress(spark, path, str(tmp_path / "b"), df.schema, "2024-06-01", {"o_orderkey": ("cot", "varint", None)})
-    assert archive.read(spark, str(tmp_path / "b"), df.schema).exceptAll(df).count() == 0
+    assert archive.read(spark, str(tmp_path / "b"), df.schema).exceptAll(df.union(df)).count() == 0
     archive.create_view(spark, path, df.schema, "packed_orders")
-    assert spark.sql("select count(*) n from packed_orders").first().n == df.count()
+    assert spark.sql("select count(*) n from packed_orders").first().n == 2 * df.count()
 
 
 def test_data_source(spark, small, tmp_path):

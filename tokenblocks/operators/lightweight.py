@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -22,6 +23,25 @@ def code_bits(distinct: Column) -> Column:
     return F.greatest(F.ceil(F.log2(distinct)), F.lit(1)).cast("int")
 
 
+def huffman_bits(df: DataFrame, column: str) -> DataFrame:
+    """n, values, h0 and bits: what a Huffman code of the dictionary's codes takes a row, beside the entropy.
+
+    One row a distinct value meets in one task: for dictionaries, which have to be small, not for keys."""
+    import pandas as pd
+
+    from ..functions.kernels import coders
+
+    counts = df.groupBy(column).agg(F.count("*").alias("c"))
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        c = pdf["c"].to_numpy()
+        bits = float((coders.code_lengths(c) * c).sum()) / float(c.sum())
+        p = c / c.sum()
+        return pd.DataFrame({"n": [int(c.sum())], "values": [len(c)], "h0": [float(-(p * np.log2(p)).sum())], "bits": [bits]})
+
+    return counts.groupBy(F.lit(1).alias("one")).applyInPandas(run, "n long, values long, h0 double, bits double")
+
+
 def suppress_nulls(df: DataFrame, column: str, order: list[str], block: str = "block_id") -> DataFrame:
     """Per block: rows, nulls, and the bitmap of rows that have a value as hex of its bytes (bit 0 is the first row)."""
     present = F.when(F.col(column).isNotNull(), F.col("rid"))

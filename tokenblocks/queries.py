@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from . import workloads
 from .functions import framing as fr
-from .functions.kernels import coders
+from .functions.kernels import coders, container
 from .operators import blocks, codecs, correlate, layouts, lightweight, lossy, measures, relational, streams, tabular, train
 from .plans.lineage import pin, shared_dir
 from .sources import archive, io
@@ -881,6 +881,126 @@ def stream_dedup(spark, sf_dir):
     return _streamed(spark, streaming.deduplicate(twice, ["event_id"], "ts", "60 days")).select("event_id", F.lit(True).alias("kept"))
 
 
+@query("SELECT event_id, codec FROM events JOIN (SELECT 'click' AS event_type, 'cot' AS codec UNION ALL SELECT 'purchase', 'bz2') USING (event_type)")
+def stream_static_plan(spark, sf_dir):
+    """A stream joined with a plan that stands still."""
+    plan = spark.createDataFrame([("click", "cot"), ("purchase", "bz2")], "event_type string, codec string")
+    return _streamed(spark, _events(spark, sf_dir).join(F.broadcast(plan), "event_type").select("event_id", "codec"))
+
+
+# more of the archive, scans and functions
+
+
+@query("SELECT l_orderkey, l_suppkey, l_linenumber FROM lineitem")
+def scatter_inverse_fixed(spark, sf_dir):
+    return _through(_lines(spark, sf_dir, []), "block_id", ["l_orderkey", "l_suppkey", "l_linenumber"], "scatter", "fixed")
+
+
+@query(f"SELECT block_id, true AS same FROM (WITH {_blocks_sql(_STAR, 'p_brand', LINE_SQL)} SELECT DISTINCT block_id FROM b)")
+def prepermuted_route(spark, sf_dir):
+    """Handing over an order, and moving the tokens first, give the same packed bytes."""
+
+    def run(t: pa.Table) -> pa.Table:
+        t = t.sort_by("rid")
+        key, brand = t.column("k").combine_chunks(), t.column("p_brand").combine_chunks()
+        perm = codecs.encode(key, "store").perm
+        passed, moved = codecs.encode(brand, "cot", "auto", perm, want_perm=False), correlate.encode_prepermuted(brand, perm)
+        same = container.open_(passed.data)["payload"] == container.open_(moved.data)["payload"]
+        return pa.table({"block_id": pa.array([t.column("block_id")[0].as_py()], pa.int64()), "same": [same]})
+
+    df = _star(spark, sf_dir, ["p_brand"]).select("block_id", "rid", F.col("l_partkey").cast("string").alias("k"), "p_brand")
+    return df.groupBy("block_id").applyInArrow(run, "block_id long, same boolean")
+
+
+@query("SELECT o_orderkey, o_orderstatus, o_orderpriority FROM orders")
+def best_per_block_roundtrip(spark, sf_dir):
+    df = io.table(spark, sf_dir, "orders", ["o_orderkey", "o_orderstatus", "o_orderpriority"])
+    packed = archive.encode(df, tokens_per_block=2048, per_block=["store", "zlib", "bz2", "huffman", "scatter"])
+    return archive.decode(packed, df.schema, parents={})
+
+
+@query("SELECT o_orderkey, o_orderstatus FROM orders")
+def recompress_roundtrip(spark, sf_dir):
+    """Old days are packed anew with another plan; all days read the same."""
+    home = f"{shared_dir(spark)}/archive-{uuid.uuid4()}"
+    df = io.table(spark, sf_dir, "orders", ["o_orderkey", "o_orderstatus"])
+    for day, part in (("2024-01-01", df.where("o_orderkey % 2 = 0")), ("2024-02-01", df.where("o_orderkey % 2 = 1"))):
+        archive.write(part, f"{home}/hot", day=day, codec="zlib")
+    archive.recompress(spark, f"{home}/hot", f"{home}/cold", df.schema, "2024-02-01", {c: ("cot", "auto", None) for c in df.columns})
+    return archive.read(spark, f"{home}/cold", df.schema)
+
+
+@query("SELECT o_orderkey, o_orderpriority FROM orders")
+def datasource_roundtrip(spark, sf_dir):
+    from .sources import datasource
+
+    datasource.register(spark)
+    path = f"{shared_dir(spark)}/source-{uuid.uuid4()}".removeprefix("file://").removeprefix("file:")
+    df = io.table(spark, sf_dir, "orders", ["o_orderkey", "o_orderpriority"])
+    df.write.format("blockarchive").option("path", path).mode("append").save()
+    return spark.read.format("blockarchive").option("path", path).option("schema", "o_orderkey long, o_orderpriority string").load()
+
+
+@query("SELECT c_custkey, c_name, c_mktsegment FROM customer")
+def scan_csv(spark, sf_dir):
+    path = f"{shared_dir(spark)}/csv-{uuid.uuid4()}"
+    io.table(spark, sf_dir, "customer", ["c_custkey", "c_name", "c_mktsegment"]).write.csv(path)
+    return io.read_csv(spark, path, "c_custkey long, c_name string, c_mktsegment string")
+
+
+@query("SELECT event_id, props FROM events")
+def scan_json(spark, sf_dir):
+    path = f"{shared_dir(spark)}/json-{uuid.uuid4()}"
+    io.table(spark, sf_dir, "events", ["event_id", "props"]).write.json(path)
+    return io.read_json(spark, path, "event_id long, props string")
+
+
+@query("SELECT c_name AS name, rpad(c_mktsegment, 12, ' ') AS segment FROM customer")
+def scan_fixed(spark, sf_dir):
+    path = f"{shared_dir(spark)}/fixed-{uuid.uuid4()}"
+    io.table(spark, sf_dir, "customer").select(tabular.fixed_record({"c_name": 18, "c_mktsegment": 12})).write.text(path)
+    return io.read_fixed(spark, path, {"name": (1, 18), "segment": (19, 12)})
+
+
+@query("SELECT o_orderkey, o_orderpriority FROM orders")
+def sql_pack_functions(spark, sf_dir):
+    """pack and unpack as SQL functions."""
+    from . import sql
+
+    sql.register(spark)
+    io.table(spark, sf_dir, "orders", ["o_orderkey", "o_orderpriority"]).createOrReplaceTempView("tokens_to_pack")
+    return spark.sql("SELECT o_orderkey, cast(unpack(pack(cast(o_orderpriority AS binary), 'cot')) AS string) AS o_orderpriority FROM tokens_to_pack")
+
+
+@query(f"WITH {_blocks_sql('orders', 'o_orderpriority', 'o_orderkey', more=', o_orderkey')} SELECT block_id, rid, t AS token FROM b")
+def sql_aggregate_and_table_function(spark, sf_dir):
+    """pack_agg packs the tokens of a block, decode_block returns them."""
+    from . import sql
+
+    sql.register(spark)
+    _orders(spark, sf_dir).createOrReplaceTempView("blocks_to_pack")
+    spark.sql("SELECT block_id, pack_agg(o_orderpriority, rid, 'cot') AS payload FROM blocks_to_pack GROUP BY block_id").createOrReplaceTempView("packed_blocks")
+    return spark.sql("SELECT block_id, d.rid, d.token FROM packed_blocks, LATERAL decode_block(payload) d")
+
+
+@query(" UNION ALL ".join(f"SELECT '{c}' AS stream, count(*) AS n, count(DISTINCT {c}) AS \"values\", round({_h_sql(t, c)}, 6) AS h0, true AS bounded FROM {t}" for t, c in (("customer", "c_mktsegment"), ("part", "p_brand"))))
+def dict_huffman(spark, sf_dir):
+    """Huffman codes of a dictionary take the entropy at least, and a bit more at most."""
+    out = None
+    for t, c in (("customer", "c_mktsegment"), ("part", "p_brand")):
+        one = lightweight.huffman_bits(io.table(spark, sf_dir, t, [c]), c).select(F.lit(c).alias("stream"), "n", "values", F.round("h0", 6).alias("h0"), ((F.col("bits") >= F.col("h0") - 1e-9) & (F.col("bits") <= F.col("h0") + 1)).alias("bounded"))
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query("SELECT 4 AS streams, true AS whole")
+def packed_weights(spark, sf_dir):
+    """Shares of packed bytes add up."""
+    df = _lines(spark, sf_dir, _WIDTHS).select("block_id", "rid", *[F.col(c).cast("string").alias(c) for c in _WIDTHS])
+    shares = measures.weight(archive.encode_grouped(df))
+    return shares.agg(F.count("*").cast("int").alias("streams"), (F.abs(F.sum("share") - 1) < 1e-9).alias("whole"))
+
+
 # operator coverage
 
 

@@ -7,6 +7,7 @@ the closure of the wanted streams, in blocks that the statistics of the filters
 
 from __future__ import annotations
 
+import uuid
 import zlib
 from collections.abc import Iterator
 
@@ -22,11 +23,11 @@ from ..operators import blocks, codecs, correlate
 from ..plans import planner
 
 SCHEMA = (
-    "dataset string, block_id long, stream string, codec string, framing string, parent string, n_tokens int, n_nulls int, raw_bytes long, packed_bytes long,"
+    "dataset string, write_id string, block_id long, stream string, codec string, framing string, parent string, n_tokens int, n_nulls int, raw_bytes long, packed_bytes long,"
     " min_value string, max_value string, min_number double, max_number double, crc32 long, encode_ns long, payload binary"
 )
 _ARROW = pa.schema([
-    ("dataset", pa.string()), ("block_id", pa.int64()), ("stream", pa.string()), ("codec", pa.string()), ("framing", pa.string()), ("parent", pa.string()), ("n_tokens", pa.int32()), ("n_nulls", pa.int32()), ("raw_bytes", pa.int64()), ("packed_bytes", pa.int64()),
+    ("dataset", pa.string()), ("write_id", pa.string()), ("block_id", pa.int64()), ("stream", pa.string()), ("codec", pa.string()), ("framing", pa.string()), ("parent", pa.string()), ("n_tokens", pa.int32()), ("n_nulls", pa.int32()), ("raw_bytes", pa.int64()), ("packed_bytes", pa.int64()),
     ("min_value", pa.string()), ("max_value", pa.string()), ("min_number", pa.float64()), ("max_number", pa.float64()), ("crc32", pa.int64()), ("encode_ns", pa.int64()), ("payload", pa.binary()),
 ])
 
@@ -57,8 +58,8 @@ def _bounds(values: pa.Array) -> tuple[str | None, str | None, float | None, flo
     return str(low.as_py()), str(high.as_py()), float(low.as_py()), float(high.as_py())
 
 
-def encode_block(block: pa.Table, plan: Plan, dataset: str, block_id: int, per_block: list[str] | None = None) -> list[tuple]:
-    """Archive rows of one block. per_block: codecs to try besides the planned one; the smallest is stored."""
+def encode_block(block: pa.Table, plan: Plan, names: tuple[str, str], block_id: int, per_block: list[str] | None = None) -> list[tuple]:
+    """Archive rows of one block. names: data set and write, which with block_id name the block. per_block: codecs to try besides the planned one; the smallest is stored."""
     block = pa.table({c: plain(block.column(c)) for c in block.column_names})
     parents = {s: p[2] for s, p in plan.items()}
     made = correlate.encode_forest(block, parents, {s: p[0] for s, p in plan.items()}, {s: p[1] for s, p in plan.items()})
@@ -70,15 +71,15 @@ def encode_block(block: pa.Table, plan: Plan, dataset: str, block_id: int, per_b
             tried = codecs.encode(values, other, framing, want_perm=False)
             if len(tried.data) < len(packed.data):
                 packed, codec = tried, other
-        rows.append((dataset, block_id, s, codec, framing, parent, packed.tokens, packed.nulls, packed.raw_bytes, len(packed.data), *_bounds(values), zlib.crc32(packed.data), packed.encode_ns, packed.data))
+        rows.append((*names, block_id, s, codec, framing, parent, packed.tokens, packed.nulls, packed.raw_bytes, len(packed.data), *_bounds(values), zlib.crc32(packed.data), packed.encode_ns, packed.data))
     return rows
 
 
-def _encoder(plan: Plan, dataset: str, tokens: int, most_bytes: int | None, per_block: list[str] | None):
+def _encoder(plan: Plan, names: tuple[str, str], tokens: int, most_bytes: int | None, per_block: list[str] | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         block_id = TaskContext.get().partitionId() << 33
         for block in blocks.rechunk(batches, tokens, most_bytes):
-            rows = encode_block(block, plan, dataset, block_id, per_block)
+            rows = encode_block(block, plan, names, block_id, per_block)
             block_id += 1
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), _ARROW)], schema=_ARROW)
 
@@ -98,12 +99,12 @@ def _cut(tokens: int, most_bytes: int | None):
     return run
 
 
-def _pack_cut(plan: Plan, dataset: str, per_block: list[str] | None):
+def _pack_cut(plan: Plan, names: tuple[str, str], per_block: list[str] | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for block_id, raw in zip(batch.column(0).to_pylist(), batch.column(1)):
                 block = pa.ipc.open_stream(raw.as_buffer()).read_all()
-                rows = encode_block(block, plan, dataset, block_id, per_block)
+                rows = encode_block(block, plan, names, block_id, per_block)
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), _ARROW)], schema=_ARROW)
 
     return run
@@ -113,28 +114,30 @@ def full_plan(df: DataFrame, plan: Plan | None, codec: str, framing: str = "auto
     return {c: (plan or {}).get(c, (codec, framing, None)) for c in df.columns}
 
 
-def encode(df: DataFrame, *, order: list[str] | None = None, tokens_per_block: int = blocks.TOKENS_PER_BLOCK, bytes_per_block: int | None = 64_000_000, plan: Plan | None = None, codec: str = "cot", framing: str = "auto", dataset: str = "data", per_block: list[str] | None = None, spread: bool = False) -> DataFrame:
-    """Archive rows of df: every column is a stream.
+def encode(df: DataFrame, *, order: list[str] | None = None, tokens_per_block: int = blocks.TOKENS_PER_BLOCK, bytes_per_block: int | None = 64_000_000, plan: Plan | None = None, codec: str = "cot", framing: str = "auto", dataset: str = "data", per_block: list[str] | None = None, spread: bool = False, write_id: str | None = None) -> DataFrame:
+    """Archive rows of df: every column is a stream. write_id tells this call's blocks from those of others; a new one is made
+    where none is given.
 
     spread: deal cut blocks to all cores before packing them, for an input of fewer files than cores. It costs one
     shuffle of the rows, which an input of many files should not pay."""
+    names = (dataset, write_id or uuid.uuid4().hex)
     if order:
         df = df.repartitionByRange(*order).sortWithinPartitions(*order)
     if spread:
         cut = df.mapInArrow(_cut(tokens_per_block, bytes_per_block), "block_id long, rows binary")
         dealt = cut.repartition(df.sparkSession.sparkContext.defaultParallelism, F.xxhash64("block_id"))
-        return dealt.mapInArrow(_pack_cut(full_plan(df, plan, codec, framing), dataset, per_block), SCHEMA)
-    return df.mapInArrow(_encoder(full_plan(df, plan, codec, framing), dataset, tokens_per_block, bytes_per_block, per_block), SCHEMA)
+        return dealt.mapInArrow(_pack_cut(full_plan(df, plan, codec, framing), names, per_block), SCHEMA)
+    return df.mapInArrow(_encoder(full_plan(df, plan, codec, framing), names, tokens_per_block, bytes_per_block, per_block), SCHEMA)
 
 
 def encode_grouped(df: DataFrame, *, block: str = "block_id", rid: str = "rid", plan: Plan | None = None, codec: str = "cot", framing: str = "auto", dataset: str = "data") -> DataFrame:
     """The same for rows that already have a block and a place in it."""
     streams = [c for c in df.columns if c not in (block, rid)]
-    chosen = full_plan(df.select(*streams), plan, codec, framing)
+    chosen, names = full_plan(df.select(*streams), plan, codec, framing), (dataset, uuid.uuid4().hex)
 
     def run(table: pa.Table) -> pa.Table:
         table = table.sort_by(rid)
-        rows = encode_block(table.select(streams), chosen, dataset, table.column(block)[0].as_py())
+        rows = encode_block(table.select(streams), chosen, names, table.column(block)[0].as_py())
         return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), _ARROW)], schema=_ARROW)
 
     return df.groupBy(block).applyInArrow(run, SCHEMA)
@@ -149,7 +152,7 @@ def decode(archive: DataFrame, schema: T.StructType, columns: list[str] | None =
     streams = planner.closure(needed, parents)
     kept = archive.where(F.col("stream").isin(streams))
     for column, op, value in where or []:
-        kept = kept.join(matching_blocks(archive, column, op, value), "block_id", "left_semi")
+        kept = kept.join(matching_blocks(archive, column, op, value), ["write_id", "block_id"], "left_semi")
     fields = [schema[c] for c in needed]
     arrow = to_arrow_schema(T.StructType(fields), prefers_large_types=False)
     kinds = {f.name: f.type for f in to_arrow_schema(T.StructType([schema[c] for c in streams if c in schema.names]), prefers_large_types=False)}
@@ -167,7 +170,7 @@ def decode(archive: DataFrame, schema: T.StructType, columns: list[str] | None =
             names += ["block_id", "rid"]
         return pa.table(dict(zip(names, cols)))
 
-    rows = kept.select("block_id", "stream", "payload").groupBy("block_id").applyInArrow(run, out_schema)
+    rows = kept.select("write_id", "block_id", "stream", "payload").groupBy("write_id", "block_id").applyInArrow(run, out_schema)
     for column, op, value in where or []:
         c, v = F.col(column), F.lit(value)
         rows = rows.where({"=": c == v, "<": c < v, "<=": c <= v, ">": c > v, ">=": c >= v}[op])
@@ -178,8 +181,8 @@ def matching_blocks(archive: DataFrame, column: str, op: str, value: object) ->
     """Blocks whose statistics of a stream may hold a match."""
     stats = archive.where(F.col("stream") == column)
     if isinstance(value, (int, float)) and not isinstance(value, bool):
-        stats = stats.select("block_id", F.col("min_number").alias("min_value"), F.col("max_number").alias("max_value"))
-    return stats.where(planner.may_hold(op, value)).select("block_id")
+        stats = stats.select("write_id", "block_id", F.col("min_number").alias("min_value"), F.col("max_number").alias("max_value"))
+    return stats.where(planner.may_hold(op, value)).select("write_id", "block_id")
 
 
 def write(df: DataFrame, path: str, *, day: str | None = None, **options: object) -> None:

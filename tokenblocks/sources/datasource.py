@@ -134,10 +134,11 @@ class _Sink:
         fs, root = pafs.FileSystem.from_uri(self.path) if "://" in self.path else (pafs.LocalFileSystem(), self.path)
         fs.create_dir(root, recursive=True)
         block_id, rows = TaskContext.get().partitionId() << 33, 0
-        file = f"{root}/{prefix}part-{TaskContext.get().partitionId():05d}-{uuid.uuid4()}"
+        name = uuid.uuid4().hex
+        file = f"{root}/{prefix}part-{TaskContext.get().partitionId():05d}-{name}"
         with pq.ParquetWriter(f"{file}.tmp", archive._ARROW, filesystem=fs, compression="none") as out:
             for block in blocks.rechunk(batches, self.tokens):
-                made = archive.encode_block(block, plan, "data", block_id)
+                made = archive.encode_block(block, plan, ("data", name), block_id)
                 block_id, rows = block_id + 1, rows + block.num_rows
                 out.write_table(pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*made), archive._ARROW)], schema=archive._ARROW))
         return Written(f"{file}.tmp", rows)

@@ -87,7 +87,7 @@ def to_archive(df: DataFrame, path: str, checkpoint: str, *, ts: str | None = No
             late = F.col(ts) < F.lit(late_before).cast("timestamp")
             parts = [(batch.where(~late), path), (batch.where(late), overflow)]
         for rows, where in parts:
-            made = archive.encode(rows, **options)
+            made = archive.encode(rows, write_id=f"batch-{number}", **options)
             made.write.mode("overwrite").option("compression", "uncompressed").parquet(f"{where}/batch={number}")
 
     return df.writeStream.foreachBatch(store).option("checkpointLocation", checkpoint)
