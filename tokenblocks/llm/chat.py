@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .shared import tidied
+
 START, END, TRAINED = "<|im_start|>", "<|im_end|>", "assistant"
 _RENDERED = "conv_id long, turn long, n long, start long, loss_start long, loss_end long, formatted string"
 _DIGEST = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
@@ -96,7 +98,7 @@ def render(messages: DataFrame) -> DataFrame:
     """One row per message, in order within its conversation: its text starts at `start` of the formatted conversation."""
     order = ["conv_id", "turn", "role", "text", "message"]
     dealt = messages.repartition("conv_id").sortWithinPartitions(*order)
-    return dealt.select("conv_id", F.col("turn").cast("long").alias("turn"), "role", "text", "last_seq", "regenerated").mapInArrow(_render, _RENDERED)
+    return dealt.select("conv_id", F.col("turn").cast("long").alias("turn"), "role", "text", "last_seq", "regenerated").mapInArrow(tidied(_render), _RENDERED)
 
 
 def format_conversations(events: DataFrame) -> DataFrame:
@@ -145,4 +147,4 @@ def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def digests(rendered: DataFrame) -> DataFrame:
     """Per conversation, what its rendered text says when parsed again. rendered: sorted, as render() returns it."""
-    return rendered.mapInArrow(_digest, _DIGEST)
+    return rendered.mapInArrow(tidied(_digest), _DIGEST)

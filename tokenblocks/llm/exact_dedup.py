@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import pin, text_of, with_row_id, without_rows
+from .shared import pin, text_of, tidied, with_row_id, without_rows
 
 BLOCK_BYTES = 16_384
 _CUT = "key long, n int, pos int, block binary, rows array<long>, ids array<long>, text_sha256 string"
@@ -87,8 +87,8 @@ def membership(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """One row per input row: row, doc_id, keep_id, group_size, kept, text_sha256 (of the normalised text)."""
     row = F.col(f"`{row_col}`") if row_col else F.monotonically_increasing_id()
     slim = docs.select(row.alias("row"), F.col(f"`{id_col}`").cast("long").alias("id"), text_of(text_col).alias("text"))
-    blocks = slim.mapInArrow(_cut(block_bytes), _CUT).repartition("block").sortWithinPartitions("block")
-    named = pin(blocks.mapInArrow(_number(["block"], ["key", "n", "pos", "rows", "ids", "text_sha256"]), _NAMED))
+    blocks = slim.mapInArrow(tidied(_cut(block_bytes)), _CUT).repartition("block").sortWithinPartitions("block")
+    named = pin(blocks.mapInArrow(tidied(_number(["block"], ["key", "n", "pos", "rows", "ids", "text_sha256"])), _NAMED))
     meta = named.where("pos = 0").select("key", "rows", "ids", "text_sha256")
     level, now, identities = 0, named.select("key", "n", "pos", "name"), []
     while True:
@@ -105,7 +105,7 @@ def membership(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             )
         )
         pairs = pairs.repartition("left", "right").sortWithinPartitions("left", "right")
-        now = pin(pairs.mapInArrow(_number(["left", "right"], ["key", "n", "pos"]), _PAIRED))
+        now = pin(pairs.mapInArrow(tidied(_number(["left", "right"], ["key", "n", "pos"])), _PAIRED))
         level += 1
     identity = identities[0]
     for more in identities[1:]:

@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import connected_components, pin, text_of, with_row_id
+from .shared import connected_components, pin, text_of, tidied, with_row_id
 from .simhash import hook
 
 TAU, LEAST_CHARS, TILE = 2, 20, 4096
@@ -219,16 +219,16 @@ def links(texts: DataFrame, tau: int = TAU, least_chars: int = LEAST_CHARS, tile
     """texts (text) -> edges (a, b) of line ids whose components are the classes of lines."""
     if least_chars < 2 * (tau + 1):
         raise ValueError("least_chars has to leave each segment of the shortest line a character")
-    signed = texts.mapInArrow(_sign(tau, least_chars), "sig long, line long")
-    live = pin(signed.repartition("sig").sortWithinPartitions("sig", "line").mapInArrow(_live, "sig long, line long"))
+    signed = texts.mapInArrow(tidied(_sign(tau, least_chars)), "sig long, line long")
+    live = pin(signed.repartition("sig").sortWithinPartitions("sig", "line").mapInArrow(tidied(_live), "sig long, line long"))
     wanted = live.select("line").distinct()
-    found = texts.mapInArrow(_texts(least_chars), "line long, text string").join(wanted, "line", "left_semi").groupBy("line").agg(F.max("text").alias("text"))
+    found = texts.mapInArrow(tidied(_texts(least_chars)), "line long, text string").join(wanted, "line", "left_semi").groupBy("line").agg(F.max("text").alias("text"))
     large = live.groupBy("sig").count().where(F.col("count") > tile).select("sig", F.ceil(F.col("count") / (tile / 2)).cast("int").alias("slices"))
     tiled = live.join(large, "sig", "left").withColumn("slice", F.when(F.col("slices") > 1, F.pmod(F.xxhash64("line"), F.col("slices")).cast("int")))
     other = F.when(F.col("slice").isNull(), F.array(F.lit(0))).otherwise(F.filter(F.sequence(F.lit(0), F.col("slices") - 1), lambda j: j != F.col("slice")))
     tiled = tiled.withColumn("other", F.explode(other)).select("sig", F.least("slice", "other").alias("t1"), F.greatest("slice", "other").alias("t2"), "line")
     keys = ["sig", "t1", "t2"]
-    return tiled.join(found, "line").select(*keys, "line", "text").repartition(*keys).sortWithinPartitions(*keys, "line").mapInArrow(_forest(tau), "a long, b long")
+    return tiled.join(found, "line").select(*keys, "line", "text").repartition(*keys).sortWithinPartitions(*keys, "line").mapInArrow(tidied(_forest(tau)), "a long, b long")
 
 
 def _occurrences(least_chars: int):
@@ -253,7 +253,7 @@ def drops(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", row_c
     row = F.col(f"`{row_col}`") if row_col else F.monotonically_increasing_id()
     slim = docs.select(row.alias("row"), F.col(f"`{id_col}`").cast("long").alias("doc_id"), text_of(text_col).alias("text"))
     classes = pin(connected_components(links(slim.select("text"), tau, least_chars)))
-    seen = slim.mapInArrow(_occurrences(least_chars), "row long, doc_id long, no int, line long")
+    seen = slim.mapInArrow(tidied(_occurrences(least_chars)), "row long, doc_id long, no int, line long")
     classed = pin(seen.join(classes, F.col("line") == F.col("node"), "left").select("row", "doc_id", "no", F.coalesce("root", "line").alias("class")))
     place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "row", "no")
     # a class of one place has nothing to drop

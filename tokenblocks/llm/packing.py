@@ -34,7 +34,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import pin, text_of
+from .shared import pin, text_of, tidied
 
 CAPACITY, END_ID, GRID, MOST_PARTS, LEAST_PART, ROWS_PER_TASK = 4096, 1, 64, 4, 4, 20_000
 
@@ -104,7 +104,7 @@ def _coders(tokenizer_json: str) -> tuple:
 class WordCache:
     """Token ids of texts, word by word. Splitting at a space or newline is safe for tokenizers that drop white space."""
 
-    def __init__(self, tokenizer_json: str, most_words: int = 300_000):
+    def __init__(self, tokenizer_json: str, most_words: int = 100_000):
         self.tokenizer, self.letters = _coders(tokenizer_json)
         self.most = most_words
         self.clear()
@@ -184,7 +184,7 @@ def _pieces(tokenizer_json: str, capacity: int, end_id: int, keep_ids: bool):
             at = 0
             while at < whole.num_rows:  # some MB of text at a time
                 sizes = np.cumsum(np.asarray(pc.binary_length(whole.column(1)[at:])))
-                n = max(1, int(np.searchsorted(sizes, 4_000_000)))
+                n = max(1, int(np.searchsorted(sizes, 1_000_000)))
                 batch, at = whole.slice(at, n), at + n
                 flat, counts = cache.encode(batch.column(1))
                 out: list[tuple] = []
@@ -343,7 +343,7 @@ def pack(docs: DataFrame, tokenizer_file: str, id_col: str = "doc_id", text_col:
     slim = docs.select(F.col(f"`{id_col}`").alias("doc_id"), text_of(text_col).alias("text"))
     kind = slim.schema["doc_id"].dataType.simpleString()
     schema = f"row long, doc_id {kind}, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * keep_ids
-    pieces = pin(slim.mapInArrow(_pieces(tokenizer_json, capacity, end_id, keep_ids), schema))
+    pieces = pin(slim.mapInArrow(tidied(_pieces(tokenizer_json, capacity, end_id, keep_ids)), schema))
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}
     planned, _ = plan(histogram, capacity)
     salts = max(1, sum(histogram.values()) // ROWS_PER_TASK)
@@ -353,7 +353,7 @@ def pack(docs: DataFrame, tokenizer_file: str, id_col: str = "doc_id", text_col:
     ranked = salted.withColumn("nth", F.row_number().over(Window.partitionBy("length", "salt").orderBy("row"))).join(bases, ["length", "salt"])
     ready = ranked.select("doc_id", "piece", "start", "length", "ids_crc32", *["ids"] * keep_ids, (F.col("base") + F.col("nth") - 1).alias("rank"))
     schema = schema.removeprefix("row long, ") + ", sequence_id long, offset long"
-    return ready.mapInArrow(_place(_lookup(planned)), schema)
+    return ready.mapInArrow(tidied(_place(_lookup(planned))), schema)
 
 
 def sequences(packed: DataFrame) -> DataFrame:

@@ -27,7 +27,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import fresh, text_of
+from .shared import fresh, text_of, tidied
 
 FOLDS, THRESHOLD, TRAIN_ROWS = 5, 0.3, 6000
 
@@ -253,7 +253,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     known = known.where(F.crc32(F.col("id").cast("string").cast("binary")) % FOLDS != 0)
     chosen = known.groupBy("id").agg(F.max("label").alias("label")).orderBy(F.xxhash64("id"), "id").limit(train_rows)
     texts = docs.select(F.col(f"`{id_col}`").alias("id"), text_of(text_col).alias("text")).join(F.broadcast(chosen), "id")  # train_rows bounds it
-    rows = texts.select("label", "text").mapInArrow(_features, "label int, lines binary").collect()
+    rows = texts.select("label", "text").mapInArrow(tidied(_features), "label int, lines binary").collect()
     rows.sort(key=lambda r: (r["label"], bytes(r["lines"])))  # the same fit, whatever order tasks end in
     each = [np.frombuffer(r["lines"], np.float32).reshape(-1, N_OWN + 1) for r in rows]
     table = np.concatenate(each) if each else np.zeros((0, N_OWN + 1), np.float32)
@@ -273,7 +273,7 @@ def score(docs: DataFrame, field: Field, id_col: str = "doc_id", text_col: str =
     """One row per input row: id, score, predicted."""
     slim = docs.select(F.col(f"`{id_col}`").alias("id"), text_of(text_col).alias("text"))
     kind = slim.schema["id"].dataType.simpleString()
-    made = slim.mapInArrow(_score(field), f"id {kind}, score double")
+    made = slim.mapInArrow(tidied(_score(field)), f"id {kind}, score double")
     return made.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
 
 
@@ -286,4 +286,4 @@ def keep_good(docs: DataFrame, field: Field, text_col: str = "text", threshold:
                 yield batch.select(list(range(batch.num_columns - 1))).filter(good)
 
     slim = docs.select(*[F.col(f"`{c}`") for c in docs.columns], text_of(text_col).alias(fresh(docs, "__text")))
-    return slim.mapInArrow(run, docs.schema)
+    return slim.mapInArrow(tidied(run), docs.schema)

@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,6 +46,20 @@ def with_row_id(df: DataFrame) -> tuple[DataFrame, str]:
     return df.withColumn(name, F.monotonically_increasing_id()), name
 
 
+def tidied(run: Callable) -> Callable:
+    """A function for mapInArrow that hands freed memory back when its task ends: workers are used again and again."""
+
+    def inner(batches: Iterator) -> Iterator:
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):  # glibc only
+                ctypes.CDLL(None).malloc_trim(0)
+
+    return inner
+
+
 def without_rows(numbered: DataFrame, row: str, gone: DataFrame, most: int = 200_000) -> DataFrame:
     """numbered without the rows listed in gone: by broadcast up to a counted number of them, else by a shuffle."""
     gone = pin(gone)

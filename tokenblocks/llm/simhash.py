@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import connected_components, pin, text_of, with_row_id, without_rows
+from .shared import connected_components, pin, text_of, tidied, with_row_id, without_rows
 
 _BITS = ((np.arange(256)[:, None] >> np.arange(8)) & 1).astype(np.int64)
 _ONES = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -72,7 +72,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """(id, fp): fp is the 64-bit fingerprint as a signed long."""
     slim = docs.select(F.col(f"`{id_col}`").alias("id"), text_of(text_col).alias("text"))
     kind = slim.schema["id"].dataType.simpleString()
-    return slim.mapInArrow(_fingerprints(words), f"id {kind}, fp long")
+    return slim.mapInArrow(tidied(_fingerprints(words)), f"id {kind}, fp long")
 
 
 def planes_of(fps: np.ndarray) -> np.ndarray:
@@ -199,7 +199,7 @@ def dealt_forests(rows: DataFrame, keys: list[str], node: str, words: list[str],
     tiled = tiled.withColumn("other", F.explode(other)).withColumns({"t1": F.least("slice", "other"), "t2": F.greatest("slice", "other")})
     every = [*keys, "t1", "t2"]
     picked = tiled.select(*every, F.col(node).alias("node"), *[F.col(w).alias(f"w{k}") for k, w in enumerate(words)])
-    return picked.repartition(*every).sortWithinPartitions(*every).mapInArrow(_forests(radius, len(every), len(words)), "a long, b long")
+    return picked.repartition(*every).sortWithinPartitions(*every).mapInArrow(tidied(_forests(radius, len(every), len(words))), "a long, b long")
 
 
 def part_masks(count: int, radius: int) -> list[int]:
@@ -298,7 +298,7 @@ def similar(docs: DataFrame, row: str, text_col: str = "text", words: int = 5, s
     """(node, root) of the rows that are linked to others: root is the least row of a component."""
     slim = docs.select(F.col(f"`{row}`").alias("row"), text_of(text_col).alias("text"))
     fps = [f"f{k}" for k in range(WIDE)]
-    made = pin(slim.mapInArrow(_wide(words), "row long, least array<long>, " + ", ".join(f"{f} long" for f in fps)))
+    made = pin(slim.mapInArrow(tidied(_wide(words)), "row long, least array<long>, " + ", ".join(f"{f} long" for f in fps)))
     rows = made.select(F.explode("least").alias("key"), "row", *fps)
     return pin(connected_components(dealt_forests(rows, ["key"], "row", fps, radius_of(similarity), tile)))
 

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import pin, shared_dir
+from .shared import pin, shared_dir, tidied
 
 VERSION = b"WARC/1.1\r\n"
 SEGMENT_BYTES, CHUNK_BYTES = 65_536, 8_192
@@ -109,7 +109,7 @@ def write(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "
     groups = told.groupBy("sha").agg(F.max(F.struct("id", "row")).alias("top"), F.count("*").alias("n")).where("n > 1")
     revisits = told.join(groups, "sha").where("row <> top.row").select("row", F.col("top.row").alias("target"))
     rows = slim.join(revisits, "row", "left").select("row", "id", "url", "payload", "target")
-    made = rows.mapInArrow(_records(str(uuid.uuid4()), date, segment_bytes), "record binary")
+    made = rows.mapInArrow(tidied(_records(str(uuid.uuid4()), date, segment_bytes)), "record binary")
     made.select(F.col("record").cast("string").alias("value")).write.option("lineSep", "\r\n\r\n").option("compression", compression).option("zlib.compress.level", level).mode("error").text(path)
 
 
@@ -183,9 +183,9 @@ def _decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def read(spark: SparkSession, path: str) -> DataFrame:
     """record_id, type, page_id, refers_to (record id), digest, payload (null in a revisit) of each whole record."""
     raw = spark.read.option("lineSep", "\n" + VERSION.decode()).text(path).select(F.col("value").cast("binary").alias("value"))
-    records = raw.mapInArrow(_parse, _RECORD)
-    cut = records.where("segment is not null").repartition("origin").sortWithinPartitions("origin", "segment").mapInArrow(_assemble, _RECORD)
-    return records.where("segment is null").union(cut).mapInArrow(_decode, "record_id string, type string, page_id long, refers_to string, digest string, payload binary")
+    records = raw.mapInArrow(tidied(_parse), _RECORD)
+    cut = records.where("segment is not null").repartition("origin").sortWithinPartitions("origin", "segment").mapInArrow(tidied(_assemble), _RECORD)
+    return records.where("segment is null").union(cut).mapInArrow(tidied(_decode), "record_id string, type string, page_id long, refers_to string, digest string, payload binary")
 
 
 def round_trip(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_revisit: int = 0) -> DataFrame:
