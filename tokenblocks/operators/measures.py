@@ -35,7 +35,8 @@ def speed(archive: DataFrame) -> DataFrame:
 def weight(archive: DataFrame) -> DataFrame:
     """Share of all packed bytes per stream."""
     out = archive.groupBy("stream").agg(F.sum("packed_bytes").alias("packed_bytes"))
-    return out.crossJoin(out.agg(F.sum("packed_bytes").alias("all_bytes"))).select("stream", "packed_bytes", (F.col("packed_bytes") / F.col("all_bytes")).alias("share"))
+    whole = F.sum("packed_bytes").over(Window.partitionBy(F.lit(0)))  # one row a stream
+    return out.withColumn("share", F.col("packed_bytes") / whole)
 
 
 def size_class(packed: Column) -> Column:

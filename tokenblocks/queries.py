@@ -1025,7 +1025,8 @@ def asof_previous_event(spark, sf_dir):
 def set_except_lossless(spark, sf_dir):
     source = io.table(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_returnflag", "l_linestatus", "l_quantity"])
     again = pin(archive.decode(*_archived(spark, sf_dir)))
-    return source.exceptAll(again).agg(F.count("*").alias("missing")).crossJoin(again.exceptAll(source).agg(F.count("*").alias("added")))
+    both = source.exceptAll(again).select(F.lit(1).alias("missing"), F.lit(0).alias("added")).union(again.exceptAll(source).select(F.lit(0), F.lit(1)))
+    return both.agg(F.coalesce(F.sum("missing"), F.lit(0)).alias("missing"), F.coalesce(F.sum("added"), F.lit(0)).alias("added"))
 
 
 # workloads: measured sizes, so rows only
