@@ -104,7 +104,7 @@ def _coders(tokenizer_json: str) -> tuple:
 class WordCache:
     """Token ids of texts, word by word. Splitting at a space or newline is safe for tokenizers that drop white space."""
 
-    def __init__(self, tokenizer_json: str, most_words: int = 100_000):
+    def __init__(self, tokenizer_json: str, most_words: int = 200_000):
         self.tokenizer, self.letters = _coders(tokenizer_json)
         self.most = most_words
         self.clear()
@@ -184,7 +184,7 @@ def _pieces(tokenizer_json: str, capacity: int, end_id: int, keep_ids: bool):
             at = 0
             while at < whole.num_rows:  # some MB of text at a time
                 sizes = np.cumsum(np.asarray(pc.binary_length(whole.column(1)[at:])))
-                n = max(1, int(np.searchsorted(sizes, 1_000_000)))
+                n = max(1, int(np.searchsorted(sizes, 2_000_000)))
                 batch, at = whole.slice(at, n), at + n
                 flat, counts = cache.encode(batch.column(1))
                 out: list[tuple] = []
