@@ -139,6 +139,24 @@ def test_similar_texts_are_linked_and_others_are_not(spark, tile):
                 assert root.get(i, i) != root.get(j, j)
 
 
+@pytest.mark.parametrize("tile", [16, 4096])
+def test_similar_is_the_exact_similarity(spark, tile):
+    """Pairs at 0.8, just below and far below, of short texts and long ones, against all pairs of shingle sets."""
+    rng = random.Random(12)
+    texts = []
+    for k in range(150):  # five words a shingle: words that are put before or behind add shingles, and take none away
+        shared, a, b = rng.choice([(4, 0, 1), (12, 1, 2), (20, 2, 3), (6, 0, 1), (15, 2, 2), (16, 2, 2), (20, 2, 4), (80, 10, 10), (79, 10, 11), (400, 50, 50), (395, 50, 55), (300, 60, 60)])
+        base = [f"b{k}_{w}" for w in range(shared + 4)]
+        texts += [" ".join([f"p{k}_{w}" for w in range(a)] + base), " ".join(base + [f"q{k}_{w}" for w in range(b)])]
+    big = [f"c{w}" for w in range(60)]
+    texts += [" ".join([*big[: 60 - k % 20], *(f"d{k}_{w}" for w in range(k % 7))]) for k in range(100)]
+    sets = [brute.shingles(t) for t in texts]
+    want = brute.components(list(range(len(texts))), lambda i, j: 10 * len(sets[i] & sets[j]) >= 8 * len(sets[i] | sets[j]))
+    df = spark.createDataFrame(list(enumerate(texts)), "row long, text string").repartition(3)
+    root = {r.node: r.root for r in simhash.similar(df, "row", tile=tile).collect()}
+    assert [root.get(i, i) for i in range(len(texts))] == want
+
+
 def test_masks_find_every_pair():
     for count in (10, 1 << 24, 1 << 34, 1 << 45):
         masks = simhash.part_masks(count, 4)
@@ -398,3 +416,11 @@ def test_pipeline_against_brute_force(spark, small):
             docs_ = spark.read.parquet(path)
     assert sum(r.length for r in made["packing"] if r.piece == 0) > 0
     assert corpus_pipeline.run(spark, small).count() == len(made["packing"])
+
+
+def test_near_stage_against_all_pairs(spark):
+    """The near-duplicate stage on a given table keeps the least id of each component of pairs at 0.8 or more."""
+    table = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    given = [(r.doc_id, brute.shingles(r.text)) for r in table.collect()]
+    want = brute.components([d for d, _ in given], lambda i, j: 10 * len(given[i][1] & given[j][1]) >= 8 * len(given[i][1] | given[j][1]))
+    assert {r.doc_id for r in corpus_pipeline.near_stage(spark, table, "").collect()} == set(want)

@@ -12,10 +12,13 @@ is held against a whole block with XOR and carry-save counters per lane; every 1
 have all passed the radius are abandoned. Links are folded into a forest on the spot: a bucket returns at most
 one edge a row, never its pairs. Components of the forests are found by star contraction.
 
-`deduplicate` works on similarity instead of a radius of a few bits: two texts of equal shingles to 80 % differ in about
-ten of 64 bits, which is too far for agreeing parts and too few bits to tell. It takes fingerprints of 512 bits over the
-set of shingles, compares texts that share one of their least shingle hashes (at a similarity of 0.8 four of them miss
-one pair in 600), and links what lies within the distance that the wanted similarity gives, plus one standard deviation.
+`deduplicate` works on similarity (Jaccard of the sets of shingles) instead of a radius of a few bits: two texts of equal
+shingles to 80 % differ in about ten of 64 bits, which is too far for agreeing parts and too few bits to tell. It links
+exactly the candidates whose sets of hashes have the similarity. Candidates share one of their least shingle hashes: as
+many as a similar text can lack and one more, which misses nothing, but at most LEAST_HASHES, which miss a pair with a
+chance of at most (1 - similarity) ^ LEAST_HASHES. Fingerprints of 512 bits thin them out, at six standard deviations
+beyond the mean distance of the most distant similar sets of any size. What is left falls into loose components; only
+their rows' sets are fetched, and compared within each component, one of many rows in tiles.
 
 Defined cases: null text is empty; all texts without words share fingerprint 0 and link like any others; a null id
 counts as no id (a component of such rows only has a null id); repeated rows are rows; an empty table gives no rows.
@@ -25,6 +28,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import lru_cache
 from itertools import combinations
 
 import numpy as np
@@ -230,7 +234,7 @@ def components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return made.join(named, "fp").select("id", "fp", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-WIDE, LEAST_HASHES = 8, 4
+WIDE, LEAST_HASHES, FEW, TILE_HASHES = 8, 12, 64, 1_000_000
 
 
 def radius_of(similarity: float, bits: int = 64 * WIDE) -> int:
@@ -239,6 +243,33 @@ def radius_of(similarity: float, bits: int = 64 * WIDE) -> int:
     return math.floor(bits * share + math.sqrt(bits * share * (1 - share)))
 
 
+def chance_apart(common: int, own: int, other: int) -> float:
+    """The chance that a bit differs between sets of so many hashes in common, and so many of each alone."""
+    sums = lambda n: (np.arange(-n, n + 1, 2), np.array([math.comb(n, k) for k in range(n + 1)]) / 2.0**n)
+    at, weight = sums(common)
+
+    def one(n: int, tie: int) -> np.ndarray:
+        x, p = sums(n)
+        return ((at[:, None] + x > 0) | ((at[:, None] + x == 0) & (tie == 1))) @ p
+
+    return float(sum(weight @ (one(own, t) + one(other, t) - 2 * one(own, t) * one(other, t)) for t in (0, 1)) / 2)
+
+
+@lru_cache
+def filter_radius(similarity: float, bits: int = 64 * WIDE, deviations: float = 6.0) -> int:
+    """A distance that similar sets of any size stay within: small sets by count, larger ones tend to the arc's share."""
+    worst = math.acos(2 * similarity / (1 + similarity)) / math.pi
+    for common in range(1, 41):
+        most = math.floor(common / similarity + 1e-9) - common
+        worst = max([worst, *(chance_apart(common, own, n - own) for n in range(min(most, 40) + 1) for own in range(n // 2 + 1))])
+    return min(bits, math.floor(bits * worst + deviations * math.sqrt(bits * worst * (1 - worst))))
+
+
+def keys_of(size: int, similarity: float) -> int:
+    """How many of the least hashes of a set are its keys."""
+    return min(LEAST_HASHES, size - math.ceil(similarity * size - 1e-9) + 1)
+
+
 def _shingle_set(text: bytes, words: int) -> np.ndarray:
     """Distinct hashes of the shingles, sorted; a text without words has that of nothing."""
     import xxhash
@@ -269,7 +300,7 @@ def wide_fingerprints(sets: list[np.ndarray]) -> np.ndarray:
     return out
 
 
-def _wide(words: int):
+def _wide(words: int, similarity: float):
     names = ["row", "least", *[f"f{k}" for k in range(WIDE)]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -278,7 +309,7 @@ def _wide(words: int):
 
             def out() -> pa.RecordBatch:
                 fps = wide_fingerprints(sets).view(np.int64)
-                least = pa.array([s[:LEAST_HASHES].view(np.int64).tolist() for s in sets], pa.list_(pa.int64()))
+                least = pa.array([s[: keys_of(len(s), similarity)].view(np.int64).tolist() for s in sets], pa.list_(pa.int64()))
                 return pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), least, *map(pa.array, fps)], names=names)  # noqa: B023
 
             for row, text in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()):
@@ -294,13 +325,98 @@ def _wide(words: int):
     return run
 
 
-def similar(docs: DataFrame, row: str, text_col: str = "text", words: int = 5, similarity: float = 0.8, tile: int = 4096) -> DataFrame:
-    """(node, root) of the rows that are linked to others: root is the least row of a component."""
+def _sets(words: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out, held = [], 0
+            roots, rows = batch.column(0), batch.column(1)
+            for k, text in enumerate(batch.column(2).cast(pa.binary()).to_pylist(), 1):
+                out.append(_shingle_set(text, words).tobytes())
+                held += len(out[-1])
+                if held > 4_000_000 or k == batch.num_rows:
+                    a = k - len(out)
+                    yield pa.RecordBatch.from_arrays([roots.slice(a, len(out)), rows.slice(a, len(out)), pa.array([len(x) // 8 for x in out], pa.int64()), pa.array(out, pa.binary())], names=["root", "row", "size", "hashes"])
+                    out, held = [], 0
+
+    return run
+
+
+def similar_forest(sets: list[np.ndarray], similarity: float) -> np.ndarray:
+    """For each set the least one that is joined to it by links of the similarity, each checked on the sets themselves."""
+    n, label = len(sets), np.arange(len(sets))
+    size = np.fromiter(map(len, sets), np.int64, n)
+    names, flat = np.unique(np.concatenate(sets), return_inverse=True)
+    cut = np.concatenate([[0], np.cumsum(size)])
+    mine = np.zeros(len(names), bool)
+
+    def candidates() -> Iterator[tuple[int, np.ndarray]]:
+        if n <= FEW:
+            yield from ((i, np.arange(i + 1, n)) for i in range(n - 1))
+            return
+        for q, others in sliced_links(wide_fingerprints(sets), np.full(n, n), filter_radius(similarity)):
+            for at in np.split(np.arange(len(q)), np.flatnonzero(q[1:] != q[:-1]) + 1) if len(q) else ():
+                yield int(q[at[0]]), others[at]
+
+    for i, j in candidates():
+        fits = np.minimum(size[j], size[i]) >= similarity * np.maximum(size[j], size[i]) - 1e-9
+        j = j[fits & (label[j] != label[i])]
+        if not len(j):
+            continue
+        mine[flat[cut[i] : cut[i + 1]]] = True
+        for part in np.array_split(j, -(-int(size[j].sum()) // TILE_HASHES)):
+            held = mine[np.concatenate([flat[cut[k] : cut[k + 1]] for k in part.tolist()])]
+            both = np.add.reduceat(held.astype(np.int64), np.concatenate([[0], np.cumsum(size[part])[:-1]]))
+            part = part[both >= similarity * (size[part] + size[i] - both) - 1e-9]
+            label = hook(label, np.full(len(part), i), part)
+        mine[flat[cut[i] : cut[i + 1]]] = False
+    return label
+
+
+def _confirmed(similarity: float):
+    """Rows (root, t1, t2, node, hashes), sorted by the first three -> edges (a, b) of a forest of each group's links."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, nodes, sets = None, [], []
+
+        def solve() -> tuple[list[int], list[int]]:
+            label = similar_forest(sets, similarity).tolist()
+            return [nodes[i] for i, r in enumerate(label) if r != i], [nodes[r] for i, r in enumerate(label) if r != i]
+
+        for batch in batches:
+            a, b = [], []
+            for *key, node, hashes in zip(*(batch.column(k).to_pylist() for k in range(5))):
+                if key != now:
+                    if len(nodes) > 1:
+                        x, y = solve()
+                        a, b = a + x, b + y
+                    now, nodes, sets = key, [], []
+                nodes.append(node)
+                sets.append(np.frombuffer(hashes, np.uint64))
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+        if len(nodes) > 1:
+            x, y = solve()
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()), pa.array(y, pa.int64())], names=["a", "b"])
+
+    return run
+
+
+def similar(docs: DataFrame, row: str, text_col: str = "text", words: int = 5, similarity: float = 0.8, tile: int = 4096, most: int = 200_000) -> DataFrame:
+    """(node, root) of the rows that are linked to others: root is the least row of a component. most: rows to broadcast."""
     slim = docs.select(F.col(f"`{row}`").alias("row"), text_of(text_col).alias("text"))
     fps = [f"f{k}" for k in range(WIDE)]
-    made = pin(slim.mapInArrow(tidied(_wide(words)), "row long, least array<long>, " + ", ".join(f"{f} long" for f in fps)))
-    rows = made.select(F.explode("least").alias("key"), "row", *fps)
-    return pin(connected_components(dealt_forests(rows, ["key"], "row", fps, radius_of(similarity), tile)))
+    made = pin(slim.mapInArrow(tidied(_wide(words, similarity)), "row long, least array<long>, " + ", ".join(f"{f} long" for f in fps)))
+    keyed = made.select(F.explode("least").alias("key"), "row")
+    shared = keyed.groupBy("key").count().where("count > 1").select("key")
+    rows = pin(keyed.join(shared, "key", "left_semi").join(made.select("row", *fps), "row"))
+    loose = pin(connected_components(dealt_forests(rows, ["key"], "row", fps, filter_radius(similarity), tile)).select(F.col("node").alias("row"), "root"))
+    sets = pin(slim.join(F.broadcast(loose) if loose.count() <= most else loose, "row").select("root", "row", "text").mapInArrow(tidied(_sets(words)), "root long, row long, size long, hashes binary"))
+    slices = F.ceil(F.greatest(F.col("n") / (tile / 2), F.col("held") / TILE_HASHES)).cast("int")
+    large = sets.groupBy("root").agg(F.count("*").alias("n"), F.sum("size").alias("held")).where((F.col("n") > tile) | (F.col("held") > 2 * TILE_HASHES)).select("root", slices.alias("slices"))
+    tiled = sets.join(large, "root", "left").withColumn("slice", F.when(F.col("slices") > 1, F.pmod(F.xxhash64("row"), F.col("slices")).cast("int")))
+    other = F.when(F.col("slice").isNull(), F.array(F.lit(0))).otherwise(F.filter(F.sequence(F.lit(0), F.col("slices") - 1), lambda j: j != F.col("slice")))
+    tiled = tiled.withColumn("other", F.explode(other)).select("root", F.least("slice", "other").alias("t1"), F.greatest("slice", "other").alias("t2"), "row", "hashes")
+    keys = ["root", "t1", "t2"]
+    return pin(connected_components(tiled.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(tidied(_confirmed(similarity)), "a long, b long")))
 
 
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
