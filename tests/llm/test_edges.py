@@ -183,6 +183,21 @@ def test_mixing_exponent_moves_entropy(spark):
     assert all(abs(w.entropy - e) < 1e-6 for w, e in zip(found, (0.5, 0.8, 1.0)))
 
 
+@pytest.mark.parametrize("block_tokens", [500, 100_000])
+@pytest.mark.parametrize("words", [40, 4000])
+def test_mixing_meets_its_weights_at_any_size(spark, words, block_tokens):
+    rng = random.Random(words)
+    given = [(k, f"s{k % 5}", "w " * rng.randint(1, words // (k % 5 + 1))) for k in range(600)]
+    given += given[:3] + [(None, "s1", "a b c"), (None, "s2", None)]
+    df = spark.createDataFrame(given, "doc_id long, source string, text string").repartition(3)
+    path = f"{__import__('tempfile').mkdtemp()}/d"
+    df.write.parquet(path)
+    mixed, w, c = mixing.mix(spark.read.parquet(path), repeats=2.0, block_tokens=block_tokens)
+    for r in mixed.groupBy("source").agg(F.sum(c["tokens"]).alias("used"), F.first(c["weight"]).alias("weight")).collect():
+        assert 0 <= int(r.weight * w.budget + 1e-6) - r.used <= 0.015 * r.weight * w.budget + 5, r  # about a document
+    assert mixed.select("doc_id").distinct().count() == 601
+
+
 def test_mixing_salted_join_gives_the_same(spark, odd, monkeypatch):
     key = lambda df: sorted((str(r.doc_id), r["__mix_epoch"], r["__mix_copies"]) for r in df.collect())
     a = key(mixing.mix(docs(spark, odd).drop("src"), repeats=2.0)[0])

@@ -7,11 +7,12 @@ tokens, or None: then it is the least with which every document of every source
 
 A source with weight w_i gets quota = floor(w_i x budget) tokens: whole epochs, then a part of one more. Documents are
 dealt to blocks of about `block_tokens` by a hash of their id; each epoch orders the blocks of a source anew by a hash
-of (seed, source, epoch, block), and the last epoch takes blocks in that order while they fit into the quota. The
-prefix sums behind that run in 256 slices per source, so a source with most of the rows is not one task. Position in
-[0, 1) interleaves the sources at their own pace.
+of (seed, source, epoch, block), and the last epoch takes blocks in that order while they fit into the quota. Of the
+first block that doesn't, it takes the documents that still fit, in the order of a hash, so that a source of any size
+falls short of its quota by less than each document that is left in that block. The prefix sums behind that run in 256
+slices per source, so a source with most of the rows is not one task. Position in [0, 1) interleaves the sources at their own pace.
 
-All steps are DataFrame expressions. Documents meet only aggregated tables, one row a source and one a block, by broadcast
+All steps but the filling of those blocks, a stream over their sorted documents, are DataFrame expressions. Documents meet only aggregated tables, one row a source and one a block, by broadcast
 up to a counted number of rows and by salted keys beyond it; texts are shuffled in the latter case only.
 
 Defined cases: null text is empty; a null source is the empty source; a document without tokens goes with its block; a
@@ -22,12 +23,14 @@ rows; an empty table gives no rows; columns of docs are kept and not looked at,
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import fresh, pin, text_of
+from .shared import fresh, pin, text_of, tidied
 
 SLICES, BROADCAST_ROWS, SALTS = 256, 50_000, 16
 
@@ -98,6 +101,20 @@ def unit(*cols: Column) -> Column:
     return F.shiftrightunsigned(F.xxhash64(*cols), 11) / F.lit(float(1 << 53))
 
 
+def _fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (src, room, tokens, row), those of a source together -> the rows that fit into the room, first come first."""
+    now, left = None, 0
+    for batch in batches:
+        out = []
+        for src, room, tokens, row in zip(*(batch.column(k).to_pylist() for k in range(4))):
+            if src != now:
+                now, left = src, room
+            if tokens <= left:
+                left -= tokens
+                out.append(row)
+        yield pa.RecordBatch.from_arrays([pa.array(out, pa.int64())], names=["row"])
+
+
 def mix(
     docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", tokens: Column | None = None,
     entropy: float | None = None, repeats: float | None = None, budget: float | None = None, block_tokens: int = 100_000, seed: int = 7,
@@ -105,13 +122,14 @@ def mix(
     """The rows of docs as often as the mix uses them; the weights; and the names of the columns that were added:
     tokens, block, epoch, position, copies, weight."""
     name = {}
-    for k in ("tokens", "src", "block", "plan_src", "plan_blocks", "plan_full", "plan_rest", "plan_pace", "weight", "cut_src", "cut_block", "copies", "epoch", "position"):
+    for k in ("tokens", "src", "block", "plan_src", "plan_blocks", "plan_full", "plan_rest", "plan_pace", "weight", "cut_src", "cut_block", "row", "fill_row", "copies", "epoch", "position"):
         name[k] = fresh(docs, f"__mix_{k}")
     c = {k: F.col(v) for k, v in name.items()}
     count = words(text_col) if tokens is None else tokens
     source, dealt = F.coalesce(F.col(f"`{source_col}`").cast("string"), F.lit("")), F.coalesce(F.xxhash64(F.lit(seed), F.col(f"`{id_col}`")), F.lit(0))
     dealt = F.when(F.col(f"`{id_col}`").isNull(), F.xxhash64(F.lit(seed), F.monotonically_increasing_id())).otherwise(dealt)
-    slim = pin(docs.select(source.alias("src"), dealt.alias("dealt"), count.alias("tokens")))
+    place = F.monotonically_increasing_id()
+    slim = pin(docs.select(source.alias("src"), dealt.alias("dealt"), count.alias("tokens"), place.alias("row")))
     sources = pin(slim.groupBy("src").agg(F.sum("tokens").alias("tokens")))
     w = bisect(sources, entropy, repeats, budget)
     share = F.pow(F.col("tokens") / F.lit(float(max(w.tokens, 1))), F.lit(w.exponent)) / F.lit(w.norm)
@@ -137,13 +155,20 @@ def mix(
     past = Window.partitionBy("src").orderBy("slice").rowsBetween(Window.unboundedPreceding, -1)
     slices = blocks.groupBy("src", "slice").agg(F.sum("tokens").alias("n")).select("src", "slice", F.coalesce(F.sum("n").over(past), F.lit(0)).alias("base"))
     upto = Window.partitionBy("src", "slice").orderBy("u", "block").rowsBetween(Window.unboundedPreceding, 0)
-    cut = blocks.withColumn("sum", F.sum("tokens").over(upto)).join(slices, ["src", "slice"]).where(F.col("base") + F.col("sum") <= c["plan_rest"])
-    cut = pin(cut.select(F.col("src").alias(name["cut_src"]), F.col("block").alias(name["cut_block"])))
-    own = docs.withColumns({name["tokens"]: count, name["src"]: source, name["block"]: dealt})
+    summed = pin(blocks.withColumn("sum", F.sum("tokens").over(upto)).join(slices, ["src", "slice"]).select("src", "block", "tokens", (F.col("base") + F.col("sum")).alias("sum"), c["plan_rest"], c["plan_full"]))
+    cut = pin(summed.where(F.col("sum") <= c["plan_rest"]).select(F.col("src").alias(name["cut_src"]), F.col("block").alias(name["cut_block"])))
+    room = c["plan_rest"] - F.col("sum") + F.col("tokens")
+    partly = summed.where((F.col("sum") > c["plan_rest"]) & (room > 0)).select(F.col("src").alias(name["cut_src"]), F.col("block").alias(name["cut_block"]), room.alias("room"), c["plan_full"])
+    partly = attach(partly, plan.drop(name["plan_full"]), c["cut_src"] == c["plan_src"], n_sources).select(*partly.columns, c["plan_blocks"])
+    some = attach(slim, partly, (F.col("src") == c["cut_src"]) & (F.pmod("dealt", c["plan_blocks"]) == c["cut_block"]), n_sources)
+    some = some.withColumn("u", order(c["plan_full"], F.col("src"), F.col("dealt"))).repartition("src").sortWithinPartitions("src", "u", "row")
+    filled = pin(some.select("src", "room", "tokens", "row").mapInArrow(tidied(_fill), "row long").select(F.col("row").alias(name["fill_row"])))
+    own = docs.withColumns({name["tokens"]: count, name["src"]: source, name["block"]: dealt, name["row"]: place})
     own = attach(own, plan, c["src"] == c["plan_src"], n_sources)
     own = own.withColumn(name["block"], F.pmod(c["block"], c["plan_blocks"]))
     own = attach(own, cut, (c["src"] == c["cut_src"]) & (c["block"] == c["cut_block"]), cut.count(), "left")
-    own = own.withColumn(name["copies"], c["plan_full"] + c["cut_src"].isNotNull().cast("long")).where(c["copies"] > 0)
+    own = attach(own, filled, c["row"] == c["fill_row"], filled.count(), "left")
+    own = own.withColumn(name["copies"], c["plan_full"] + (c["cut_src"].isNotNull() | c["fill_row"].isNotNull()).cast("long")).where(c["copies"] > 0)
     out = own.withColumn(name["epoch"], F.explode(F.sequence(F.lit(0).cast("long"), c["copies"] - 1)))
     out = out.withColumn(name["position"], (c["epoch"] + order(c["epoch"], c["src"], c["block"])) / F.greatest(c["plan_pace"], c["copies"].cast("double")))
     added = ["tokens", "block", "epoch", "position", "copies", "weight"]
