@@ -375,6 +375,16 @@ def test_pii_against_patterns(spark):
     assert any(s.kind == "iban" for r in rows for s in r.spans)
 
 
+def test_account_numbers_end_where_their_country_says(spark):
+    de, gb, no = "DE89 3704 0044 0532 0130 00", "GB82 WEST 1234 5698 7654 32", "NO9386011117947"
+    texts = [f"{de} BIC COBADEFF", f"{gb} Please pay", f"{no} 12 {gb}", f"😀 DE12 3456 {de}, {de} {no}A", f"{de[:-1]}1 X", de, f"x{de}"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: [texts[r.doc_id][s.start : s.end] for s in r.iban] for r in pii.find(df).collect()}
+    assert got == {0: [de], 1: [gb], 2: [no, gb], 3: [de, de, no], 4: [], 5: [de], 6: []}
+    masked = {r.doc_id: r.text for r in pii.mask(df).collect()}
+    assert masked[3] == "😀 DE12 3456 <iban>, <iban> <iban>A" and masked[4] == texts[4]
+
+
 def test_fingerprints(spark, odd):
     rows = fingerprints.edited(docs(spark, odd)).collect()
     assert len(rows) == len(ROWS) and all(r.fingerprint for r in rows)

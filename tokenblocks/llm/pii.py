@@ -7,7 +7,8 @@ characters (or right after a match): the leftmost non-overlapping matches are th
 and no stack, however long its runs are.
 
 Kinds: email; ip (parts up to 255); card (16 to 19 digits, Luhn); phone (8 to 15 digits); iban (mod-97). Matches that
-fail their validator are dropped. The first four are always reported; an iban, which the method adds, needs a score
+fail their validator are dropped. An iban is tried at every start, so that a candidate that fails hides no later one, and
+ends at the length that its country code prescribes, whatever follows; a code that isn't listed takes as much as it can. The first four are always reported; an iban, which the method adds, needs a score
 of `least_score`. The score starts from the kind's prior and moves with context words within `window` code points.
 
 Defined cases: null text is empty and has no spans; repeated rows and null ids are rows; an empty table gives no rows;
@@ -36,12 +37,21 @@ class Kind:
     context: str
 
 
+#: Characters of an account number by country (ISO 13616).
+_LENGTHS = {
+    15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV", 22: "BG BH CR DE GB GE IE ME RS VA",
+    23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR", 27: "BI DJ FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HN HU LB NI PL SV",
+    29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+}
+_LISTED = "|".join(" ".join(_LENGTHS.values()).split())
+_IBAN = "|".join([*(rf"(?:{c.replace(' ', '|')})[0-9]{{2}}(?:\x20?[A-Z0-9]){{{n - 4}}}" for n, c in _LENGTHS.items()), rf"(?!{_LISTED})[A-Z]{{2}}[0-9]{{2}}(?:\x20?[A-Z0-9]){{11,30}}+"])
+
 KINDS = (
     Kind("email", rf"(?:(?<![{_LOCAL}])|\G)[{_LOCAL}]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++", "@", 0.9, r"(?i)\b(?:e-?mail|contact|write|mailto|address)\b"),
     Kind("ip", r"(?:(?<![0-9])|\G)[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", ".", 0.7, r"(?i)\b(?:ip|host|server|address|client|login)\b"),
     Kind("card", r"[0-9](?:[\x20-]?+[0-9])++", "", 0.8, r"(?i)\b(?:card|visa|credit|debit|payment|account)\b"),
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", "+", 0.7, r"(?i)\b(?:phone|tel|call|mobile|fax|contact)\b"),
-    Kind("iban", r"(?<![A-Za-z0-9_])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+", "", 0.6, r"(?i)\b(?:iban|account|bank|transfer|konto|cuenta|compte)\b"),
+    Kind("iban", rf"(?<![A-Za-z0-9_])(?=({_IBAN}))", "", 0.6, r"(?i)\b(?:iban|account|bank|transfer|konto|cuenta|compte)\b"),
 )
 _BYTE = r"0*(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])"
 #: A card needs so many digits; a text without them isn't matched further.
@@ -75,6 +85,8 @@ _SPAN = "array<struct<kind:string,start:long,end:long,score:double>>"
 
 def spans_of(kind: Kind, text: Column, window: int) -> Column:
     """All valid spans of a kind, in order, as structs (kind, start, end, score)."""
+    if kind.name == "iban":
+        return _ibans(kind, text, window)
     matches, between = F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(0)), F.split(text, kind.pattern, -1)
     pairs = F.zip_with(matches, F.slice(between, 1, F.greatest(F.size(between) - 1, F.lit(0))), lambda m, b: F.struct(m.alias("m"), b.alias("b")))
     pairs = F.zip_with(pairs, F.slice(between, 2, F.greatest(F.size(between) - 1, F.lit(0))), lambda p, a: F.struct(p["m"].alias("m"), p["b"].alias("b"), a.alias("a")))
@@ -95,6 +107,25 @@ def spans_of(kind: Kind, text: Column, window: int) -> Column:
     return F.when(occurs, found).otherwise(F.array().cast(_SPAN))
 
 
+def _ibans(kind: Kind, text: Column, window: int) -> Column:
+    """The pattern is a look ahead: the text splits at the starts, and matches may overlap; the leftmost valid ones stay."""
+    led = F.concat(F.lit(" "), text)  # a split drops an empty first part
+    matches, between = F.regexp_extract_all(led, F.lit(kind.pattern), F.lit(1)), F.split(led, kind.pattern, -1)
+    found = F.transform(matches, lambda m, k: F.struct(m.alias("m"), F.get(between, k).alias("b"), F.get(between, k + 1).alias("a")))
+    first = F.struct(F.lit(-1).cast("long").alias("at"), F.lit(0).cast("long").alias("free"), F.array().cast(_SPAN).alias("spans"))
+
+    def step(acc: Column, x: Column) -> Column:
+        start = acc["at"] + F.length(x["b"])
+        end = start + F.length(x["m"])
+        near = F.right(x["b"], F.lit(window)).rlike(kind.context) | F.substr(x["a"], F.length(x["m"]) + 1, F.lit(window)).rlike(kind.context)
+        score = F.lit(kind.prior) + F.when(near, F.lit(1 - kind.prior) / 2).otherwise(F.lit(0.0))
+        span = F.struct(F.lit(kind.name).alias("kind"), start.alias("start"), end.alias("end"), score.alias("score"))
+        ok = (start >= acc["free"]) & valid(kind.name, x["m"])
+        return F.struct(start.alias("at"), F.when(ok, end).otherwise(acc["free"]).alias("free"), F.when(ok, F.concat(acc["spans"], F.array(span).cast(_SPAN))).otherwise(acc["spans"]).alias("spans"))
+
+    return F.when(text.rlike(kind.pattern), F.aggregate(found, first, step)["spans"]).otherwise(F.array().cast(_SPAN))
+
+
 def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 40, least_score: float = 0.5) -> DataFrame:
     """One row per input row: doc_id, a column of spans per kind, and all spans by kind, then start."""
     slim = docs.select(F.col(f"`{id_col}`").alias("doc_id"), text_of(text_col).alias("text"))
@@ -111,10 +142,21 @@ def _hidden(kind: str) -> Callable[[Column], Column]:
     return lambda m: F.when(valid(kind, m), F.lit(f"<{kind}>")).otherwise(m)
 
 
+def _cut_out(text: Column, spans: Column, kind: str) -> Column:
+    """text with <kind> in the place of each of the spans, which are in order."""
+    part = lambda a, b: F.substr(text, (a + 1).cast("int"), (b - a).cast("int"))
+    first = F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out"))
+    step = lambda acc, x: F.struct(x["end"].alias("at"), F.concat(acc["out"], part(acc["at"], x["start"]), F.lit(f"<{kind}>")).alias("out"))
+    return F.aggregate(spans, first, step, lambda acc: F.concat(acc["out"], part(acc["at"], F.length(text))))
+
+
 def mask(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """docs with every valid match of each kind replaced by <kind>, in the order of the kinds."""
     text = text_of(text_col)
     for k in KINDS:
+        if k.name == "iban":
+            text = _cut_out(text, _ibans(k, text, 0), k.name)
+            continue
         found = F.regexp_extract_all(text, F.lit(k.pattern), F.lit(0))
         between = F.split(text, k.pattern, -1)
         shown = F.concat(F.transform(found, _hidden(k.name)), F.array(F.lit("")))
