@@ -323,6 +323,26 @@ def test_lines(spark, odd):
     assert left.columns == docs(spark, odd).columns and left.count() == len(ROWS)
 
 
+def test_short_lines_against_all_pairs(spark):
+    """All lines that aren't blank: an edit for every ten characters of the shorter line, two at most."""
+    rng = random.Random(15)
+    base = ["".join(rng.choice("abcé ") for _ in range(n)) for n in (1, 2, 5, 9, 9, 10, 11, 14, 18, 19, 20, 21, 25) for _ in range(3)]
+
+    def change(line):
+        for _ in range(rng.randint(0, 2)):
+            k = rng.randrange(len(line) + 1)
+            line = rng.choice([line[:k] + "x" + line[k:], line[:k] + line[k + 1 :], line[:k] + "y" + line[k + 1 :]])
+        return line
+
+    docs_ = [(i, "\n".join(rng.choice(["", " \t", change(rng.choice(base)), rng.choice(base)]) for _ in range(rng.randint(0, 7)))) for i in range(60)]
+    places = [(d, k, line) for d, t in docs_ for k, line in enumerate(t.split("\n")) if line.strip()]
+    lines = [x[2] for x in places]
+    first = brute.components(list(range(len(places))), lambda i, j: abs(len(lines[i]) - len(lines[j])) <= 2 and brute.distance(lines[i], lines[j]) <= min(2, min(len(lines[i]), len(lines[j])) // 10))
+    want = {d: [k for i, (e, k, _) in enumerate(places) if e == d and first[i] != i] for d, _ in docs_}
+    df = spark.createDataFrame(docs_, "doc_id long, text string")
+    assert {r.doc_id: r.dropped for r in line_dedup.drops(df).collect()} == want
+
+
 def test_edit_distance():
     rng = random.Random(9)
     for _ in range(3000):

@@ -1,6 +1,7 @@
 """Near-duplicate lines by an edit-distance join on segments.
 
-Two lines are linked if their edit distance is at most tau. A line is cut into tau + 1 even segments; a line within
+Two lines are linked if their edit distance is at most tau, and at most one for every ten characters of the shorter one:
+two edits from 20 characters on, one from 10, and shorter lines have to be equal. A line is cut into tau + 1 even segments; a line within
 tau edits of it holds one of them unchanged, at a place that the lengths confine to a few. Each line is indexed by
 (length, segment number, hash of segment) and probes, for its own and each smaller length in reach, the substrings
 that can align. A bucket of one signature with two different lines is live; only its lines are looked at further.
@@ -13,7 +14,7 @@ than `tile` of them is dealt as tiles of two slices each. Verified links are fol
 no bucket returns its pairs; star contraction joins the forests to classes. A line is known by a 64-bit hash.
 
 Of each class the line that comes first by (document id, line number) stays. Lines of fewer than `least_chars` code
-points, blank ones too, are left alone: they are neither compared nor dropped.
+points have no neighbours to look for: they meet through their id only. Blank lines are left alone.
 
 Defined cases: null text has one empty line; null ids come first; repeated rows are rows, whose lines are repeats; an
 empty table gives no rows; other columns are not looked at. The input has to be a scan (a table or files).
@@ -22,7 +23,7 @@ empty table gives no rows; other columns are not looked at. The input has to be
 from __future__ import annotations
 
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from os.path import commonprefix
 
 import numpy as np
@@ -34,7 +35,7 @@ from pyspark.sql import functions as F
 from .shared import connected_components, pin, text_of, tidied, with_row_id
 from .simhash import hook
 
-TAU, LEAST_CHARS, TILE = 2, 20, 4096
+TAU, LEAST_CHARS, PER_EDIT, TILE = 2, 10, 10, 4096
 
 
 def segments(n: int, tau: int) -> list[tuple[int, int]]:
@@ -96,8 +97,8 @@ def line_id(line: bytes) -> int:
 
 
 def _lines(batch: pa.RecordBatch, column: int, least_chars: int) -> dict[str, int]:
-    """The distinct lines of a batch that count, with their ids."""
-    seen = dict.fromkeys(line for text in batch.column(column).to_pylist() for line in text.split("\n") if len(line) >= least_chars)
+    """The distinct lines of a batch that count, with their ids: those of so many characters that aren't blank."""
+    seen = dict.fromkeys(line for text in batch.column(column).to_pylist() for line in text.split("\n") if len(line) >= least_chars and not line.isspace())
     return {line: line_id(line.encode()) for line in seen}
 
 
@@ -184,7 +185,7 @@ def bucket_forest(lines: list[str], tau: int) -> np.ndarray:
     for i in range(n - 1):
         near = (np.bitwise_count(sketch[i + 1 :] ^ sketch[i]) <= 2 * tau) & (np.abs(size[i + 1 :] - size[i]) <= tau) & (label[i + 1 :] != label[i])
         for j in (np.flatnonzero(near) + i + 1).tolist():
-            if label[i] != label[j] and within(lines[i], lines[j], tau) is not None:
+            if label[i] != label[j] and within(lines[i], lines[j], min(tau, min(len(lines[i]), len(lines[j])) // PER_EDIT)) is not None:
                 label = hook(label, np.array([i]), np.array([j]))
     return label
 
@@ -231,10 +232,10 @@ def links(texts: DataFrame, tau: int = TAU, least_chars: int = LEAST_CHARS, tile
     return tiled.join(found, "line").select(*keys, "line", "text").repartition(*keys).sortWithinPartitions(*keys, "line").mapInArrow(tidied(_forest(tau)), "a long, b long")
 
 
-def _occurrences(least_chars: int):
+def _occurrences() -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = _lines(batch, 2, least_chars)
+            ids = _lines(batch, 2, 1)
             rows, docs, nos, lines = [], [], [], []
             for row, doc, text in zip(*(batch.column(k).to_pylist() for k in range(3))):
                 for no, line in enumerate(text.split("\n")):
@@ -253,7 +254,7 @@ def drops(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", row_c
     row = F.col(f"`{row_col}`") if row_col else F.monotonically_increasing_id()
     slim = docs.select(row.alias("row"), F.col(f"`{id_col}`").cast("long").alias("doc_id"), text_of(text_col).alias("text"))
     classes = pin(connected_components(links(slim.select("text"), tau, least_chars)))
-    seen = slim.mapInArrow(tidied(_occurrences(least_chars)), "row long, doc_id long, no int, line long")
+    seen = slim.mapInArrow(tidied(_occurrences()), "row long, doc_id long, no int, line long")
     classed = pin(seen.join(classes, F.col("line") == F.col("node"), "left").select("row", "doc_id", "no", F.coalesce("root", "line").alias("class")))
     place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "row", "no")
     # a class of one place has nothing to drop
