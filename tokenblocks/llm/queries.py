@@ -57,13 +57,13 @@ def op8_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = pii.find(table(spark, sf_dir, "documents"))
-    base = ("email", "ip", "card", "phone")
     return found.select(
         "doc_id",
-        *[F.size(k).cast("long").alias(f"n_{k}") for k in base],
-        F.sha2(pii.joined(F.concat(*[F.col(k) for k in base])), 256).alias("base_sha256"),
+        *[F.size(k).cast("long").alias(f"n_{k}") for k in pii.BASE],
+        F.sha2(pii.joined(F.concat(*[F.col(k) for k in pii.BASE])), 256).alias("base_sha256"),
         pii.joined(F.col("spans")).alias("spans"),
-        F.size("iban").cast("long").alias("n_iban"),
+        pii.scored(F.col("spans")).alias("scores"),
+        *[F.size(k).cast("long").alias(f"n_{k}") for k in pii.ADDED],
     )
 
 
@@ -82,7 +82,6 @@ _PATTERNS = {
     "ip": r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+",
     "card": r"[0-9](?:[\x20-]?[0-9])+",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
-    "iban": r"\b[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}",
 }
 _DIGITS = "regexp_replace(x.m, '[^0-9]', '', 'g')"
 _CHECKS = {
@@ -91,19 +90,42 @@ _CHECKS = {
     "card": f"length({_DIGITS}) BETWEEN 16 AND 19 AND list_sum(list_transform(range(1, length({_DIGITS}) + 1), lambda i: CASE WHEN i % 2 = 1 THEN CAST(substr(reverse({_DIGITS}), i, 1) AS INTEGER) ELSE (2 * CAST(substr(reverse({_DIGITS}), i, 1) AS INTEGER)) // 10 + (2 * CAST(substr(reverse({_DIGITS}), i, 1) AS INTEGER)) % 10 END)) % 10 = 0",
     "phone": f"length({_DIGITS}) BETWEEN 8 AND 15",
     "iban": "list_reduce(list_transform(string_split(array_to_string(list_transform(string_split(substr(replace(x.m, ' ', ''), 5) || left(replace(x.m, ' ', ''), 4), ''), lambda c: CASE WHEN c >= 'A' THEN CAST(ascii(c) - 55 AS VARCHAR) ELSE c END), ''), ''), lambda d: CAST(d AS INTEGER)), lambda a, d: (a * 10 + d) % 97) = 1",
+    "dni": "substr('TRWAGMYFPDXBNJZSQVHLCKE', CAST(left(x.m, 8) AS INTEGER) % 23 + 1, 1) = right(x.m, 1)",
+    "nir": f"97 - CAST(left({_DIGITS}, 13) AS BIGINT) % 97 = CAST(right({_DIGITS}, 2) AS BIGINT)",
+    "secret": "regexp_matches(x.m, '[0-9]') AND regexp_matches(x.m, '[A-Za-z]') AND len(list_distinct(string_split(x.m, ''))) >= 8",
 }
 
 
 def _pii_sql() -> str:
-    """Matches and the text between them give the places, as in the operator."""
-    kinds = list(_PATTERNS)
-    parts = ", ".join(f"regexp_extract_all(t, '{p}') AS m_{k}, regexp_split_to_array(t, '{p}') AS s_{k}" for k, p in _PATTERNS.items())
-    place = "list_sum(list_transform(s_{k}[1:i], lambda y: length(y))) + coalesce(list_sum(list_transform(m_{k}[1:i - 1], lambda y: length(y))), 0)"
-    found = ", ".join(f"list_transform(list_filter(list_transform(range(1, len(m_{k}) + 1), lambda i: {{'at': {place.format(k=k)}, 'm': m_{k}[i]}}), lambda x: {_CHECKS[k]}), lambda x: '{k}:' || CAST(CAST(x.at AS BIGINT) AS VARCHAR) || ':' || CAST(CAST(x.at AS BIGINT) + length(x.m) AS VARCHAR)) AS f_{k}" for k in kinds)
-    base = " || ".join(f"f_{k}" for k in kinds[:4])
-    counts = ", ".join(f"CAST(len(f_{k}) AS BIGINT) AS n_{k}" for k in kinds)
-    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), p AS (SELECT doc_id, {parts} FROM d), f AS (SELECT doc_id, {found} FROM p)
-        SELECT doc_id, {counts}, sha256(array_to_string({base}, ',')) AS base_sha256, array_to_string({base} || f_iban, ',') AS spans FROM f"""
+    """Base kinds: matches and the text between them give the places. Added kinds: every place of a text that passes
+    the screen is tried, then the leftmost that count are taken. Scores as in the operator."""
+    quoted = lambda p: p.replace("'", "''")
+    kinds = {k.name: k for k in pii.KINDS}
+
+    def score(k: pii.Kind) -> str:
+        near = f"regexp_matches(b, '{quoted(k.before)}')" + (f" OR regexp_matches(a, '{quoted(k.behind)}')" if k.behind else "")
+        against = f"regexp_matches(b, '{quoted(k.against)}') OR regexp_matches(a, '{quoted(k.against)}')"
+        return f"CAST(round(100 * {k.prior}) AS INTEGER) + CASE WHEN {near} THEN CAST(round(100 * {k.raised}) AS INTEGER) ELSE 0 END - CASE WHEN {against} THEN CAST(round(100 * {k.lowered}) AS INTEGER) ELSE 0 END"
+
+    parts = []
+    for rank, (name, p) in enumerate(_PATTERNS.items()):
+        st = "coalesce(list_sum(list_transform(s[1:i], lambda y: length(y))), 0) + coalesce(list_sum(list_transform(m[1:i - 1], lambda y: length(y))), 0)"
+        rows = f"SELECT doc_id, unnest(list_transform(range(1, len(m) + 1), lambda i: {{'st': CAST({st} AS BIGINT), 'm': m[i], 'b': right(s[i], 40), 'a': left(s[i + 1], 40)}})) AS x FROM (SELECT doc_id, regexp_extract_all(t, '{p}') AS m, regexp_split_to_array(t, '{p}') AS s FROM d)"
+        parts.append(f"SELECT doc_id, {rank} AS rank, '{name}' AS kind, st, e, score FROM (SELECT doc_id, x.st AS st, x.st + length(x.m) AS e, x.a AS a, x.b AS b, {score(kinds[name])} AS score FROM ({rows}) WHERE {_CHECKS[name]})")
+    for rank, (name, (lead, match, tail)) in enumerate(pii.ADDED.items(), len(_PATTERNS)):
+        pattern = quoted(f"^({match})" + (f"(?:[^{tail}]|$)" if tail else ""))
+        places = f"list_filter(range(0, length(t)), lambda i: (i = 0 OR NOT regexp_matches(substr(t, i, 1), '[{lead}]')) AND regexp_matches(substr(t, i + 1, 200), '{pattern}'))"
+        cand = f"SELECT doc_id, t, unnest(p) AS st, unnest(range(1, len(p) + 1)) AS k, p FROM (SELECT doc_id, t, {places} AS p FROM d WHERE regexp_matches(t, '{quoted(kinds[name].screen)}'))"
+        cand = f"SELECT doc_id, t, st, coalesce(p[k + 1], length(t)) AS nxt, CASE WHEN k = 1 THEN 0 ELSE p[k - 1] END AS prv, regexp_extract(substr(t, st + 1, 200), '{pattern}', 1) AS m FROM ({cand})"
+        cand = f"SELECT doc_id, {{'m': m}} AS x, st, st + length(m) AS e, right(substr(t, prv + 1, st - prv), 40) AS b, substr(t, st + length(m) + 1, greatest(0, least(40, nxt - st - length(m)))) AS a FROM ({cand})"
+        good = f"SELECT doc_id, st, e, {score(kinds[name])} AS score FROM ({cand}) WHERE {_CHECKS[name]}"
+        kept = f"SELECT doc_id, unnest(list_reduce(list({{'st': st, 'e': e, 'score': score}} ORDER BY st), lambda acc, y: CASE WHEN y.st >= coalesce(acc[-1].e, 0) THEN list_append(acc, y) ELSE acc END, []::STRUCT(st BIGINT, e BIGINT, score INTEGER)[])) AS y FROM ({good}) WHERE score >= 50 GROUP BY doc_id"
+        parts.append(f"SELECT doc_id, {rank} AS rank, '{name}' AS kind, y.st AS st, y.e AS e, y.score AS score FROM ({kept})")
+    told = "kind || ':' || CAST(st AS VARCHAR) || ':' || CAST(e AS VARCHAR)"
+    counts = ", ".join(f"count(*) FILTER (kind = '{k}') AS n_{k}" for k in kinds)
+    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), f AS ({' UNION ALL '.join(parts)}),
+        g AS (SELECT doc_id, {counts}, sha256(coalesce(string_agg({told}, ',' ORDER BY rank, st) FILTER (rank < 4), '')) AS base_sha256, string_agg({told}, ',' ORDER BY rank, st) AS spans, string_agg(CAST(score AS VARCHAR), ',' ORDER BY rank, st) AS scores FROM f GROUP BY doc_id)
+        SELECT d.doc_id, {', '.join(f'coalesce(n_{k}, 0) AS n_{k}' for k in kinds)}, coalesce(base_sha256, sha256('')) AS base_sha256, coalesce(spans, '') AS spans, coalesce(scores, '') AS scores FROM d LEFT JOIN g ON d.doc_id = g.doc_id"""
 
 
 #: DuckDB twins over the whole tables, where SQL can express an operator's rows.
