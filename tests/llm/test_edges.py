@@ -405,6 +405,28 @@ def test_account_numbers_end_where_their_country_says(spark):
     assert masked[3] == "😀 DE12 3456 <iban>, <iban> <iban>A" and masked[4] == texts[4]
 
 
+def test_words_nearby_decide_added_kinds(spark):
+    de, key, dni, nir = "DE89 3704 0044 0532 0130 00", "04dbebab91ab85687d33eeaaf9ac699e1188f962", "12345678Z", "1 84 12 76 451 089 46"
+    texts = [
+        f"pay {de}", f"serial {de}", f"iban serial {de}", f'token = "{key}"', f"commit {key}", f"api_key: {key}", f"password is {'a' * 40}", f"the text {key} alone",
+        f"DNI {dni}", dni, "DNI 12345678A", f"nir {nir}", f"nir {nir[:-1]}7", f"order {nir}", f"x{key} y", f"😀 secret={key} tail", f"token {'k9' * 100}",
+    ]
+    got = {r.doc_id: [(s.kind, texts[r.doc_id][s.start : s.end], round(100 * s.score)) for s in r.spans if s.kind not in pii.BASE] for r in pii.find(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    want = {0: [("iban", de, 60)], 2: [("iban", de, 60)], 3: [("secret", key, 80)], 5: [("secret", key, 80)], 8: [("dni", dni, 80)], 11: [("nir", nir, 90)], 15: [("secret", key, 80)]}
+    assert got == {k: want.get(k, []) for k in range(len(texts))}
+    hidden = {r.doc_id: r.text for r in pii.mask(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert hidden[3] == 'token = "<secret>"' and hidden[4] == texts[4] and hidden[15] == "😀 secret=<secret> tail"
+
+
+def test_secrets_of_the_given_tables(spark):
+    """Every assigned token of the documents is found, and no other document has a secret."""
+    import re
+
+    given = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    want = {r.doc_id for r in given.collect() if re.search(r'token = "[0-9a-f]{40}"', r.text)}
+    assert want and {r.doc_id for r in pii.find(given).collect() if r.secret} == want
+
+
 def test_fingerprints(spark, odd):
     rows = fingerprints.edited(docs(spark, odd)).collect()
     assert len(rows) == len(ROWS) and all(r.fingerprint for r in rows)

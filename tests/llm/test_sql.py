@@ -21,7 +21,7 @@ def test_personal_data_twin_on_odd_texts(spark, tmp_path):
     import random
 
     rng = random.Random(11)
-    bits = ["a@b.c", "_x@y.zz", "@", ".", "1.2.3.4", "001.2.3.400", "4111 1111 1111 1111", "4111-1111-1111-1112", "+44 20 7946 0958", "+1", " ", "-", "7", "x", "é", "DE89 3704 0044 0532 0130 00", "GB82WEST12345698765432", "(", ")"]
+    bits = ["a@b.c", "_x@y.zz", "@", ".", "1.2.3.4", "001.2.3.400", "4111 1111 1111 1111", "4111-1111-1111-1112", "+44 20 7946 0958", "+1", " ", "-", "7", "x", "é", "DE89 3704 0044 0532 0130 00", "GB82WEST12345698765432", "(", ")", "iban ", " serial ", "token = \"", "04dbebab91ab85687d33eeaaf9ac", "dni 12345678Z", "1 84 12 76 451 089 46", "A", "-"]
     docs = [(k, "".join(rng.choice(bits) for _ in range(rng.randint(0, 14)))) for k in range(400)] + [(400, None), (401, "")]
     spark.createDataFrame(docs, "doc_id long, text string").coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
     con = duckdb.connect()

@@ -205,14 +205,16 @@ def _cut_out(text: Column, spans: Column, kind: str) -> Column:
 
 
 def mask(docs: DataFrame, text_col: str = "text", window: int = 40, least_score: float = 0.5) -> DataFrame:
-    """docs with every span of each kind replaced by <kind>, in the order of the kinds."""
-    text = text_of(text_col)
+    """docs with every span of each kind replaced by <kind>, in the order of the kinds, a projection each: as one
+    expression the text of a kind would be computed anew at each of its uses by the next."""
+    docs = docs.withColumn(text_col, text_of(text_col))
     for k in KINDS:
+        text = F.col(f"`{text_col}`")
         if k.name in ADDED:
-            text = _cut_out(text, spans_of(k, text, window, least_score), k.name)
-            continue
-        found = F.regexp_extract_all(text, F.lit(k.pattern), F.lit(0))
-        between = F.split(text, k.pattern, -1)
-        shown = F.concat(F.transform(found, _hidden(k.name)), F.array(F.lit("")))
-        text = F.when(text.rlike(k.screen), F.array_join(F.zip_with(between, shown, lambda b, m: F.concat(b, m)), "")).otherwise(text)
-    return docs.withColumn(text_col, text)
+            shown = _cut_out(text, spans_of(k, text, window, least_score), k.name)
+        else:
+            found, between = F.regexp_extract_all(text, F.lit(k.pattern), F.lit(0)), F.split(text, k.pattern, -1)
+            hidden = F.concat(F.transform(found, _hidden(k.name)), F.array(F.lit("")))
+            shown = F.array_join(F.zip_with(between, hidden, lambda b, m: F.concat(b, m)), "")
+        docs = docs.withColumn(text_col, F.when(text.rlike(k.screen), shown).otherwise(text))
+    return docs
