@@ -4,6 +4,7 @@ import math
 import os
 
 import duckdb
+import pandas as pd
 import pytest
 
 import __spark_entry__ as entry
@@ -12,7 +13,7 @@ from tokenblocks.queries import QUERIES, SQL
 
 def rows(df):
     df = df[sorted(df.columns)]
-    cell = lambda x: "NULL" if x is None or x is not x or (isinstance(x, float) and math.isnan(x)) else repr(float(x)) if isinstance(x, (int, float, bool)) or hasattr(x, "dtype") else str(x)
+    cell = lambda x: "NULL" if x is None or x is pd.NA or x is not x or (isinstance(x, float) and math.isnan(x)) else repr(float(x)) if isinstance(x, (int, float, bool)) or hasattr(x, "dtype") else str(x)
     return list(df.columns), sorted(tuple(cell(x) for x in r) for r in df.itertuples(index=False))
 
 
