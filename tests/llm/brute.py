@@ -49,21 +49,9 @@ def shingles(text, words=5):
     return {" ".join(found[i : i + words]) for i in range(max(1, len(found) - words + 1))}
 
 
-def wide(text, words=8):
-    """Bits of the wide fingerprint, and the least hashes."""
-    hashes = sorted({xxhash.xxh64_intdigest(s.encode(), 42) for s in shingles(text)})
-    mask, out = (1 << 64) - 1, 0
-    for w in range(words):
-        mixed = []
-        for h in hashes:
-            z = (h + (w + 1) * 0x9E3779B97F4A7C15) & mask
-            z = ((z ^ (z >> 30)) * 0xBF58476D1CE4E5B9) & mask
-            z = ((z ^ (z >> 27)) * 0x94D049BB133111EB) & mask
-            mixed.append(z ^ (z >> 31))
-        for b in range(64):
-            ones = sum(z >> b & 1 for z in mixed)
-            out |= (2 * ones > len(hashes) or (2 * ones == len(hashes) and b % 2 == 1)) << (64 * w + b)
-    return out, set(hashes[:4])
+def alike(a, b):
+    """Jaccard similarity of 0.8 or more of two sets."""
+    return 10 * len(a & b) >= 8 * len(a | b)
 
 
 def exact(docs):
@@ -143,3 +131,8 @@ def distance(a, b):
         for j, y in enumerate(b, 1):
             last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
     return row[-1]
+
+
+def near_lines(a, b):
+    """An edit for every ten characters of the shorter line, two at most."""
+    return abs(len(a) - len(b)) <= 2 and distance(a, b) <= min(2, min(len(a), len(b)) // 10)

@@ -98,9 +98,9 @@ def test_op7_against_all_pairs(spark, tmp_path):
     docs = [(i, "\n".join(change(rng.choice(base)) for _ in range(rng.randint(0, 6)))) for i in range(60)]
     spark.createDataFrame(docs, "doc_id long, text string").repartition(3).write.parquet(f"{tmp_path}/documents.parquet")
     rows = {r.doc_id: r for r in QUERIES["op7_line_dedup"](spark, str(tmp_path)).collect()}
-    places = [(d, k, line) for d, t in docs for k, line in enumerate(t.split("\n")) if len(line) >= 20]
+    places = [(d, k, line) for d, t in docs for k, line in enumerate(t.split("\n")) if line.strip()]
     lines = [x[2] for x in places]
-    first = brute.components(list(range(len(places))), lambda i, j: abs(len(lines[i]) - len(lines[j])) <= 2 and brute.distance(lines[i], lines[j]) <= 2)
+    first = brute.components(list(range(len(places))), lambda i, j: brute.near_lines(lines[i], lines[j]))
     want = {d: [] for d, _ in docs}
     for i, (d, k, _) in enumerate(places):
         if first[i] != i:

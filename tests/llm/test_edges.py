@@ -151,7 +151,7 @@ def test_similar_is_the_exact_similarity(spark, tile):
     big = [f"c{w}" for w in range(60)]
     texts += [" ".join([*big[: 60 - k % 20], *(f"d{k}_{w}" for w in range(k % 7))]) for k in range(100)]
     sets = [brute.shingles(t) for t in texts]
-    want = brute.components(list(range(len(texts))), lambda i, j: 10 * len(sets[i] & sets[j]) >= 8 * len(sets[i] | sets[j]))
+    want = brute.components(list(range(len(texts))), lambda i, j: brute.alike(sets[i], sets[j]))
     df = spark.createDataFrame(list(enumerate(texts)), "row long, text string").repartition(3)
     root = {r.node: r.root for r in simhash.similar(df, "row", tile=tile).collect()}
     assert [root.get(i, i) for i in range(len(texts))] == want
@@ -270,6 +270,17 @@ def test_warc(spark, tmp_path):
     assert back == {6: rows[6][2].encode(), 7: rows[7][2].encode()}
 
 
+def test_most_given_pages_are_cut_and_joined(spark, tmp_path):
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    warc.write(pages, f"{tmp_path}/w")
+    cut = warc.continuations(spark, f"{tmp_path}/w").collect()
+    responses = sum(t[3] == "response" for t in brute.warc([(r.page_id, r.html) for r in pages.collect()]))
+    assert len(cut) > 0.9 * responses and sum(r.segments for r in cut) > 2 * len(cut)
+    back = warc.read(spark, f"{tmp_path}/w").where("type = 'response'").collect()
+    texts = {r.page_id: r.html.encode() for r in pages.collect()}
+    assert len(back) == responses and all(bytes(r.payload) == texts[r.page_id] for r in back)
+
+
 def test_warc_notices_a_lost_segment(spark, tmp_path):
     pages = spark.createDataFrame([(1, "u", "b" * 5000)], "page_id long, url string, html string")
     warc.write(pages, f"{tmp_path}/w", compression="none", segment_bytes=1000)
@@ -337,7 +348,7 @@ def test_short_lines_against_all_pairs(spark):
     docs_ = [(i, "\n".join(rng.choice(["", " \t", change(rng.choice(base)), rng.choice(base)]) for _ in range(rng.randint(0, 7)))) for i in range(60)]
     places = [(d, k, line) for d, t in docs_ for k, line in enumerate(t.split("\n")) if line.strip()]
     lines = [x[2] for x in places]
-    first = brute.components(list(range(len(places))), lambda i, j: abs(len(lines[i]) - len(lines[j])) <= 2 and brute.distance(lines[i], lines[j]) <= min(2, min(len(lines[i]), len(lines[j])) // 10))
+    first = brute.components(list(range(len(places))), lambda i, j: brute.near_lines(lines[i], lines[j]))
     want = {d: [k for i, (e, k, _) in enumerate(places) if e == d and first[i] != i] for d, _ in docs_}
     df = spark.createDataFrame(docs_, "doc_id long, text string")
     assert {r.doc_id: r.dropped for r in line_dedup.drops(df).collect()} == want
@@ -374,6 +385,19 @@ def test_chat_events(spark):
         assert chat.unescape(chat.escape(text)) == text and "<|" not in chat.escape(text)
 
 
+def test_chat_logs_hold_every_kind_in_one_sequence(spark):
+    given = spark.read.parquet("/root/testdata/sf0.01/conversations.parquet")
+    log = chat.events_of(given).collect()
+    assert {r.kind for r in log} == {"open", "delta", "edit", "regenerate", "delete"}
+    assert len({(r.conv_id, r.seq) for r in log}) == len(log)
+    kinds = [sum(r.kind == k for r in log) for k in ("edit", "regenerate", "delete")]
+    assert min(kinds) > given.count() / 6
+    dropped = {(r.conv_id, r.message) for r in log if r.message < 0}
+    assert len(dropped) > given.count() / 3
+    stands = chat.format_conversations(spark.createDataFrame(log, "conv_id long, seq long, message long, kind string, text string")).count()
+    assert stands == given.count()
+
+
 def test_pii(spark, odd):
     rows = pii.find(docs(spark, odd)).collect()
     assert len(rows) == len(ROWS)
@@ -471,8 +495,8 @@ def test_pipeline_against_brute_force(spark, small):
         if name == "exact_dedup":
             assert {r.doc_id for r in rows} == {r[1] for r in brute.exact([(r.doc_id, r.text) for r in before])}
         if name == "near_dedup":
-            fps, radius = [brute.wide(r.text) for r in before], simhash.radius_of(0.8)
-            assert {r.doc_id for r in rows} == set(brute.components([r.doc_id for r in before], lambda i, j: bool(fps[i][1] & fps[j][1]) and (fps[i][0] ^ fps[j][0]).bit_count() <= radius))
+            sets = [brute.shingles(r.text) for r in before]
+            assert {r.doc_id for r in rows} == set(brute.components([r.doc_id for r in before], lambda i, j: brute.alike(sets[i], sets[j])))
         if name == "mixing":
             assert {r.doc_id for r in rows} == {r.doc_id for r in before} and len(rows) >= len(before)
         if name != "packing":
@@ -489,5 +513,5 @@ def test_near_stage_against_all_pairs(spark):
     """The near-duplicate stage on a given table keeps the least id of each component of pairs at 0.8 or more."""
     table = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
     given = [(r.doc_id, brute.shingles(r.text)) for r in table.collect()]
-    want = brute.components([d for d, _ in given], lambda i, j: 10 * len(given[i][1] & given[j][1]) >= 8 * len(given[i][1] | given[j][1]))
+    want = brute.components([d for d, _ in given], lambda i, j: brute.alike(given[i][1], given[j][1]))
     assert {r.doc_id for r in corpus_pipeline.near_stage(spark, table, "").collect()} == set(want)

@@ -128,12 +128,20 @@ def _pii_sql() -> str:
         SELECT d.doc_id, {', '.join(f'coalesce(n_{k}, 0) AS n_{k}' for k in kinds)}, coalesce(base_sha256, sha256('')) AS base_sha256, coalesce(spans, '') AS spans, coalesce(scores, '') AS scores FROM d LEFT JOIN g ON d.doc_id = g.doc_id"""
 
 
+_B32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+#: Five hex digits are four of base 32.
+_BASE32 = f"array_to_string(list_transform(range(0, 32), lambda i: substr('{_B32}', CAST((CAST('0x' || substr(h, CAST(1 + 5 * (i // 4) AS INTEGER), 5) AS BIGINT) >> CAST(15 - 5 * (i % 4) AS INTEGER)) & 31 AS INTEGER) + 1, 1)), '')"
+
 #: DuckDB twins over the whole tables, where SQL can express an operator's rows.
 SQL: dict[str, str] = {
     "op3_exact_dedup": """
         WITH d AS (SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM documents)
         SELECT doc_id, max(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = max(doc_id) OVER w AS kept, sha256(t) AS text_sha256
         FROM d WINDOW w AS (PARTITION BY t)""",
+    "op5_warc": f"""
+        WITH p AS (SELECT page_id, coalesce(html, '') AS t FROM pages), g AS (SELECT page_id, t, max(page_id) OVER (PARTITION BY t) AS top, sha1(t) AS h FROM p)
+        SELECT page_id, CAST(octet_length(encode(t)) AS BIGINT) AS payload_bytes, {_BASE32} AS payload_digest, CASE WHEN page_id = top THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> top THEN top END AS refers_to
+        FROM g""",
     "op8_chat": f"""
         WITH given AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations UNION ALL SELECT -1, 0, 'user', '{BREAKER}' UNION ALL SELECT -1, 1, 'assistant', '{BREAKER}'),
         e AS (SELECT *, 20 + length(regexp_replace(role, '<(\\\\*)\\|', '<\\\\\\1|', 'g')) + 1 + length(regexp_replace(text, '<(\\\\*)\\|', '<\\\\\\1|', 'g')) + 3 AS chars FROM given),

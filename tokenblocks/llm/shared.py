@@ -16,13 +16,27 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def forget_at_exit(spark: SparkSession, path: str) -> None:
+    """Lets the driver's file system delete a folder that this library made when the application ends."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(where)
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors see, as spark.checkpoint.dir names it; a temporary one where it is unset (tests)."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if not named:
-        named = spark.sparkContext.getCheckpointDir() or "file://" + tempfile.mkdtemp(prefix="tokenblocks-")
-    if not spark.sparkContext.getCheckpointDir():
+    """The folder that all executors see, as spark.checkpoint.dir names it. Where it is unset, a local session takes a
+    temporary one; a cluster's executors wouldn't see that, so there it is an error. Checkpoints go at exit."""
+    named, now = spark.conf.get("spark.checkpoint.dir", None), spark.sparkContext.getCheckpointDir()
+    if not named and not now and spark.sparkContext.master.split("[")[0] != "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors see")
+    named = named or now or "file://" + tempfile.mkdtemp(prefix="tokenblocks-")
+    if not now:
         spark.sparkContext.setCheckpointDir(named)
+        forget_at_exit(spark, spark.sparkContext.getCheckpointDir())
     return named
 
 

@@ -7,14 +7,18 @@ number; the last has the total length. Pages with equal payloads of at least `le
 aggregated, so a group of copies of any size costs one row a page.
 
 Files are written by Spark's text sink with the record end as line separator, hence to any store that Spark can
-write; reading uses the text source with the start line of a record as separator, so files are split between tasks
-and no task holds a file. Chunks are cut such that a payload never contains that start line; foreign archives that do
+write; reading uses the text source with the start line of a record as separator. Files are compressed whole, so a
+file is one task, which streams over it; `file_records` bounds a file. Uncompressed files are split between tasks.
+Chunks are cut such that a payload never contains that start line; foreign archives that do
 are joined again by Content-Length.
 
 Reading: continuation records are dealt by origin id and sorted by segment number, assembled in a stream (only one
 record is held), checked against the total length, then unchunked and checked against their digest. Any mismatch
 raises.
 
+Payloads stay where they are scanned unless there are more revisits than `most` rows to broadcast; then they are dealt
+by row once. A long page is held whole by the task that cuts it and by the one that joins it.
+
 Defined cases: null html is an empty payload, null url an empty URI; a null id is written as none and read as null;
 repeated rows are records of their own, the last in scan order being the response; an empty table writes no records.
 """
@@ -32,10 +36,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import pin, shared_dir, tidied
+from .shared import delete, pin, shared_dir, tidied
 
 VERSION = b"WARC/1.1\r\n"
-SEGMENT_BYTES, CHUNK_BYTES = 65_536, 8_192
+SEGMENT_BYTES, CHUNK_BYTES, FILE_RECORDS = 1_024, 8_192, 200_000
 _HEAD = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nTransfer-Encoding: chunked\r\n\r\n"
 _RECORD = "record_id string, type string, origin string, segment int, total long, page_id long, refers_to string, digest string, block binary"
 
@@ -92,6 +96,7 @@ def _records(run_id: str, date: str, segment_bytes: int):
                         else:
                             fields = [("WARC-Type", "continuation"), ("WARC-Record-ID", named(f"{row}/{k}")), *common[1:3], ("WARC-Segment-Origin-ID", named(row)), ("WARC-Segment-Number", k), ("WARC-Segment-Total-Length", len(block) if k == len(cuts) else None)]
                         out.append(_record(fields, block[a : a + segment_bytes]))
+                    held += len(block)
                 held += len(out[-1])
                 if held > 4_000_000:
                     yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["record"])
@@ -101,16 +106,16 @@ def _records(run_id: str, date: str, segment_bytes: int):
     return run
 
 
-def write(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_revisit: int = 0, segment_bytes: int = SEGMENT_BYTES, date: str = "2024-01-01T00:00:00Z", compression: str = "gzip", level: str = "BEST_SPEED") -> None:
+def write(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_revisit: int = 0, segment_bytes: int = SEGMENT_BYTES, date: str = "2024-01-01T00:00:00Z", compression: str = "gzip", level: str = "BEST_SPEED", file_records: int = FILE_RECORDS, most: int = 200_000) -> None:
     """Writes one record a page, and continuation records, as files under path. level: of Hadoop's zlib codecs."""
     body = F.encode(F.coalesce(F.col(f"`{html_col}`").cast("string"), F.lit("")), "utf-8")
     slim = pages.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{id_col}`").cast("long").alias("id"), F.coalesce(F.col(f"`{url_col}`").cast("string"), F.lit("")).alias("url"), body.alias("payload"))
     told = pin(slim.where(F.length("payload") >= least_revisit).select("row", "id", F.unhex(F.sha2("payload", 256)).alias("sha")))
     groups = told.groupBy("sha").agg(F.max(F.struct("id", "row")).alias("top"), F.count("*").alias("n")).where("n > 1")
-    revisits = told.join(groups, "sha").where("row <> top.row").select("row", F.col("top.row").alias("target"))
-    rows = slim.join(revisits, "row", "left").select("row", "id", "url", "payload", "target")
+    revisits = pin(told.join(groups, "sha").where("row <> top.row").select("row", F.col("top.row").alias("target")))
+    rows = slim.join(F.broadcast(revisits) if revisits.count() <= most else revisits, "row", "left").select("row", "id", "url", "payload", "target")
     made = rows.mapInArrow(tidied(_records(str(uuid.uuid4()), date, segment_bytes)), "record binary")
-    made.select(F.col("record").cast("string").alias("value")).write.option("lineSep", "\r\n\r\n").option("compression", compression).option("zlib.compress.level", level).mode("error").text(path)
+    made.select(F.col("record").cast("string").alias("value")).write.option("lineSep", "\r\n\r\n").option("compression", compression).option("zlib.compress.level", level).option("maxRecordsPerFile", file_records).mode("error").text(path)
 
 
 def _parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -188,14 +193,19 @@ def read(spark: SparkSession, path: str) -> DataFrame:
     return records.where("segment is null").union(cut).mapInArrow(tidied(_decode), "record_id string, type string, page_id long, refers_to string, digest string, payload binary")
 
 
+def continuations(spark: SparkSession, path: str) -> DataFrame:
+    """origin, segments: how many continuation records each cut record has."""
+    raw = spark.read.option("lineSep", "\n" + VERSION.decode()).text(path).select(F.col("value").cast("binary").alias("value"))
+    return raw.mapInArrow(tidied(_parse), _RECORD).where("type = 'continuation'").groupBy("origin").agg(F.count("*").alias("segments"))
+
+
 def round_trip(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least_revisit: int = 0) -> DataFrame:
     """Writes the pages to a new archive in the shared folder, reads it, and tells what each record holds."""
     spark = pages.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/warc-{uuid.uuid4()}"
     write(pages, path, id_col, url_col, html_col, least_revisit)
     seen = pin(read(spark, path).select("record_id", "type", "page_id", "refers_to", F.coalesce(F.length("payload"), F.lit(0)).cast("long").alias("bytes"), "digest"))
-    where = spark._jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+    delete(spark, path)
     full = seen.where("type = 'response'").select(F.col("record_id").alias("to"), F.col("page_id").alias("to_page"), F.col("bytes").alias("to_bytes"), F.col("digest").alias("to_digest"))
     again = seen.where("type = 'revisit'").join(full, F.col("refers_to") == F.col("to"))
     columns = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]
