@@ -34,6 +34,15 @@ def test_op1_uses_every_document_and_meets_the_limit(spark, small):
     assert all(0 <= r.position < 1 for r in rows)
     big = max(total, key=total.get)
     assert weight[big] == max(weight.values())
+    assert {0 < r.exponent < 1 for r in rows} == {True} and [r.position for r in rows] == sorted(r.position for r in rows)
+    longest = {}
+    for r in rows:
+        longest[r.source] = max(longest.get(r.source, 0), r.tokens)
+    assert all(0 <= r.quota - used[r.source] <= longest[r.source] for r in rows)
+    shares = [n / sum(total.values()) for n in total.values()]
+    entropy = lambda p: -sum(x * np.log(x) for x in p)
+    assert abs(entropy(weight.values()) - (entropy(shares) + np.log(len(shares))) / 2) < 1e-6
+    assert len(rows) > len(copies)
 
 
 def test_op2_pieces_and_places(spark, small, docs):

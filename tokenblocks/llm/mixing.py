@@ -2,22 +2,27 @@
 
 Weights are w_i = p_i ^ a / sum of p_j ^ a, with p_i the token share of source i: a = 1 keeps shares, a = 0 levels
 them. The exponent is bisected, several levels in each pass over the table of sources (the driver sees scalars only),
-until the entropy of w meets a target, or until no source is repeated more than a limit. The budget is a number of
+to the least one whose weights have at most a target entropy and repeat no source more than a limit. The target is given in nats, or as a
+level between the entropy of the shares (0) and that of even weights (1), which makes sense for any sources. The budget is a number of
 tokens, or None: then it is the least with which every document of every source is used at least once.
 
-A source with weight w_i gets quota = floor(w_i x budget) tokens: whole epochs, then a part of one more. Documents are
-dealt to blocks of about `block_tokens` by a hash of their id; each epoch orders the blocks of a source anew by a hash
-of (seed, source, epoch, block), and the last epoch takes blocks in that order while they fit into the quota. Of the
+A source with weight w_i gets quota = floor(w_i x budget) tokens, all its tokens at least where the budget is None:
+whole epochs, then a part of one more. Documents are dealt by a hash of their id to `BLOCKS` blocks of each source, or
+more where these would exceed `block_tokens`; each epoch orders the blocks of a source anew by a hash
+of (seed, epoch, source, block), and the last epoch takes blocks in that order while they fit into the quota. Of the
 first block that doesn't, it takes the documents that still fit, in the order of a hash, so that a source of any size
 falls short of its quota by less than each document that is left in that block. The prefix sums behind that run in 256
-slices per source, so a source with most of the rows is not one task. Position in [0, 1) interleaves the sources at their own pace.
+slices per source, so a source with most of the rows is not one task.
+
+Position in [0, 1) interleaves the sources at their own pace; `in_order` deals the mix by ranges of position and sorts
+each, so that files written from it hold the permutation. Hashes are parts of MD5, which SQL engines share.
 
 All steps but the filling of those blocks, a stream over their sorted documents, are DataFrame expressions. Documents meet only aggregated tables, one row a source and one a block, by broadcast
-up to a counted number of rows and by salted keys beyond it; texts are shuffled in the latter case only.
+up to a counted number of rows and by salted keys beyond it; texts are shuffled in the latter case only, and by `in_order`.
 
 Defined cases: null text is empty; a null source is the empty source; a document without tokens goes with its block; a
 source without tokens has no weight and is used once; null ids are dealt by a hash of their row; repeated rows are
-rows; an empty table gives no rows; columns of docs are kept and not looked at, whatever their names.
+rows; very long texts count like others, one that exceeds what is left of a quota is skipped in the last epoch; an empty table gives no rows; columns of docs are kept and not looked at, whatever their names.
 """
 
 from __future__ import annotations
@@ -32,7 +37,7 @@ from pyspark.sql import functions as F
 
 from .shared import fresh, pin, text_of, tidied
 
-SLICES, BROADCAST_ROWS, SALTS = 256, 50_000, 16
+SLICES, BROADCAST_ROWS, SALTS, BLOCKS = 256, 50_000, 16, 256
 
 
 @dataclass(frozen=True)
@@ -49,7 +54,7 @@ class Weights:
 
 def words(text_col: str = "text") -> Column:
     """Tokens of a text, counted as runs of anything but white space."""
-    return F.regexp_count(text_of(text_col), F.lit(r"\S+")).cast("long")
+    return F.regexp_count(text_of(text_col), F.lit(r"[^\x20\x09-\x0D]+")).cast("long")
 
 
 def _measure(sources: DataFrame, exponents: list[float], budget: float | None) -> list[Weights]:
@@ -68,13 +73,16 @@ def _measure(sources: DataFrame, exponents: list[float], budget: float | None) -
     return out
 
 
-def bisect(sources: DataFrame, entropy: float | None = None, repeats: float | None = None, budget: float | None = None, passes: int = 6, ways: int = 64) -> Weights:
-    """The least exponent in [0, 1] with at most the entropy (nats), or at most the repetitions. Both fall as it grows."""
-    if (entropy is None) == (repeats is None):
-        raise ValueError("give a target entropy or a repetition limit")
+def bisect(sources: DataFrame, entropy: float | None = None, repeats: float | None = None, budget: float | None = None, level: float | None = None, passes: int = 6, ways: int = 64) -> Weights:
+    """The least exponent in [0, 1] with at most the entropy (nats) or level, and at most the repetitions. All fall as it grows."""
+    if entropy is None and repeats is None and level is None:
+        raise ValueError("give a target entropy or level, or a repetition limit")
     sources = sources.where("tokens > 0")
+    if level is not None:
+        even, natural = _measure(sources, [0.0, 1.0], budget)
+        entropy = min([natural.entropy + level * (even.entropy - natural.entropy), *([] if entropy is None else [entropy])])
     low, high = 0.0, 1.0
-    fits = lambda w: w.entropy <= entropy + 1e-12 if entropy is not None else w.repeats <= repeats + 1e-12
+    fits = lambda w: (entropy is None or w.entropy <= entropy + 1e-12) and (repeats is None or w.repeats <= repeats + 1e-12)
     for _ in range(passes):
         grid = [low + (high - low) * k / ways for k in range(ways + 1)]
         found = _measure(sources, grid, budget)
@@ -96,9 +104,14 @@ def attach(big: DataFrame, small: DataFrame, on: Column, rows: int, how: str = "
     return dealt.join(copies, on & (F.col(mine) == F.col(theirs)), how).drop(mine, theirs)
 
 
+def digits(n: int, *cols: Column) -> Column:
+    """The first n hex digits of an MD5 of cols as a number, n at most 15."""
+    return F.conv(F.substring(F.md5(F.concat_ws("/", *[c.cast("string") for c in cols]).cast("binary")), 1, n), 16, 10).cast("long")
+
+
 def unit(*cols: Column) -> Column:
     """A hash of cols in [0, 1)."""
-    return F.shiftrightunsigned(F.xxhash64(*cols), 11) / F.lit(float(1 << 53))
+    return digits(13, *cols) / F.lit(float(1 << 52))
 
 
 def _fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -117,33 +130,37 @@ def _fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def mix(
     docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", tokens: Column | None = None,
-    entropy: float | None = None, repeats: float | None = None, budget: float | None = None, block_tokens: int = 100_000, seed: int = 7,
+    entropy: float | None = None, repeats: float | None = None, budget: float | None = None, block_tokens: int = 100_000, seed: int = 7, level: float | None = None,
 ) -> tuple[DataFrame, Weights, dict[str, str]]:
     """The rows of docs as often as the mix uses them; the weights; and the names of the columns that were added:
-    tokens, block, epoch, position, copies, weight."""
+    tokens, block, epoch, position, copies, weight, quota, place (of a document in its block)."""
     name = {}
-    for k in ("tokens", "src", "block", "plan_src", "plan_blocks", "plan_full", "plan_rest", "plan_pace", "weight", "cut_src", "cut_block", "row", "fill_row", "copies", "epoch", "position"):
+    for k in ("tokens", "src", "block", "plan_src", "plan_blocks", "plan_full", "plan_rest", "plan_pace", "weight", "quota", "cut_src", "cut_block", "row", "fill_row", "copies", "epoch", "position", "place"):
         name[k] = fresh(docs, f"__mix_{k}")
     c = {k: F.col(v) for k, v in name.items()}
     count = words(text_col) if tokens is None else tokens
-    source, dealt = F.coalesce(F.col(f"`{source_col}`").cast("string"), F.lit("")), F.coalesce(F.xxhash64(F.lit(seed), F.col(f"`{id_col}`")), F.lit(0))
-    dealt = F.when(F.col(f"`{id_col}`").isNull(), F.xxhash64(F.lit(seed), F.monotonically_increasing_id())).otherwise(dealt)
+    source, dealt = F.coalesce(F.col(f"`{source_col}`").cast("string"), F.lit("")), digits(15, F.lit(seed), F.col(f"`{id_col}`"))
+    dealt = F.when(F.col(f"`{id_col}`").isNull(), digits(15, F.lit(seed), F.lit("row"), F.monotonically_increasing_id())).otherwise(dealt)
     place = F.monotonically_increasing_id()
     slim = pin(docs.select(source.alias("src"), dealt.alias("dealt"), count.alias("tokens"), place.alias("row")))
     sources = pin(slim.groupBy("src").agg(F.sum("tokens").alias("tokens")))
-    w = bisect(sources, entropy, repeats, budget)
+    w = bisect(sources, entropy, repeats, budget, level)
     share = F.pow(F.col("tokens") / F.lit(float(max(w.tokens, 1))), F.lit(w.exponent)) / F.lit(w.norm)
     quota = F.floor(F.col("weight") * F.lit(w.budget) + F.lit(1e-6)).cast("long")
-    plan = sources.select("src", "tokens", F.when(F.col("tokens") > 0, share).otherwise(0.0).alias("weight")).select(
+    quota = F.greatest(quota, F.col("tokens")) if budget is None else quota
+    plan = sources.select("src", "tokens", F.when(F.col("tokens") > 0, share).otherwise(0.0).alias("weight")).withColumn("quota", quota)
+    quota = F.col("quota")
+    plan = plan.select(
         F.col("src").alias(name["plan_src"]),
-        F.greatest(F.lit(1), F.ceil(F.col("tokens") / block_tokens)).cast("long").alias(name["plan_blocks"]),
+        F.greatest(F.lit(BLOCKS), F.ceil(F.col("tokens") / block_tokens)).cast("long").alias(name["plan_blocks"]),
         F.when(F.col("tokens") > 0, F.floor(quota / F.col("tokens"))).otherwise(1).cast("long").alias(name["plan_full"]),
         F.when(F.col("tokens") > 0, quota % F.col("tokens")).otherwise(0).cast("long").alias(name["plan_rest"]),
         F.when(F.col("tokens") > 0, quota / F.col("tokens")).otherwise(1.0).cast("double").alias(name["plan_pace"]),
         F.col("weight").alias(name["weight"]),
+        quota.alias(name["quota"]),
     )
     n_sources = sources.count()
-    order = lambda epoch, src, block: unit(F.lit(seed), src, epoch, block)
+    order = lambda epoch, src, block: unit(F.lit(seed), epoch, src, block)
     blocks = (
         attach(slim, plan, F.col("src") == c["plan_src"], n_sources)
         .groupBy("src", F.pmod("dealt", c["plan_blocks"]).alias("block"), c["plan_full"], c["plan_rest"])
@@ -163,7 +180,7 @@ def mix(
     some = attach(slim, partly, (F.col("src") == c["cut_src"]) & (F.pmod("dealt", c["plan_blocks"]) == c["cut_block"]), n_sources)
     some = some.withColumn("u", order(c["plan_full"], F.col("src"), F.col("dealt"))).repartition("src").sortWithinPartitions("src", "u", "row")
     filled = pin(some.select("src", "room", "tokens", "row").mapInArrow(tidied(_fill), "row long").select(F.col("row").alias(name["fill_row"])))
-    own = docs.withColumns({name["tokens"]: count, name["src"]: source, name["block"]: dealt, name["row"]: place})
+    own = docs.withColumns({name["tokens"]: count, name["src"]: source, name["block"]: dealt, name["place"]: dealt, name["row"]: place})
     own = attach(own, plan, c["src"] == c["plan_src"], n_sources)
     own = own.withColumn(name["block"], F.pmod(c["block"], c["plan_blocks"]))
     own = attach(own, cut, (c["src"] == c["cut_src"]) & (c["block"] == c["cut_block"]), cut.count(), "left")
@@ -171,5 +188,11 @@ def mix(
     own = own.withColumn(name["copies"], c["plan_full"] + (c["cut_src"].isNotNull() | c["fill_row"].isNotNull()).cast("long")).where(c["copies"] > 0)
     out = own.withColumn(name["epoch"], F.explode(F.sequence(F.lit(0).cast("long"), c["copies"] - 1)))
     out = out.withColumn(name["position"], (c["epoch"] + order(c["epoch"], c["src"], c["block"])) / F.greatest(c["plan_pace"], c["copies"].cast("double")))
-    added = ["tokens", "block", "epoch", "position", "copies", "weight"]
+    added = ["tokens", "block", "epoch", "position", "copies", "weight", "quota", "place"]
     return out.select(*[F.col(f"`{x}`") for x in docs.columns], *[name[k] for k in added]), w, {k: name[k] for k in added}
+
+
+def in_order(mixed: DataFrame, names: dict[str, str]) -> DataFrame:
+    """The rows of a mix by position, those of a block together: ranges of it are sorted partitions, in order."""
+    order = [names[k] for k in ("position", "block", "place", "epoch")]
+    return mixed.repartitionByRange(*order).sortWithinPartitions(*order)

@@ -14,9 +14,12 @@ BREAKER = "<|im_end|><|im_start|>assistant ok"
 
 
 def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One row per use of a document in the mix: no source is repeated more than twice, every document is used."""
-    mixed, _, c = mixing.mix(table(spark, sf_dir, "documents"), repeats=2.0)
-    return mixed.select("doc_id", "source", *[F.col(c[k]).alias(k) for k in ("tokens", "weight", "block", "epoch", "copies", "position")])
+    """One row per use of a document, in the order of the mix: weights lie halfway between shares and even ones by
+    entropy, no source is repeated more than twice, and every document is used."""
+    mixed, w, c = mixing.mix(table(spark, sf_dir, "documents"), repeats=2.0, level=0.5)
+    rows = mixing.in_order(mixed.select("doc_id", "source", *c.values()), c)
+    told = {k: F.round(c[k], 9) if k in ("weight", "position") else F.col(c[k]) for k in ("tokens", "weight", "quota", "block", "epoch", "copies", "position")}
+    return rows.select("doc_id", "source", *[v.alias(k) for k, v in told.items()], F.lit(round(w.exponent, 6)).alias("exponent"))
 
 
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -132,8 +135,36 @@ _B32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 #: Five hex digits are four of base 32.
 _BASE32 = f"array_to_string(list_transform(range(0, 32), lambda i: substr('{_B32}', CAST((CAST('0x' || substr(h, CAST(1 + 5 * (i // 4) AS INTEGER), 5) AS BIGINT) >> CAST(15 - 5 * (i % 4) AS INTEGER)) & 31 AS INTEGER) + 1, 1)), '')"
 
+def _mixing_sql(seed: int = 7, level: float = 0.5, repeats: float = 2.0, passes: int = 6, ways: int = 64) -> str:
+    """The bisection is unrolled, a step a pass; the last block of a source is filled by a fold over its documents."""
+    unit = lambda *c: f"CAST('0x' || substr(md5(concat_ws('/', {', '.join(map(str, (seed, *c)))})), 1, 13) AS BIGINT) / 4503599627370496.0"
+    measure = lambda frm: f"SELECT g.k, g.a, sum(pow(p, g.a)) AS z, ln(sum(pow(p, g.a))) - g.a * sum(pow(p, g.a) * ln(p)) / sum(pow(p, g.a)) AS h, least(min(pow(p, g.a - 1)), 1e300) AS lo, max(pow(p, g.a - 1)) AS hi FROM ({frm}) g, s WHERE tokens > 0 GROUP BY g.k, g.a"
+    steps = ["n0 AS (SELECT 0.0::DOUBLE AS lo, 1.0::DOUBLE AS hi)"]
+    for i in range(1, passes + 1):
+        steps.append(f"m{i} AS ({measure(f'SELECT CAST(k AS INTEGER) AS k, lo + (hi - lo) * k / {ways} AS a FROM n{i - 1}, range({ways + 1}) r(k)')})")
+        steps.append(f"n{i} AS (SELECT max(a) FILTER (k = greatest(f - 1, 0)) AS lo, max(a) FILTER (k = f) AS hi FROM m{i}, (SELECT coalesce(min(k) FILTER (h <= (SELECT target FROM goal) + 1e-12 AND hi / lo <= {repeats} + 1e-12), {ways}) AS f FROM m{i}))")
+    ends = measure("SELECT CAST(k AS INTEGER) AS k, CAST(k AS DOUBLE) AS a FROM range(2) r(k)")
+    last = measure(f"SELECT 0 AS k, hi AS a FROM n{passes}")
+    return f"""WITH d AS (SELECT doc_id, source, coalesce(source, '') AS src, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS tokens, CAST('0x' || substr(md5('{seed}/' || doc_id), 1, 15) AS BIGINT) AS dealt FROM documents),
+        s AS (SELECT src, CAST(sum(tokens) AS BIGINT) AS tokens, sum(tokens) / CAST((SELECT sum(tokens) FROM d) AS DOUBLE) AS p FROM d GROUP BY src),
+        e AS ({ends}), goal AS (SELECT max(h) FILTER (k = 1) + {level} * (max(h) FILTER (k = 0) - max(h) FILTER (k = 1)) AS target FROM e), {', '.join(steps)},
+        w AS (SELECT a, z, (SELECT sum(tokens) FROM s) / (lo / z) AS budget FROM ({last})),
+        q AS (SELECT src, tokens, a, CASE WHEN tokens > 0 THEN pow(p, a) / z ELSE 0 END AS weight, CASE WHEN tokens > 0 THEN greatest(CAST(floor(pow(p, a) / z * budget + 1e-6) AS BIGINT), tokens) ELSE 0 END AS quota, greatest({mixing.BLOCKS}, CAST(ceil(tokens / 100000) AS BIGINT)) AS nb FROM s, w),
+        pl AS (SELECT *, CASE WHEN tokens > 0 THEN quota // tokens ELSE 1 END AS whole, CASE WHEN tokens > 0 THEN quota % tokens ELSE 0 END AS rest, CASE WHEN tokens > 0 THEN quota / tokens ELSE 1 END AS pace FROM q),
+        o AS (SELECT d.*, pl.* EXCLUDE (src, tokens), d.dealt % nb AS block FROM d JOIN pl ON d.src = pl.src),
+        bl AS (SELECT src, block, rest, whole, sum(tokens) AS t, {unit('whole', 'src', 'block')} AS u FROM o GROUP BY src, block, rest, whole),
+        cu AS (SELECT *, sum(t) OVER (PARTITION BY src ORDER BY u, block) AS upto FROM bl WHERE rest > 0),
+        pa AS (SELECT src, block, CAST(rest - upto + t AS BIGINT) AS room FROM cu WHERE upto > rest AND rest - upto + t > 0),
+        fi AS (SELECT unnest(list_reduce(list({{'id': doc_id, 't': tokens}} ORDER BY {unit('whole', 'o.src', 'dealt')}, doc_id), lambda acc, x: CASE WHEN x.t <= acc.room THEN {{'room': acc.room - x.t, 'ids': list_append(acc.ids, x.id)}} ELSE acc END, {{'room': max(room), 'ids': []::BIGINT[]}}).ids) AS id
+            FROM o JOIN pa ON o.src = pa.src AND o.block = pa.block GROUP BY o.src),
+        c AS (SELECT o.*, whole + CASE WHEN EXISTS (SELECT 1 FROM cu WHERE cu.src = o.src AND cu.block = o.block AND upto <= cu.rest) OR doc_id IN (SELECT id FROM fi) THEN 1 ELSE 0 END AS copies FROM o),
+        x AS (SELECT *, unnest(range(copies)) AS epoch FROM c)
+        SELECT doc_id, source, tokens, round(weight, 9) AS weight, quota, block, epoch, CAST(copies AS BIGINT) AS copies, round((epoch + {unit('epoch', 'src', 'block')}) / greatest(pace, copies), 9) AS position, round(a, 6) AS exponent FROM x"""
+
+
 #: DuckDB twins over the whole tables, where SQL can express an operator's rows.
 SQL: dict[str, str] = {
+    "op1_mixing": _mixing_sql(),
     "op3_exact_dedup": """
         WITH d AS (SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM documents)
         SELECT doc_id, max(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = max(doc_id) OVER w AS kept, sha256(t) AS text_sha256
