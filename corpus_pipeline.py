@@ -9,7 +9,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from tokenblocks.llm import exact_dedup, mixing, packing, quality, simhash
-from tokenblocks.llm.shared import shared_dir, table
+from tokenblocks.llm.shared import delete, forget_at_exit, shared_dir, table
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,8 +29,10 @@ def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows of small sources are repeated, at most twice; every document is used."""
-    return mixing.mix(docs, repeats=2.0)[0].select(*docs.columns)
+    """Weights halfway between shares and even ones; rows of small sources are repeated, at most twice; every document
+    is used. The rows are written in the order of the mix."""
+    mixed, _, names = mixing.mix(docs, repeats=2.0, level=0.5)
+    return mixing.in_order(mixed, names).select(*docs.columns)
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -54,9 +56,13 @@ ORACLE_SQL: str | None = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The rows of the last stage over documents; the stages between are Parquet in the shared folder."""
-    docs = table(spark, sf_dir, "documents")
+    docs, past = table(spark, sf_dir, "documents"), None
     home = f"{shared_dir(spark).rstrip('/')}/pipeline-{uuid.uuid4()}"
+    forget_at_exit(spark, home)
     for name, stage in STAGES[:-1]:
         stage(spark, docs, sf_dir).write.parquet(f"{home}/{name}")
-        docs = spark.read.parquet(f"{home}/{name}")
+        if past:  # what the stage before had read
+            delete(spark, past)
+        past = f"{home}/{name}"
+        docs = spark.read.parquet(past)
     return STAGES[-1][1](spark, docs, sf_dir)
