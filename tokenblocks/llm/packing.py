@@ -11,7 +11,8 @@ lengths has at most `capacity` bins, so it is the one thing that the driver need
    moves whole runs of equal lengths, so its cost depends on the number of bins and not on that of documents.
 
 The plan says, per length, which ranks go where. Ranks within a length are counted in two levels (salt, then within
-salt), so one very common length is spread over many tasks; the place of a piece then follows by a binary search in
+salt), so one very common length is spread over many tasks. Salts are runs of partitions: ranks rise with the order of
+the rows as they are scanned, and so do the sequences of a pattern, which keep the order of a mix. The place of a piece then follows by a binary search in
 the plan, without another shuffle.
 
 Defined cases: null text is empty, an empty document is the end id alone; longer ones are cut into pieces of the
@@ -36,7 +37,7 @@ from pyspark.sql import functions as F
 
 from .shared import pin, text_of, tidied
 
-CAPACITY, END_ID, GRID, MOST_PARTS, LEAST_PART, ROWS_PER_TASK = 4096, 1, 64, 4, 4, 20_000
+CAPACITY, END_ID, GRID, MOST_PARTS, LEAST_PART, ROWS_PER_TASK, PART_BITS = 4096, 1, 64, 4, 4, 20_000, 36
 
 
 #: Letters whose lower case and composed form are plain, then marks without an apostrophe: two groups of tokens at most.
@@ -179,7 +180,7 @@ class WordCache:
 
 def _pieces(tokenizer_json: str, capacity: int, end_id: int, keep_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache, row = WordCache(tokenizer_json), TaskContext.get().partitionId() << 36
+        cache, row = WordCache(tokenizer_json), TaskContext.get().partitionId() << PART_BITS
         for whole in batches:
             at = 0
             while at < whole.num_rows:  # some MB of text at a time
@@ -347,7 +348,9 @@ def pack(docs: DataFrame, tokenizer_file: str, id_col: str = "doc_id", text_col:
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}
     planned, _ = plan(histogram, capacity)
     salts = max(1, sum(histogram.values()) // ROWS_PER_TASK)
-    salted = pieces.withColumn("salt", F.pmod(F.xxhash64("row"), F.lit(salts)).cast("int"))
+    part = F.shiftright("row", PART_BITS)
+    parts = pieces.agg(F.coalesce(F.max(part), F.lit(0)) + 1).first()[0]
+    salted = pieces.withColumn("salt", F.expr(f"shiftright(row, {PART_BITS}) * {salts} div {parts}").cast("int"))
     before = Window.partitionBy("length").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
     bases = salted.groupBy("length", "salt").agg(F.count("*").alias("n")).select("length", "salt", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
     ranked = salted.withColumn("nth", F.row_number().over(Window.partitionBy("length", "salt").orderBy("row"))).join(bases, ["length", "salt"])
