@@ -354,6 +354,28 @@ def test_short_lines_against_all_pairs(spark):
     assert {r.doc_id: r.dropped for r in line_dedup.drops(df).collect()} == want
 
 
+@pytest.mark.parametrize(("hot", "tile", "most"), [(2, 8, 0), (32, 4096, 500_000), (10**9, 16, 0)])
+def test_a_segment_that_all_lines_share(spark, monkeypatch, hot, tile, most):
+    """Any way to deal a hot signature finds the links of all pairs."""
+    from tokenblocks.llm.shared import connected_components
+
+    rng = random.Random(21)
+    monkeypatch.setattr(line_dedup, "SALTS", 3)
+    lines = sorted({"same start " + "".join(rng.choice("ab") for _ in range(rng.randint(8, 14))) for _ in range(150)} | {"x" * n for n in range(20, 40)})
+    want = brute.components(list(range(len(lines))), lambda i, j: brute.near_lines(lines[i], lines[j]))
+    df = spark.createDataFrame([(2 * k, x) for k, x in enumerate(lines)], "line long, text string").repartition(3)
+    edges = line_dedup.links(df, hot=hot, tile=tile, most=most)
+    got = {r.node // 2: r.root // 2 for r in connected_components(edges).collect()}
+    assert [got.get(k, k) for k in range(len(lines))] == want
+
+
+def test_clashing_column_and_text_ids(spark, tmp_path):
+    rows = [("b", "one line that is long enough\nanother one", "mine"), ("a", "one line that is long enough", "mine")]
+    spark.createDataFrame(rows, "doc_id string, text string, __dropped string").write.parquet(f"{tmp_path}/d")
+    left = line_dedup.deduplicate(spark.read.parquet(f"{tmp_path}/d"))
+    assert left.columns == ["doc_id", "text", "__dropped"] and sum(r.text.count("long enough") for r in left.collect()) == 1
+
+
 def test_edit_distance():
     rng = random.Random(9)
     for _ in range(3000):
