@@ -114,7 +114,7 @@ def test_op7_against_all_pairs(spark, tmp_path):
     for i, (d, k, _) in enumerate(places):
         if first[i] != i:
             want[d].append(k)
-    assert {d: rows[d].dropped for d in rows} == want
+    assert {d: [int(k) for k in rows[d].dropped.split(",") if k] for d in rows} == want
     assert all(rows[d].n_lines == t.count("\n") + 1 and rows[d].n_dropped == len(want[d]) for d, t in docs)
 
 

@@ -49,7 +49,9 @@ def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.drops(table(spark, sf_dir, "documents")).select("doc_id", "n_lines", "n_dropped", "dropped", "classes")
+    """Per document its lines, those that go, and for each of these the place of the line that stays."""
+    found = line_dedup.drops(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.col("n_lines").cast("long").alias("n_lines"), F.col("n_dropped").cast("long").alias("n_dropped"), F.array_join(F.col("dropped").cast("array<string>"), ",").alias("dropped"), F.array_join("classes", ",").alias("classes"))
 
 
 def op8_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -135,6 +137,23 @@ _B32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 #: Five hex digits are four of base 32.
 _BASE32 = f"array_to_string(list_transform(range(0, 32), lambda i: substr('{_B32}', CAST((CAST('0x' || substr(h, CAST(1 + 5 * (i // 4) AS INTEGER), 5) AS BIGINT) >> CAST(15 - 5 * (i % 4) AS INTEGER)) & 31 AS INTEGER) + 1, 1)), '')"
 
+def _lines_sql() -> str:
+    """Distances are of bytes in SQL: letters beyond ASCII, of which the tables have 21, become control characters."""
+    codes = [*range(1, 9), *range(14, 32), 127]
+    blank = r"^[\x09-\x0D\x1C-\x20\x{85}\x{A0}\x{1680}\x{2000}-\x{200A}\x{2028}\x{2029}\x{202F}\x{205F}\x{3000}]*$"
+    return f"""WITH RECURSIVE d AS (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents),
+        p AS (SELECT doc_id, unnest(ls) AS line, unnest(range(len(ls))) AS no FROM d), q AS (SELECT * FROM p WHERE NOT regexp_matches(line, '{blank}')),
+        o AS (SELECT coalesce(string_agg(DISTINCT c, ''), '') AS letters FROM (SELECT unnest(regexp_extract_all(line, '[^\x00-\x7F]')) AS c FROM q)),
+        l AS (SELECT line, row_number() OVER (ORDER BY line) AS id, translate(line, letters, left({' || '.join(f'chr({c})' for c in codes)}, length(letters))) AS ascii, length(line) AS n FROM (SELECT DISTINCT line FROM q), o),
+        e AS (SELECT a.id AS x, b.id AS y FROM l a JOIN l b ON b.n >= a.n AND b.n <= a.n + 2 AND a.id <> b.id WHERE a.n >= 10 AND b.n - a.n <= least(2, a.n // 10) AND levenshtein(a.ascii, b.ascii) <= least(2, a.n // 10)),
+        f AS (SELECT x, y FROM e UNION SELECT y, x FROM e),
+        r AS (SELECT x AS node, x AS root FROM f UNION SELECT r.node, f.y FROM r JOIN f ON r.root = f.x),
+        c AS (SELECT q.doc_id, q.no, coalesce(k.root, l.id) AS class FROM q JOIN l ON q.line = l.line LEFT JOIN (SELECT node, min(root) AS root FROM r GROUP BY node) k ON l.id = k.node),
+        s AS (SELECT *, first_value(doc_id) OVER w AS d0, first_value(no) OVER w AS n0 FROM c WINDOW w AS (PARTITION BY class ORDER BY doc_id, no)),
+        g AS (SELECT doc_id, count(*) AS n, string_agg(CAST(no AS VARCHAR), ',' ORDER BY no) AS dropped, string_agg(CAST(d0 AS VARCHAR) || ':' || CAST(n0 AS VARCHAR), ',' ORDER BY no) AS classes FROM s WHERE doc_id <> d0 OR no <> n0 GROUP BY doc_id)
+        SELECT d.doc_id, CAST(len(ls) AS BIGINT) AS n_lines, coalesce(n, 0) AS n_dropped, coalesce(dropped, '') AS dropped, coalesce(classes, '') AS classes FROM d LEFT JOIN g ON d.doc_id = g.doc_id"""
+
+
 def _mixing_sql(seed: int = 7, level: float = 0.5, repeats: float = 2.0, passes: int = 6, ways: int = 64) -> str:
     """The bisection is unrolled, a step a pass; the last block of a source is filled by a fold over its documents."""
     unit = lambda *c: f"CAST('0x' || substr(md5(concat_ws('/', {', '.join(map(str, (seed, *c)))})), 1, 13) AS BIGINT) / 4503599627370496.0"
@@ -165,6 +184,7 @@ def _mixing_sql(seed: int = 7, level: float = 0.5, repeats: float = 2.0, passes:
 #: DuckDB twins over the whole tables, where SQL can express an operator's rows.
 SQL: dict[str, str] = {
     "op1_mixing": _mixing_sql(),
+    "op7_line_dedup": _lines_sql(),
     "op3_exact_dedup": """
         WITH d AS (SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM documents)
         SELECT doc_id, max(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = max(doc_id) OVER w AS kept, sha256(t) AS text_sha256
