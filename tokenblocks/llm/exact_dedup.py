@@ -5,11 +5,12 @@ and numbered in that order: equal blocks, and only those, get the same integer.
 paired and the pairs are sorted and numbered alike, until one name is left. No digest decides anything: two documents
 have the same (level, name) exactly if their bytes are equal.
 
-Scale: before anything is shuffled, equal texts of one Arrow batch become one row with the list of their rows, so a
-group with a third of all documents costs one row a batch. The bytes of the texts are shuffled once; all else moves
+Scale: before anything is shuffled, equal texts of one Arrow batch become one row with the list of their rows, and equal
+blocks of its texts one row with the list of their places, so a group with a third of all documents, or a block that as
+many different texts begin with, costs one row a batch. The bytes of the texts are shuffled once; all else moves
 integers. Naming streams over sorted rows and holds one block.
 
-Defined cases: null text is empty; empty texts equal each other; a null id ranks below all others and is kept only
+Defined cases: null text is empty; a very long text is many blocks; ids are read as longs, others count as null; empty texts equal each other; a null id ranks below all others and is kept only
 where its group has no id; of repeated rows with the winning id exactly one is kept; an empty table gives no rows;
 other columns are not looked at. The input has to be a scan (a table or files), since row ids are derived twice.
 """
@@ -29,34 +30,41 @@ from pyspark.sql import functions as F
 from .shared import pin, text_of, tidied, with_row_id, without_rows
 
 BLOCK_BYTES = 16_384
-_CUT = "key long, n int, pos int, block binary, rows array<long>, ids array<long>, text_sha256 string"
-_NAMED = "key long, n int, pos int, name long, rows array<long>, ids array<long>, text_sha256 string"
+_MEMBER = "struct<key:long,n:int,pos:int,rows:array<long>,ids:array<long>,text_sha256:string>"
 _PAIRED = "key long, n int, pos int, name long"
 
 
 def _cut(block_bytes: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema([("key", pa.int64()), ("n", pa.int32()), ("pos", pa.int32()), ("block", pa.binary()), ("rows", pa.list_(pa.int64())), ("ids", pa.list_(pa.int64())), ("text_sha256", pa.string())])
+        member = pa.struct([("key", pa.int64()), ("n", pa.int32()), ("pos", pa.int32()), ("rows", pa.list_(pa.int64())), ("ids", pa.list_(pa.int64())), ("text_sha256", pa.string())])
         key = TaskContext.get().partitionId() << 36
+
+        def out(blocks: dict[bytes, list[dict]]) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(list(blocks), pa.binary()), pa.array(list(blocks.values()), pa.list_(member))], names=["block", "members"])
+
         for batch in batches:
             rows, ids = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             same: dict[bytes, list[int]] = {}
             for i, text in enumerate(batch.column(2).cast(pa.binary()).to_pylist()):
                 same.setdefault(text.lower(), []).append(i)
-            out, held = [], 0
+            blocks: dict[bytes, list[dict]] = {}
+            held = 0
             for text, members in same.items():
                 n = max(1, -(-len(text) // block_bytes))
                 for pos in range(n):
                     block = text[pos * block_bytes : (pos + 1) * block_bytes]
-                    first = pos == 0
-                    out.append((key, n, pos, block, [rows[i] for i in members] if first else None, [ids[i] for i in members] if first else None, hashlib.sha256(text).hexdigest() if first else None))
-                    held += len(block)
+                    place: dict = {"key": key, "n": n, "pos": pos}
+                    if pos == 0:
+                        place |= {"rows": [rows[i] for i in members], "ids": [ids[i] for i in members], "text_sha256": hashlib.sha256(text).hexdigest()}
+                    if block not in blocks:
+                        held += len(block)
+                    blocks.setdefault(block, []).append(place)
                     if held > 8_000_000:
-                        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), schema)], schema=schema)
-                        out, held = [], 0
+                        yield out(blocks)
+                        blocks, held = {}, 0
                 key += 1
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), schema)], schema=schema)
+            if blocks:
+                yield out(blocks)
 
     return run
 
@@ -77,7 +85,7 @@ def _number(keys: list[str], keep: list[str]):
             names = name + np.cumsum(new)
             name, last = int(names[-1]), [c[-1].as_py() for c in cols]
             made = {k: batch.column(k) for k in keep} | {"name": pa.array(names, pa.int64())}
-            order = [*keep[:3], "name", *keep[3:]]
+            order = [*keep, "name"]
             yield pa.RecordBatch.from_arrays([made[k] for k in order], names=order)
 
     return run
@@ -86,9 +94,9 @@ def _number(keys: list[str], keep: list[str]):
 def membership(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", row_col: str | None = None, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """One row per input row: row, doc_id, keep_id, group_size, kept, text_sha256 (of the normalised text)."""
     row = F.col(f"`{row_col}`") if row_col else F.monotonically_increasing_id()
-    slim = docs.select(row.alias("row"), F.col(f"`{id_col}`").cast("long").alias("id"), text_of(text_col).alias("text"))
-    blocks = slim.mapInArrow(tidied(_cut(block_bytes)), _CUT).repartition("block").sortWithinPartitions("block")
-    named = pin(blocks.mapInArrow(tidied(_number(["block"], ["key", "n", "pos", "rows", "ids", "text_sha256"])), _NAMED))
+    slim = docs.select(row.alias("row"), F.expr(f"try_cast(`{id_col}` as long)").alias("id"), text_of(text_col).alias("text"))
+    blocks = slim.mapInArrow(tidied(_cut(block_bytes)), f"block binary, members array<{_MEMBER}>").repartition("block").sortWithinPartitions("block")
+    named = pin(blocks.mapInArrow(tidied(_number(["block"], ["members"])), f"members array<{_MEMBER}>, name long")).select("name", F.inline("members"))
     meta = named.where("pos = 0").select("key", "rows", "ids", "text_sha256")
     level, now, identities = 0, named.select("key", "n", "pos", "name"), []
     while True:
