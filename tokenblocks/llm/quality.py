@@ -7,8 +7,10 @@ document, then lines of bad documents are relabelled by their own marginals, sin
 A document's score is the mean of its lines' marginals weighted by length, put on the scale of the labels by a
 logistic curve that is fitted on the same documents.
 
-Fitting uses at most `train_rows` labelled documents, those with the least hash of their id (a documented bound);
-their features, not their texts, go to the driver. Scoring streams over every whole text without a shuffle.
+Fitting uses at most `train_rows` labelled documents, those with the least hash of their id, and of these at most
+`train_lines` lines, none of them of a document with over a twentieth of that (documented bounds); their features, 68
+bytes a line, not their texts, go to the driver. Scoring streams over every whole text without a shuffle. A very long text is scored
+whole: its features are made a megabyte at a time and kept, some 500 bytes a line, and its chain is walked line by line.
 
 Defined cases: null text is empty; an empty text is one line without bytes and gets a score like any other; blank lines
 count as length 1; a null id is never held out and never learnt from; of repeated labels the largest counts; labels
@@ -27,9 +29,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import fresh, text_of, tidied
+from .shared import fresh, pin, text_of, tidied
 
-FOLDS, THRESHOLD, TRAIN_ROWS = 5, 0.3, 6000
+FOLDS, THRESHOLD, TRAIN_ROWS, TRAIN_LINES = 5, 0.3, 6000, 300_000
 
 _CLASS = np.zeros(256, np.uint8)
 for _k, _chars in enumerate((b"abcdefghijklmnopqrstuvwxyz", b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"0123456789", b" \t\r\x0b\x0c", b".,;:'\"?()-", b"!", b"|", b"#$%&*+<>=@[]\\^_`{}~/"), 1):
@@ -244,16 +246,23 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             own, length, counts = line_features(batch.column(1))
             ends = np.cumsum(counts)
             rows = [np.column_stack([own[a:b], length[a:b]]).astype(np.float32).tobytes() for a, b in zip(ends - counts, ends)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows, pa.binary())], names=["label", "lines"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(counts.astype(np.int64)), pa.array(rows, pa.binary())], names=["label", "place", "n", "lines"])
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", train_rows: int = TRAIN_ROWS) -> Field:
-    """The field, fitted on at most train_rows labelled documents outside the held-out fold."""
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", train_rows: int = TRAIN_ROWS, train_lines: int = TRAIN_LINES) -> Field:
+    """The field, fitted on at most train_rows labelled documents outside the held-out fold, and train_lines lines of them."""
     known = labels.select(F.col(f"`{id_col}`").alias("id"), F.col(f"`{label_col}`").cast("int").alias("label")).where("id is not null and label in (0, 1)")
     known = known.where(F.crc32(F.col("id").cast("string").cast("binary")) % FOLDS != 0)
     chosen = known.groupBy("id").agg(F.max("label").alias("label")).orderBy(F.xxhash64("id"), "id").limit(train_rows)
     texts = docs.select(F.col(f"`{id_col}`").alias("id"), text_of(text_col).alias("text")).join(F.broadcast(chosen), "id")  # train_rows bounds it
-    rows = texts.select("label", "text").mapInArrow(tidied(_features), "label int, lines binary").collect()
+    made = pin(texts.select("label", "text", F.xxhash64("id").alias("place")).mapInArrow(tidied(_features), "label int, place long, n long, lines binary"))
+    few = made.where(F.col("n") <= max(1, train_lines // 20))
+    upto, last = 0, -(1 << 63)
+    for place, n in few.groupBy("place").agg(F.sum("n")).orderBy("place").collect():  # two numbers a document, train_rows at most
+        if upto + n > train_lines:
+            break
+        upto, last = upto + n, place
+    rows = few.where(F.col("place") <= last).select("label", "lines").collect()
     rows.sort(key=lambda r: (r["label"], bytes(r["lines"])))  # the same fit, whatever order tasks end in
     each = [np.frombuffer(r["lines"], np.float32).reshape(-1, N_OWN + 1) for r in rows]
     table = np.concatenate(each) if each else np.zeros((0, N_OWN + 1), np.float32)
