@@ -136,3 +136,18 @@ def distance(a, b):
 def near_lines(a, b):
     """An edit for every ten characters of the shorter line, two at most."""
     return abs(len(a) - len(b)) <= 2 and distance(a, b) <= min(2, min(len(a), len(b)) // 10)
+
+
+def sketch(text, words=5, share=0.25):
+    """Signed hashes of five-word shingles below a quarter of the range, or the least: the hash of a word seeds that of the
+    next number."""
+    signed = lambda h: h - (1 << 64) if h >> 63 else h
+    found = [xxhash.xxh64_intdigest(w.encode(), 42) for w in re.findall(r"[^\x20\x09-\x0D]+", text.translate(FOLD))]
+    every = set()
+    for i in range(max(1, len(found) - words + 1)):
+        seed = 42
+        for h in found[i : i + words]:
+            seed = xxhash.xxh64_intdigest(h.to_bytes(8, "little"), seed)
+        every.add(signed(seed))
+    low = {h for h in every if h < -(1 << 63) + int(share * (1 << 64))}
+    return low or {min(every)}

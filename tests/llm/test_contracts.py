@@ -139,6 +139,14 @@ def test_op10_edits(spark, small, docs):
     rows = QUERIES["op10_fingerprints"](spark, small).collect()
     assert {r.doc_id: (r.n_chars, r.edited_sha256) for r in rows} == want and len(rows) == len(docs)
     assert all(0 <= r.near_edited <= 1 and 0 <= r.near_next <= 1 and r.fingerprint for r in rows)
+    order = [(d, t or "") for d, t in sorted(docs)]
+    made = [brute.sketch(t) for _, t in order]
+    for k, (d, t) in enumerate(order):
+        r, other, half = next(x for x in rows if x.doc_id == d), made[(k + 1) % len(order)], len(t) // 2
+        new = brute.sketch(t[: len(t) - half] + order[(k + 1) % len(order)][1][:half])
+        assert r.fingerprint == " ".join(f"{h & (1 << 64) - 1:X}".lower() for h in sorted(made[k]))
+        assert abs(r.near_next - len(made[k] & other) / len(made[k] | other)) < 1e-12 and abs(r.near_edited - len(made[k] & new) / len(made[k] | new)) < 1e-12
+        assert abs(r.in_next - len(made[k] & other) / len(made[k])) < 1e-12 and abs(r.in_edited - len(made[k] & new) / len(made[k])) < 1e-12
     by_text = {}
     for r in rows:
         by_text.setdefault(dict(docs)[r.doc_id], set()).add(r.fingerprint)

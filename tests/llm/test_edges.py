@@ -499,6 +499,32 @@ def test_fingerprints_estimate_containment(spark):
     assert abs(len(fps[0]) / (20_000 / 4) - 1) < 0.15
 
 
+def test_merged_fingerprints_are_those_of_both(spark):
+    rng = random.Random(17)
+    rows = [(k, " ".join(f"w{rng.randrange(30)}" for _ in range(rng.randint(0, 12)))) for k in range(80)]
+    made = fingerprints.fingerprints(spark.createDataFrame(rows, "doc_id long, text string"))
+    pairs = made.alias("a").join(made.alias("b"), F.col("b.doc_id") == F.col("a.doc_id") + 1).select(F.col("a.text").alias("x"), F.col("b.text").alias("y"), fingerprints.merge(F.col("a.fingerprint"), F.col("b.fingerprint")).alias("m"))
+    alone = 0
+    for r in pairs.collect():
+        both, limit = brute.sketch(r.x) | brute.sketch(r.y), fingerprints.limit_of(fingerprints.FRACTION)
+        want = {h for h in both if h < limit} or {min(both)}
+        alone += len(both) != len(want)
+        assert r.m == sorted(want)
+    assert alone
+
+
+def test_quality_bounds_the_lines_it_learns_from(spark, tmp_path):
+    good, bad = "A plain line of words that read well.\n", "!! $$ 99 || ##\n"
+    rows = [(k, (good if k % 2 else bad) * (300 if k < 4 else 3)) for k in range(60)]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/d")
+    given = spark.read.parquet(f"{tmp_path}/d")
+    labels = spark.createDataFrame([(k, k % 2) for k, _ in rows], "doc_id long, quality int")
+    field = quality.train(given, labels, train_lines=100)
+    assert field.constant is None
+    told = {r.id: r.predicted for r in quality.score(given, field, threshold=0.5).collect()}
+    assert sum(told[k] == k % 2 for k, _ in rows) > 55
+
+
 def test_pipeline_against_brute_force(spark, small):
     """Every stage on its predecessor's rows, by plain Python."""
     from tokenblocks.llm.shared import table

@@ -4,13 +4,16 @@ A text, A-Z lower-cased, is split at white space; each run of `words` words (a s
 64 bits, and every distinct hash below a fixed fraction of the range is retained. The threshold is the same for all
 documents, so sketches of very unequal documents compare: the retained part of one that lies in the other estimates
 containment, and the sketch of a union is the union of sketches (`merge`). A text of few words may retain nothing; it
-then keeps its least hash, so no text has an empty fingerprint, and equal texts have equal ones.
+then keeps its least hash, so no text has an empty fingerprint, and equal texts have equal ones. `merge` drops a least
+hash that only stood in.
 
 All steps are built-in functions. Neighbours in the order of ids are found without a global sort: ids are cut into
 ranges at quantiles, each range is sorted on its own, and the first document of a range is also dealt to the range
-before it. Texts are shuffled once.
+before it. Texts are shuffled once. A range has some 2,000 rows, more beyond half a billion documents or where ids
+repeat, and is sorted on disk if need be.
 
-Defined cases: null text is empty (one shingle, the empty string); null ids come first; rows with the same id are
+Defined cases: null text is empty (one shingle, the empty string); very long texts are whole; ids are read as longs,
+others count as null; null ids come first; rows with the same id are
 ordered by a hash of their text; the document after the last is the first, which is the document itself where there is only one; an
 empty table gives no rows; other columns are not looked at.
 """
@@ -22,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .shared import pin, text_of
 
-WORDS, FRACTION, ROWS_PER_RANGE, MOST_RANGES, COARSE = 5, 1 / 4, 2000, 16_384, 64
+WORDS, FRACTION, ROWS_PER_RANGE, MOST_RANGES, COARSE = 5, 1 / 4, 2000, 1 << 18, 64
 
 
 def word_hashes(text: Column) -> Column:
@@ -31,9 +34,14 @@ def word_hashes(text: Column) -> Column:
     return F.transform(F.filter(F.split(lower, r"[\x20\x09-\x0D]+"), lambda w: w != ""), lambda w: F.xxhash64(w))
 
 
+def limit_of(fraction: float) -> int:
+    """Hashes below it are retained."""
+    return int(-(1 << 63) + fraction * (1 << 64))
+
+
 def add_fingerprint(rows: DataFrame, text: Column, name: str, words: int = WORDS, fraction: float = FRACTION) -> DataFrame:
     """rows with the fingerprint of a text: the sorted hashes of its shingles below the threshold, or the least one."""
-    limit = int(-(1 << 63) + fraction * (1 << 64))
+    limit = limit_of(fraction)
     h = F.col("__hashes")
     shingle = lambda i: F.xxhash64(*[F.get(h, i + k) for k in range(words)])  # noqa: E731  nulls where a text has fewer words
     rows = rows.withColumn("__hashes", word_hashes(text))
@@ -43,9 +51,11 @@ def add_fingerprint(rows: DataFrame, text: Column, name: str, words: int = WORDS
     return rows.withColumn(name, made).drop("__hashes", "__every", "__low", "__least")
 
 
-def merge(a: Column, b: Column) -> Column:
-    """The fingerprint of two documents taken together."""
-    return F.sort_array(F.array_union(a, b))
+def merge(a: Column, b: Column, fraction: float = FRACTION) -> Column:
+    """The fingerprint of two documents taken together: a least hash that stood in for none goes where there are others."""
+    both = F.sort_array(F.array_union(a, b))
+    low = F.filter(both, lambda x: x < limit_of(fraction))
+    return F.when(F.size(low) > 0, low).otherwise(F.slice(both, 1, 1))
 
 
 def containment(a: Column, b: Column) -> Column:
@@ -65,7 +75,7 @@ def shown(fingerprint: Column) -> Column:
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, fraction: float = FRACTION) -> DataFrame:
     """One row per input row: doc_id, text, fingerprint (sorted array of hashes)."""
-    rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), text_of(text_col).alias("text"))
+    rows = docs.select(F.expr(f"try_cast(`{id_col}` as long)").alias("doc_id"), text_of(text_col).alias("text"))
     return add_fingerprint(rows, F.col("text"), "fingerprint", words, fraction)
 
 
@@ -111,12 +121,13 @@ def with_next(rows: DataFrame, follow: list[str]) -> DataFrame:
 
 def edited(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, fraction: float = FRACTION) -> DataFrame:
     """One row per input row: doc_id, n_chars, edited (the text with its second half replaced by the start of the next
-    document), fingerprint, edited_fingerprint, near_edited, near_next (Jaccard estimates)."""
+    document), fingerprint, edited_fingerprint, near_edited, near_next (Jaccard estimates), in_edited, in_next (estimates of
+    the share of the text's shingles that the other has)."""
     rows = with_next(fingerprints(docs, id_col, text_col, words, fraction), ["text", "fingerprint"])
     n = F.length("text").cast("long")
     rows = rows.select(
-        "doc_id", n.alias("n_chars"), "fingerprint", likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"),
+        "doc_id", n.alias("n_chars"), "fingerprint", likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"), containment(F.col("fingerprint"), F.col("next_fingerprint")).alias("in_next"),
         F.expr("concat(left(text, length(text) - length(text) div 2), left(next_text, length(text) div 2))").alias("edited"),
     )
     rows = add_fingerprint(rows, F.col("edited"), "edited_fingerprint", words, fraction)
-    return rows.withColumn("near_edited", likeness(F.col("fingerprint"), F.col("edited_fingerprint")))
+    return rows.withColumns({"near_edited": likeness(F.col("fingerprint"), F.col("edited_fingerprint")), "in_edited": containment(F.col("fingerprint"), F.col("edited_fingerprint"))})

@@ -75,7 +75,7 @@ def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     made = fingerprints.edited(table(spark, sf_dir, "documents"))
     shown = fingerprints.shown
-    return made.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), shown(F.col("fingerprint")).alias("fingerprint"), shown(F.col("edited_fingerprint")).alias("edited_fingerprint"), "near_edited", "near_next")
+    return made.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), shown(F.col("fingerprint")).alias("fingerprint"), shown(F.col("edited_fingerprint")).alias("edited_fingerprint"), "near_edited", "near_next", "in_edited", "in_next")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
