@@ -41,7 +41,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import connected_components, fresh, pin, text_of, tidied, with_row_id
+from .shared import connected_components, fresh, pin, stored, text_of, tidied, with_row_id
 from .simhash import hook
 
 TAU, LEAST_CHARS, PER_EDIT, TILE, HOT, SALTS = 2, 10, 10, 4096, 32, 64
@@ -141,7 +141,7 @@ def named_lines(docs: DataFrame) -> DataFrame:
     """(row, doc_id, text) -> (line, text, rows, docs, nos): equal lines, and only those, have the same number; each
     distinct line has its text once."""
     gathered = docs.mapInArrow(tidied(_gather), "text string, rows array<long>, docs array<long>, nos array<int>")
-    return pin(gathered.repartition("text").sortWithinPartitions("text").mapInArrow(tidied(_name), "line long, text string, rows array<long>, docs array<long>, nos array<int>"))
+    return stored(gathered.repartition("text").sortWithinPartitions("text").mapInArrow(tidied(_name), "line long, text string, rows array<long>, docs array<long>, nos array<int>"))
 
 
 def _sign(tau: int, hot: int):
