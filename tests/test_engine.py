@@ -85,7 +85,7 @@ def test_archive_prunes_and_restores(spark, small, tmp_path):
     archive.write(df, path, order=["o_orderkey"], tokens_per_block=100, plan={"o_orderstatus": ("bz2", "auto", None)}, day="2024-01-02")
     back = archive.read(spark, path, df.schema)
     assert back.exceptAll(df).count() == df.exceptAll(back).count() == 0
-    stored = spark.read.parquet(path)
+    stored = archive.index(spark, path)
     few = archive.matching_blocks(stored, "o_orderkey", "<", 150).count()
     assert 0 < few < stored.select("block_id").distinct().count() / 2
     got = archive.read(spark, path, df.schema, ["o_totalprice"], [("o_orderkey", "<", 150), ("o_orderstatus", "=", "F")])
@@ -229,3 +229,66 @@ def test_short_names(spark, small):
     assert all(callable(getattr(tb, n)) for n in tb.__all__)
     spread = tb.encode(df, tokens_per_block=300, spread=True)
     assert tb.decode(spread, df.schema).exceptAll(df).count() == 0 and spread.select("block_id").distinct().count() == 5
+
+
+def test_bounds_lose_no_match(spark, tmp_path):
+    """Neighbours of integers that doubles can't tell apart, NaN, infinities, decimals and nulls, on every operator."""
+    big, nan = 1 << 53, float("nan")
+    rows = [(k, v, d, m) for k, (v, d, m) in enumerate([(big + 1, nan, "0.1"), (big, 1.5, "-5.25"), (-big - 1, float("-inf"), None), (None, None, "99999999999999999999.01"), ((1 << 63) - 1, float("inf"), "7"), (3, nan, "0")])]
+    df = spark.createDataFrame(rows, "k long, v long, d double, m string").selectExpr("k", "v", "d", "cast(m as decimal(38,2)) m")
+    archive.write(df.repartition(2), f"{tmp_path}/a", tokens_per_block=1)
+    for column, values in {"v": [big, big + 1, -big - 1, (1 << 63) - 1, 4], "d": [1.5, nan, float("inf"), 0.0], "m": [0, 7, 5]}.items():
+        for op, sign in {"=": "=", "<": "<", "<=": "<=", ">": ">", ">=": ">="}.items():
+            for value in values:
+                literal = F.lit(value)
+                c = F.col(column)
+                want = df.where({"=": c == literal, "<": c < literal, "<=": c <= literal, ">": c > literal, ">=": c >= literal}[sign])
+                got = archive.read(spark, f"{tmp_path}/a", df.schema, ["k"], [(column, op, value)])
+                assert sorted(r.k for r in got.collect()) == sorted(r.k for r in want.collect()), (column, op, value)
+
+
+def test_stream_reads_every_file_once_whatever_its_name(spark, tmp_path):
+    """Appends between batches, with names that sort before those already read."""
+    from tokenblocks.sources import datasource
+
+    datasource.register(spark)
+    path, seen = f"{tmp_path}/a", []
+    for round_ in range(4):
+        rows = spark.createDataFrame([(100 * round_ + k, f"r{k}") for k in range(4)], "k long, t string").repartition(2)
+        rows.write.format("blockarchive").option("path", path).mode("append").save()
+        stream = spark.readStream.format("blockarchive").option("path", path).option("schema", "k long, t string").load()
+        stream.writeStream.foreachBatch(lambda df, _: seen.extend(r.k for r in df.collect())).option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start().awaitTermination(60)
+    assert sorted(seen) == sorted(100 * r + k for r in range(4) for k in range(4))
+
+
+def test_two_readers_share_a_log(tmp_path):
+    import threading
+
+    from tokenblocks.sources import datasource
+
+    for k in range(20):
+        (tmp_path / f"{k:02d}.parquet").write_bytes(b"")
+    found = []
+    workers = [threading.Thread(target=lambda: found.append(datasource.FileLog(str(tmp_path), "x").advance())) for _ in range(8)]
+    [w.start() for w in workers]
+    [w.join() for w in workers]
+    listed = [f for files in datasource.FileLog(str(tmp_path), "x").entries().values() for f in files]
+    assert len(listed) == len(set(listed)) == 20
+
+
+def test_a_read_opens_only_what_it_needs(spark, tmp_path):
+    df = spark.range(20_000).selectExpr("id k", "id % 7 a", "cast(id as string) b", "uuid() c")
+    for part in range(10):
+        archive.write(df.where(f"k div 2000 = {part}").coalesce(1), f"{tmp_path}/a", tokens_per_block=500)
+    where = [("k", ">=", 9000), ("k", "<", 9100)]
+    picked = archive.select(spark, f"{tmp_path}/a", ["a"], where)
+    files = [f for f in picked.inputFiles() if "_index" not in f]
+    assert {f.split("stream=")[1].split("/")[0] for f in files} == {"k", "a"}
+    assert len(files) < 0.2 * archive.index(spark, f"{tmp_path}/a").select("file").distinct().count()
+    read, every = archive.scan_cost(spark, f"{tmp_path}/a", ["a"], where).first()
+    assert 0 < read * 10 < every
+    got = archive.read(spark, f"{tmp_path}/a", df.schema, ["a"], where)
+    assert sorted(r.a for r in got.collect()) == sorted(k % 7 for k in range(9000, 9100))
+    assert archive.read(spark, f"{tmp_path}/a", df.schema, ["a"], [("k", ">", 50_000)]).count() == 0
+    many = archive.decode(archive.select(spark, f"{tmp_path}/a", ["a"], where, most=0), df.schema, ["a"], where, {c: None for c in df.columns})
+    assert sorted(r.a for r in many.collect()) == sorted(r.a for r in got.collect())

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import math
+import sys
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -30,8 +33,31 @@ def topological(streams: list[str], parents: dict[str, str | None]) -> list[str]
     return closure(streams, {s: p for s, p in parents.items() if p in streams})
 
 
+def around(value: float) -> tuple[float, float]:
+    """The doubles next to a number on either side; twice itself where it is one."""
+    try:
+        near = float(value)
+    except OverflowError:
+        return (sys.float_info.max, math.inf) if value > 0 else (-math.inf, -sys.float_info.max)
+    if not math.isfinite(near) or near == value:
+        return near, near
+    return (near, math.nextafter(near, math.inf)) if near < value else (math.nextafter(near, -math.inf), near)
+
+
 def may_hold(op: str, value: object) -> Column:
-    """Whether a block whose values lie in [min_value, max_value] may hold a value that passes `op`."""
-    low, high, v = F.col("min_value"), F.col("max_value"), F.lit(value)
-    kept = {"=": (low <= v) & (high >= v), "<": low < v, "<=": low <= v, ">": high > v, ">=": high >= v}[op]
-    return F.coalesce(kept, F.lit(False))
+    """Whether a block whose values lie in [min_value, max_value] may hold a value that passes `op`. Bounds and numbers that
+    doubles can't tell apart are taken to match; a block without bounds may hold anything unless all of it is null."""
+    low, high = F.col("min_value"), F.col("max_value")
+    down, up = map(F.lit, around(value) if isinstance(value, (int, float)) and not isinstance(value, bool) else (value, value))
+    kept = {"=": (low <= up) & (high >= down), "<": low < up, "<=": low <= up, ">": high > down, ">=": high >= down}[op]
+    return F.coalesce(kept, F.lit(True)) & (F.col("n_nulls") < F.col("n_tokens"))
+
+
+def holds(op: str, value: object, low: object, high: object) -> bool:
+    """The same for one block at hand. NaN ranks above all numbers."""
+    if low is None:
+        return True
+    rank = lambda x: (x != x, 0.0 if x != x else x)  # noqa: E731, PLR0124
+    down, up = around(value) if isinstance(value, (int, float)) and not isinstance(value, bool) else (value, value)
+    low, high, down, up = map(rank, (low, high, down, up))
+    return {"=": low <= up and high >= down, "<": low < up, "<=": low <= up, ">": high > down, ">=": high >= down}[op]

@@ -14,7 +14,7 @@ from . import workloads
 from .functions import framing as fr
 from .functions.kernels import coders, container
 from .operators import blocks, codecs, correlate, layouts, lightweight, lossy, measures, relational, streams, tabular, train
-from .plans.lineage import pin, shared_dir
+from .plans.lineage import forget_at_exit, pin, shared_dir
 from .sources import archive, io
 from .streaming import blocks as streaming
 
@@ -479,15 +479,49 @@ def archive_roundtrip(spark, sf_dir):
     return archive.decode(*_archived(spark, sf_dir))
 
 
+_STORED: dict[tuple[str, str], str] = {}
+
+
+def _stored(spark, sf_dir) -> str:
+    """The folder of an archive of all columns of lineitem in key order, written once a session."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _STORED:
+        path = f"{shared_dir(spark)}/lineitem-{uuid.uuid4()}"
+        forget_at_exit(spark, path)
+        plan = {"l_linestatus": ("cot", "auto", "l_returnflag")}
+        archive.write(io.table(spark, sf_dir, "lineitem"), path, order=["l_orderkey", "l_linenumber"], tokens_per_block=4096, plan=plan)
+        _STORED[key] = path
+    return _STORED[key]
+
+
+def _one_percent(spark, sf_dir) -> tuple[list[str], list[tuple[str, str, object]]]:
+    low, high = io.table(spark, sf_dir, "lineitem").agg(F.min("l_orderkey"), F.max("l_orderkey")).first()
+    middle = (low + high) // 2
+    return ["l_orderkey", "l_quantity"], [("l_orderkey", ">=", middle), ("l_orderkey", "<", middle + (high - low) // 100)]
+
+
 @query("SELECT l_orderkey, l_linestatus FROM lineitem WHERE l_orderkey >= 1000 AND l_orderkey < 2000")
 def archive_pruned_scan(spark, sf_dir):
-    return archive.decode(*_archived(spark, sf_dir), ["l_orderkey", "l_linestatus"], [("l_orderkey", ">=", 1000), ("l_orderkey", "<", 2000)])
+    """Two streams, and the predictor of one, of a stored archive, in the blocks that may hold the keys."""
+    schema = io.table(spark, sf_dir, "lineitem").schema
+    return archive.read(spark, _stored(spark, sf_dir), schema, ["l_orderkey", "l_linestatus"], [("l_orderkey", ">=", 1000), ("l_orderkey", "<", 2000)])
+
+
+@query("SELECT 2 AS streams, count(*) FILTER (l_orderkey >= (lo + hi) // 2 AND l_orderkey < (lo + hi) // 2 + (hi - lo) // 100) AS n, true AS below_a_tenth FROM lineitem, (SELECT min(l_orderkey) AS lo, max(l_orderkey) AS hi FROM lineitem)")
+def archive_scanned_bytes(spark, sf_dir):
+    """Stored bytes of the row groups that a read of two streams and a hundredth of the keys takes, against all."""
+    path, schema = _stored(spark, sf_dir), io.table(spark, sf_dir, "lineitem").schema
+    columns, where = _one_percent(spark, sf_dir)
+    cost = archive.scan_cost(spark, path, columns, where)
+    read, every = cost.first()
+    return archive.read(spark, path, schema, columns, where).agg(F.lit(2).alias("streams"), F.count("*").alias("n"), F.lit(read * 10 < every).alias("below_a_tenth"))
 
 
 @query("SELECT l_orderkey, l_returnflag FROM lineitem")
 def archive_files(spark, sf_dir):
     """Written as files, read back with the streams that are asked for."""
     path = f"{shared_dir(spark)}/archive-{uuid.uuid4()}"
+    forget_at_exit(spark, path)
     df = io.table(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_returnflag"])
     archive.write(df, path, tokens_per_block=16_384, per_block=["zlib", "store"])
     return archive.read(spark, path, df.schema, ["l_orderkey", "l_returnflag"])

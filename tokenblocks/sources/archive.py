@@ -3,16 +3,23 @@
 Encoding without an order needs no shuffle: a task cuts the rows it reads into blocks and packs all their streams. With
 an order there is one range exchange. Decoding gathers the rows of a block, which are packed and small, and reads only
 the closure of the wanted streams, in blocks that the statistics of the filters don't rule out.
+
+On disk an archive has a directory a data set, day and stream, with files of small row groups, and an index of all
+blocks without payloads in `_index`. A write is in the archive once it is in the index. A read takes the predictors and the
+surviving blocks from the index, then opens only the files that hold them, and in these only their row groups.
 """
 
 from __future__ import annotations
 
+import math
 import uuid
 import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
+import pyarrow.fs as pafs
+import pyarrow.parquet as pq
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -31,6 +38,8 @@ _ARROW = pa.schema([
     ("min_value", pa.string()), ("max_value", pa.string()), ("min_number", pa.float64()), ("max_number", pa.float64()), ("crc32", pa.int64()), ("encode_ns", pa.int64()), ("payload", pa.binary()),
 ])
 
+ROW_GROUP_BYTES, LISTED = 1 << 20, 10_000
+
 #: stream -> (codec, framing, parent)
 Plan = dict[str, tuple[str, str, str | None]]
 
@@ -48,14 +57,16 @@ def _bounds(values: pa.Array) -> tuple[str | None, str | None, float | None, flo
     if pa.types.is_binary(values.type) or not len(values) or values.null_count == len(values):
         return None, None, None, None
     found = pc.min_max(values)
-    low, high = found["min"], found["max"]
+    low, high = found["min"].as_py(), found["max"].as_py()
     if pa.types.is_string(values.type) or pa.types.is_large_string(values.type):
-        return low.as_py()[:64], high.as_py()[:64] + ("\U0010ffff" if len(high.as_py()) > 64 else ""), None, None
+        return low[:64], high[:64] + ("\U0010ffff" if len(high) > 64 else ""), None, None
     if pa.types.is_temporal(values.type):
-        whole = pa.int64() if values.type.bit_width == 64 else pa.int32()
-        found = pc.min_max(values.view(whole))
-        return str(low.as_py()), str(high.as_py()), float(found["min"].as_py()), float(found["max"].as_py())
-    return str(low.as_py()), str(high.as_py()), float(low.as_py()), float(high.as_py())
+        whole = pc.min_max(values.view(pa.int64() if values.type.bit_width == 64 else pa.int32()))
+        return str(low), str(high), planner.around(whole["min"].as_py())[0], planner.around(whole["max"].as_py())[1]
+    if pa.types.is_floating(values.type) and pc.any(pc.is_nan(values)).as_py():  # above all numbers
+        numbers = values.filter(pc.invert(pc.is_nan(values)))
+        low, high = (pc.min(numbers).as_py() if len(numbers) > numbers.null_count else math.nan), math.nan
+    return str(low), str(high), planner.around(low)[0], planner.around(high)[1]
 
 
 def encode_block(block: pa.Table, plan: Plan, names: tuple[str, str], block_id: int, per_block: list[str] | None = None) -> list[tuple]:
@@ -181,24 +192,91 @@ def matching_blocks(archive: DataFrame, column: str, op: str, value: object) ->
     """Blocks whose statistics of a stream may hold a match."""
     stats = archive.where(F.col("stream") == column)
     if isinstance(value, (int, float)) and not isinstance(value, bool):
-        stats = stats.select("write_id", "block_id", F.col("min_number").alias("min_value"), F.col("max_number").alias("max_value"))
+        stats = stats.select("write_id", "block_id", "n_tokens", "n_nulls", F.col("min_number").alias("min_value"), F.col("max_number").alias("max_value"))
     return stats.where(planner.may_hold(op, value)).select("write_id", "block_id")
 
 
+def _store(made: DataFrame, path: str, write_id: str) -> None:
+    """Appends archive rows with a day, then enters their blocks in the index, with the files that hold them."""
+    spark = made.sparkSession
+    made.write.mode("append").partitionBy("dataset", "day", "stream").option("compression", "uncompressed").option("parquet.block.size", ROW_GROUP_BYTES).parquet(path)
+    new = spark.read.schema(f"{SCHEMA}, day string").parquet(path).where(F.col("write_id") == write_id)
+    index = new.select(*[c for c in new.columns if c != "payload"], F.col("_metadata.file_path").alias("file"))
+    index.write.mode("append").partitionBy("dataset", "day").parquet(f"{path}/_index")
+
+
 def write(df: DataFrame, path: str, *, day: str | None = None, **options: object) -> None:
-    """Packs df into an archive under path, one directory a dataset and day; payloads are packed already."""
-    made = encode(df, **options).withColumn("day", F.lit(day or "all"))
-    made.write.mode("append").partitionBy("dataset", "day").option("compression", "uncompressed").parquet(path)
+    """Packs df into an archive under path."""
+    write_id = options.setdefault("write_id", uuid.uuid4().hex)
+    _store(encode(df, **options).withColumn("day", F.lit(day or "all")), path, write_id)
 
 
-def read(spark: SparkSession, path: str, schema: T.StructType, columns: list[str] | None = None, where: list[tuple[str, str, object]] | None = None, dataset: str | None = None, days: list[str] | None = None) -> DataFrame:
-    """Rows of an archive; only the needed partitions, streams and blocks are read."""
-    stored = spark.read.parquet(path)
+def index(spark: SparkSession, path: str, dataset: str | None = None, days: list[str] | None = None) -> DataFrame:
+    """The blocks of an archive without their payloads, with the files that hold them."""
+    fields = SCHEMA.replace(", payload binary", "")
+    found = spark.read.schema(f"{fields}, day string, file string").parquet(f"{path}/_index")
     if dataset is not None:
-        stored = stored.where(F.col("dataset") == dataset)
-    if days is not None:
-        stored = stored.where(F.col("day").isin(days))
-    return decode(stored, schema, columns, where)
+        found = found.where(F.col("dataset") == dataset)
+    return found if days is None else found.where(F.col("day").isin(days))
+
+
+def _surviving(spark: SparkSession, path: str, columns: list[str], where: list[tuple[str, str, object]] | None, dataset: str | None, days: list[str] | None) -> tuple[DataFrame, list[str], dict[str, str | None]]:
+    """Index rows that a read needs, its streams, and all predictors."""
+    blocks_ = index(spark, path, dataset, days)
+    parents = {r["stream"]: r["parent"] for r in blocks_.select("stream", "parent").distinct().collect()}  # one row a stream
+    streams = planner.closure(list(dict.fromkeys([*columns, *[c for c, _, _ in where or []]])), parents)
+    kept = blocks_.where(F.col("stream").isin(streams))
+    for column, op, value in where or []:
+        kept = kept.join(matching_blocks(blocks_, column, op, value), ["write_id", "block_id"], "left_semi")
+    return kept, streams, parents
+
+
+def select(spark: SparkSession, path: str, columns: list[str], where: list[tuple[str, str, object]] | None = None, dataset: str | None = None, days: list[str] | None = None, most: int = LISTED) -> DataFrame:
+    """The archive rows that a read of columns has to unpack. Up to `most` files and blocks are named in the scan, so that
+    others aren't opened; beyond it the scan takes whole streams and a join leaves the blocks out."""
+    kept, streams, _ = _surviving(spark, path, columns, where, dataset, days)
+    reader = spark.read.schema(f"{SCHEMA}, day string").option("basePath", path)
+    files = [r["file"] for r in kept.select("file").distinct().limit(most + 1).collect()] if where else []
+    ids = [r["block_id"] for r in kept.select("block_id").distinct().limit(most + 1).collect()] if where else []
+    if where and not files:
+        return reader.parquet(path).where("false")
+    if where and len(files) <= most and len(ids) <= most:
+        stored = reader.parquet(*files).where(F.col("block_id").between(min(ids), max(ids)) & F.col("block_id").isin(ids))
+    else:
+        stored = reader.parquet(path)
+    stored = stored.where(F.col("stream").isin(streams))
+    return stored.join(kept.select("write_id", "block_id").distinct(), ["write_id", "block_id"], "left_semi")
+
+
+def scan_cost(spark: SparkSession, path: str, columns: list[str], where: list[tuple[str, str, object]] | None = None) -> DataFrame:
+    """read_bytes, all_bytes: stored bytes of the row groups that a read has to take, by the footers of the files, and of all."""
+    kept, _, _ = _surviving(spark, path, columns, where, None, None)
+    wanted = kept.groupBy("file").agg(F.min("block_id").alias("low"), F.max("block_id").alias("high"))
+    every = index(spark, path).select("file").distinct().join(wanted, "file", "left")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            read, all_ = [], []
+            for file, low, high in zip(*(batch.column(k).to_pylist() for k in range(3))):
+                fs, name = pafs.FileSystem.from_uri(file)
+                meta = pq.ParquetFile(name, filesystem=fs).metadata
+                at, mine, total = [meta.schema.names.index("block_id")], 0, 0
+                for g in (meta.row_group(k) for k in range(meta.num_row_groups)):
+                    size = sum(g.column(c).total_compressed_size for c in range(g.num_columns))
+                    known = g.column(at[0]).statistics
+                    mine += size if low is not None and known.max >= low and known.min <= high else 0
+                    total += size
+                read.append(mine)
+                all_.append(total)
+            yield pa.RecordBatch.from_arrays([pa.array(read, pa.int64()), pa.array(all_, pa.int64())], names=["read_bytes", "all_bytes"])
+
+    return every.select("file", "low", "high").mapInArrow(run, "read_bytes long, all_bytes long").agg(F.sum("read_bytes").alias("read_bytes"), F.sum("all_bytes").alias("all_bytes"))
+
+
+def read(spark: SparkSession, path: str, schema: T.StructType, columns: list[str] | None = None, where: list[tuple[str, str, object]] | None = None, dataset: str | None = None, days: list[str] | None = None) -> DataFrame:
+    """Rows of an archive; only the files and row groups of the needed streams and blocks are read."""
+    parents = {r["stream"]: r["parent"] for r in index(spark, path, dataset, days).select("stream", "parent").distinct().collect()}
+    return decode(select(spark, path, list(columns or schema.names), where, dataset, days), schema, columns, where, parents)
 
 
 def create_view(spark: SparkSession, path: str, schema: T.StructType, name: str) -> None:
@@ -207,10 +285,11 @@ def create_view(spark: SparkSession, path: str, schema: T.StructType, name: str)
 
 def recompress(spark: SparkSession, path: str, out: str, schema: T.StructType, older_than: str, plan: Plan, dataset: str = "data") -> None:
     """Writes what is older than a day anew, with the plan for cold data; younger days are copied as they are."""
-    stored = spark.read.parquet(path)
-    young = stored.where(F.col("day") >= older_than)
-    young.write.mode("append").partitionBy("dataset", "day").option("compression", "uncompressed").parquet(out)
-    for row in stored.where(F.col("day") < older_than).select("day").distinct().orderBy("day").collect():  # one row a day
+    blocks_ = index(spark, path, dataset)
+    young = spark.read.schema(f"{SCHEMA}, day string").parquet(path).where((F.col("dataset") == dataset) & (F.col("day") >= older_than))
+    for row in blocks_.where(F.col("day") >= older_than).select("write_id").distinct().collect():  # one row a write
+        _store(young.where(F.col("write_id") == row["write_id"]), out, row["write_id"])
+    for row in blocks_.where(F.col("day") < older_than).select("day").distinct().orderBy("day").collect():  # one row a day
         write(read(spark, path, schema, dataset=dataset, days=[row["day"]]), out, day=row["day"], plan=plan, dataset=dataset)
 
 

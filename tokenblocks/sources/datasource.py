@@ -2,11 +2,15 @@
 
 Options: path (a folder that all executors see), schema (DDL of the rows) for reads, codec, tokens_per_block and order
 of streams for writes. With pushdown=true, filters on top-level columns skip blocks by their statistics; the session
-has to allow that (spark.sql.python.filterPushdown.enabled), and Spark applies the filters again to the rows.
+has to allow that (spark.sql.python.filterPushdown.enabled), and Spark applies the filters again to the rows. Streams
+keep a log of the files they have seen in the archive, under the name of the option log.
 """
 
 from __future__ import annotations
 
+import contextlib
+import json
+import os
 import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -23,6 +27,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 from ..operators import blocks, correlate
+from ..plans import planner
 from . import archive
 
 _OPS = {EqualTo: "=", LessThan: "<", LessThanOrEqual: "<=", GreaterThan: ">", GreaterThanOrEqual: ">="}
@@ -74,10 +79,9 @@ class _Rows:
     def _block(self, rows: list[dict], kinds: dict, arrow: pa.Schema) -> Iterator[pa.RecordBatch]:
         by = {r["stream"]: r for r in rows}
         for column, op, value in self.filters:
-            low, high = by[column]["min_number"], by[column]["max_number"]
-            if isinstance(value, str):
-                low, high = by[column]["min_value"], by[column]["max_value"]
-            if low is None or not {"=": low <= value <= high, "<": low < value, "<=": low <= value, ">": high > value, ">=": high >= value}[op]:
+            of = by[column]
+            low, high = (of["min_value"], of["max_value"]) if isinstance(value, str) else (of["min_number"], of["max_number"])
+            if of["n_nulls"] == of["n_tokens"] or not planner.holds(op, value, low, high):
                 return
         coded = {c: pa.string() if pa.types.is_decimal(k) else k for c, k in kinds.items()}
         values = correlate.decode_forest({s: r["payload"] for s, r in by.items()}, {s: r["parent"] for s, r in by.items()}, coded, list(kinds))
@@ -104,18 +108,61 @@ class PushdownReader(Reader):
             yield f  # statistics skip blocks only: Spark filters the rows
 
 
+class FileLog:
+    """What a stream of an archive has seen: numbered entries in `_log/<name>` that list files, each file once, in the order in
+    which they came to be seen. Offsets count entries, so files that are written later, whatever their names, come later.
+
+    An entry is written whole under another name, then put in its place: by a link that fails where the place is taken on a
+    local file system, by a move elsewhere, where one query at a time has to own a log."""
+
+    def __init__(self, path: str, name: str):
+        self.fs, root = pafs.FileSystem.from_uri(path) if "://" in path else (pafs.LocalFileSystem(), path)
+        self.path, self.root = path, f"{root.rstrip('/')}/_log/{name}"
+        self.seen: dict[int, list[str]] = {}
+
+    def entries(self) -> dict[int, list[str]]:
+        if self.fs.get_file_info(self.root).type != pafs.FileType.NotFound:
+            for f in self.fs.get_file_info(pafs.FileSelector(self.root)):
+                number = f.base_name.removesuffix(".json")
+                if number.isdigit() and int(number) not in self.seen:
+                    with self.fs.open_input_stream(f.path) as stream:
+                        self.seen[int(number)] = json.loads(stream.read())
+        return self.seen
+
+    def advance(self) -> int:
+        """Enters files that no entry lists yet; how many entries there are then."""
+        while True:
+            known = self.entries()
+            new = sorted(set(_files(self.path)) - {f for files in known.values() for f in files})
+            if not new:
+                return len(known)
+            self.fs.create_dir(self.root, recursive=True)
+            place = f"{self.root}/{len(known):020d}.json"
+            draft = f"{place}.{uuid.uuid4().hex}"
+            with self.fs.open_output_stream(draft) as out:
+                out.write(json.dumps(new).encode())
+            if isinstance(self.fs, pafs.LocalFileSystem):
+                with contextlib.suppress(FileExistsError):
+                    os.link(draft, place)
+                os.remove(draft)
+            elif self.fs.get_file_info(place).type == pafs.FileType.NotFound:
+                self.fs.move(draft, place)
+
+
 class StreamReader(DataSourceStreamReader):
     def __init__(self, schema: StructType, options: dict):
         self.schema, self.path = schema, options["path"]
+        self.log = options.get("log", "default")
 
     def initialOffset(self) -> dict:  # noqa: N802
-        return {"files": 0}
+        return {"entries": 0}
 
     def latestOffset(self) -> dict:  # noqa: N802
-        return {"files": len(_files(self.path))}
+        return {"entries": FileLog(self.path, self.log).advance()}
 
     def partitions(self, start: dict, end: dict) -> list[FilePart]:
-        return [FilePart(f) for f in _files(self.path)[start["files"] : end["files"]]]
+        known = FileLog(self.path, self.log).entries()
+        return [FilePart(f) for k in range(start["entries"], end["entries"]) for f in known[k]]
 
     def read(self, partition: FilePart) -> Iterator[pa.RecordBatch]:
         yield from _Rows(self.schema, self.path, []).of(partition.file)
