@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from tokenblocks import queries, sql, workloads
 from tokenblocks.functions.kernels import coders
-from tokenblocks.operators import blocks, codecs, correlate, lightweight, lossy, measures, streams, tabular, train
+from tokenblocks.operators import blocks, codecs, correlate, layouts, lightweight, lossy, measures, streams, tabular, train
 from tokenblocks.plans import planner
 from tokenblocks.sources import archive, datasource, io
 from tokenblocks.streaming import blocks as streaming
@@ -237,14 +237,20 @@ def test_bounds_lose_no_match(spark, tmp_path):
     rows = [(k, v, d, m) for k, (v, d, m) in enumerate([(big + 1, nan, "0.1"), (big, 1.5, "-5.25"), (-big - 1, float("-inf"), None), (None, None, "99999999999999999999.01"), ((1 << 63) - 1, float("inf"), "7"), (3, nan, "0")])]
     df = spark.createDataFrame(rows, "k long, v long, d double, m string").selectExpr("k", "v", "d", "cast(m as decimal(38,2)) m")
     archive.write(df.repartition(2), f"{tmp_path}/a", tokens_per_block=1)
+    blocks_ = archive.index(spark, f"{tmp_path}/a").cache()
+    of = {r.block_id: r.k for r in archive.decode(spark.read.schema(f"{archive.SCHEMA}, day string").parquet(f"{tmp_path}/a"), df.schema, ["k"], with_place=True).collect()}
     for column, values in {"v": [big, big + 1, -big - 1, (1 << 63) - 1, 4], "d": [1.5, nan, float("inf"), 0.0], "m": [0, 7, 5]}.items():
-        for op, sign in {"=": "=", "<": "<", "<=": "<=", ">": ">", ">=": ">="}.items():
+        for op in ("=", "<", "<=", ">", ">="):
             for value in values:
-                literal = F.lit(value)
-                c = F.col(column)
-                want = df.where({"=": c == literal, "<": c < literal, "<=": c <= literal, ">": c > literal, ">=": c >= literal}[sign])
-                got = archive.read(spark, f"{tmp_path}/a", df.schema, ["k"], [(column, op, value)])
-                assert sorted(r.k for r in got.collect()) == sorted(r.k for r in want.collect()), (column, op, value)
+                literal, c = F.lit(value), F.col(column)
+                want = {r.k for r in df.where({"=": c == literal, "<": c < literal, "<=": c <= literal, ">": c > literal, ">=": c >= literal}[op]).collect()}
+                kept = {of[r.block_id] for r in archive.matching_blocks(blocks_, column, op, value).collect()}
+                assert want <= kept, (column, op, value)
+                for r in blocks_.where(F.col("stream") == column).collect():
+                    if r.n_nulls < r.n_tokens and of[r.block_id] in want:
+                        assert planner.holds(op, value, r.min_number, r.max_number)
+    got = archive.read(spark, f"{tmp_path}/a", df.schema, ["k"], [("v", "<", big + 1), ("d", ">", 1.0)])
+    assert sorted(r.k for r in got.collect()) == [1, 5]
 
 
 def test_stream_reads_every_file_once_whatever_its_name(spark, tmp_path):
@@ -292,3 +298,59 @@ def test_a_read_opens_only_what_it_needs(spark, tmp_path):
     assert archive.read(spark, f"{tmp_path}/a", df.schema, ["a"], [("k", ">", 50_000)]).count() == 0
     many = archive.decode(archive.select(spark, f"{tmp_path}/a", ["a"], where, most=0), df.schema, ["a"], where, {c: None for c in df.columns})
     assert sorted(r.a for r in many.collect()) == sorted(r.a for r in got.collect())
+
+
+def test_nulls_and_separators_survive(spark):
+    rows = [(0, 0, "a\x1fb", None), (0, 1, None, "x"), (0, 2, "", "\x1e1"), (0, 3, "\x1e", "\x1e\x1f\x1e2"), (0, 4, "\x1e2", ""), (1, 0, None, None)]
+    df = spark.createDataFrame(rows, "block_id long, rid int, a string, b string")
+    for layout in (layouts.row_major, layouts.block_columns, layouts.column_major):
+        back = layouts.restore(layout(df, ["a", "b"], "zlib"), ["a", "b"]).select("a", "b")
+        assert back.exceptAll(df.select("a", "b")).count() == 0 and back.count() == len(rows), layout
+    codes = lightweight.dictionary(df, "a")
+    coded = lightweight.encode_dictionary(df, "a", codes)
+    assert coded.count() == len(rows) and coded.where("code is null").count() == 0
+    assert lightweight.decode_dictionary(coded.drop("a"), "a", codes).select("a", "b").exceptAll(df.select("a", "b")).count() == 0
+    for by, target in (("a", "b"), ("b", "a")):
+        out = lossy.categorical_code(df, target, by).select(by, lossy.categorical_decode(target).alias(target))
+        assert out.count() == len(rows) and out.exceptAll(df.select(by, target)).count() == 0
+    bitmaps = lightweight.null_bitmap(df, "a")
+    assert sorted((r.block_id, r.rid) for r in lightweight.present_rows(bitmaps).collect()) == sorted((x[0], x[1]) for x in rows if x[2] is not None)
+
+
+def test_huffman_cost_and_joint_codes(spark):
+    import collections
+    import heapq
+    import random
+
+    rng = random.Random(3)
+    for _ in range(50):
+        counts = [rng.randint(1, 6) for _ in range(rng.randint(1, 40))]
+        heap, want = list(counts), 0
+        heapq.heapify(heap)
+        while len(heap) > 1:
+            x = heapq.heappop(heap) + heapq.heappop(heap)
+            want += x
+            heapq.heappush(heap, x)
+        assert coders.huffman_cost(dict(collections.Counter(counts))) == (want or counts[0])
+    df = spark.createDataFrame([(rng.choice("abc"), rng.choice([None, "x", "y"])) for _ in range(300)], "a string, b string")
+    table = lightweight.pair_code_table(df, "a", "b").collect()
+    codes = [r.code for r in table]
+    assert len(set(codes)) == len(table) and not any(x != y and y.startswith(x) for x in codes for y in codes)
+    h = lightweight.pair_codes(df, "a", "b").first()
+    assert sum(r.n for r in table) == 300
+    assert sum(r.n * len(r.code) for r in table) / 300 < h.h_a + h.h_b + 1
+
+
+def test_records_of_other_letters_and_unrelated_columns():
+    rng = np.random.default_rng(1)
+    found = tabular.partition_columns(rng.integers(0, 256, (50, 9), dtype=np.uint8))
+    assert sorted(c for g in found.groups for c in g) == list(range(9))
+
+
+def test_as_of_takes_the_latest_earlier_row(spark):
+    left = spark.createDataFrame([(1, 5, "p"), (1, 10, "q"), (2, 1, "r")], "k int, t int, x string")
+    right = spark.createDataFrame([(1, 4, "a"), (1, 5, None), (1, 9, "c"), (2, 1, "d")], "k int, t int, v string")
+    from tokenblocks.operators import relational
+
+    got = {r.x: r.v for r in relational.as_of(left, right, "k", ["t"], ["v"]).collect()}
+    assert got == {"p": "a", "q": "c", "r": None}

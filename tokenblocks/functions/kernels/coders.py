@@ -428,3 +428,35 @@ def zero_share(ranks: np.ndarray) -> float:
 
 def runs(data: np.ndarray) -> int:
     return int(len(data) > 0) + int((data[1:] != data[:-1]).sum())
+
+
+def huffman_cost(values: dict[int, int]) -> int:
+    """Bits of a Huffman code over symbols, given how many symbols have each count: equal weights are joined in bulk."""
+    many = dict(values)
+    if sum(many.values()) == 1:
+        return sum(w * n for w, n in many.items())
+    heap, bits = sorted(many), 0
+    heapq.heapify(heap)
+
+    def put(weight: int, n: int) -> None:
+        if weight not in many:
+            heapq.heappush(heap, weight)
+        many[weight] = many.get(weight, 0) + n
+
+    while heap:
+        w = heapq.heappop(heap)
+        n = many.pop(w)
+        if n > 1:
+            bits += 2 * w * (n // 2)
+            put(2 * w, n // 2)
+        if n % 2:
+            if not heap:
+                break
+            other = heap[0]
+            many[other] -= 1
+            if not many[other]:
+                heapq.heappop(heap)
+                del many[other]
+            bits += w + other
+            put(w + other, 1)
+    return bits

@@ -181,10 +181,38 @@ def gains(sample: DataFrame, pairs: list[tuple[str, str]], order: list[str]) ->
     return dealt.groupBy("parent", "child").applyInPandas(measure, "parent string, child string, alone long, predicted long, gain long")
 
 
+def _leaf_bits(counts: pd.Series) -> float:
+    """Bits of the classes of one leaf, and of telling how often each occurs."""
+    n = counts.to_numpy(float)
+    total = n.sum()
+    return float(-(n * np.log2(n / total)).sum() + 0.5 * (len(n) - 1) * np.log2(total + 1))
+
+
+def tree_gains(rows: pd.DataFrame, target: str, features: list[str], depth: int = 2) -> dict[str, float]:
+    """feature -> bits that it saves in a classification tree of the target. A node splits by all values of the feature that
+    leaves the least bits, as long as that is less than before; features further down save what is left."""
+    filled, keys, out = rows.fillna("\0"), [], {}
+    bits = _leaf_bits(filled[target].value_counts()) if len(rows) else 0.0
+    for _ in range(depth):
+        best, name = bits, None
+        for f in features:
+            if f not in keys and f != target:
+                cells = filled.groupby([*keys, f, target], sort=False).size()
+                found = float(cells.groupby(level=list(range(len(keys) + 1)), sort=False).agg(_leaf_bits).sum())
+                if found < best:
+                    best, name = found, f
+        if name is None:
+            break
+        out[name] = bits - best
+        keys.append(name)
+        bits = best
+    return out
+
+
 def discover(df: DataFrame, streams: list[str], order: list[str], sample_rows: int = 20_000, lift: float = 0.05, rows_per_key: float = 4.0, depth: int = 4, method: str = "gain") -> dict[str, str | None]:
     """Parents of streams: a screen by dependency confidence, then measured gains on a bounded sample, then a branching.
 
-    method="tree": edges weighed by mutual information instead, as a dependency-tree learner would."""
+    method="tree": edges weighed by what the splits of a classification tree of each stream save, see `tree_gains`."""
     from ..plans.lineage import pin
 
     sample = pin(sample_blocks(df.select(*dict.fromkeys([*streams, *order])), order, sample_rows))
@@ -193,7 +221,8 @@ def discover(df: DataFrame, streams: list[str], order: list[str], sample_rows: i
     if not kept:
         return dict.fromkeys(streams)
     if method == "tree":
-        edges = [(r["a"], r["b"], r["mutual"] * sample_rows / 8) for r in mutual_information(sample, kept).collect()]
+        table = sample.select(*[F.col(c).cast("string").alias(c) for c in streams]).toPandas()  # sample_rows at most
+        edges = [(a, b, g / 8) for b in streams for a, g in tree_gains(table, b, [x for x, y in kept if y == b]).items()]
     else:
         edges = [(r["parent"], r["child"], float(r["gain"])) for r in gains(sample, kept, order).collect()]
     return branching([e for e in edges if math.isfinite(e[2])], streams, depth)

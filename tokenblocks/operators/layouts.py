@@ -4,12 +4,12 @@ from __future__ import annotations
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import codecs
 
-SEP = "\x1f"
+SEP, ESC = "\x1f", "\x1e"
 _KINDS = pa.schema([("block_id", pa.int64()), ("layout", pa.string()), ("codec", pa.string()), ("stream", pa.string()), ("n_tokens", pa.int32()), ("raw_bytes", pa.int64()), ("packed_bytes", pa.int64()), ("payload", pa.binary())])
 _OUT = "block_id long, layout string, codec string, stream string, n_tokens int, raw_bytes long, packed_bytes long, payload binary"
 
@@ -19,8 +19,21 @@ def _packed(block_id: int, layout: str, codec: str, stream: str, values: pa.Arra
     return {"block_id": block_id, "layout": layout, "codec": codec, "stream": stream, "n_tokens": made.tokens, "raw_bytes": made.raw_bytes, "packed_bytes": len(made.data), "payload": made.data}
 
 
+def shown(col: str) -> Column:
+    """A value as text that holds no separator: the escape character and the separator are escaped, null is an escape alone
+    that nothing else is."""
+    text = F.replace(F.col(col).cast("string"), F.lit(ESC), F.lit(ESC + "0"))
+    return F.coalesce(F.replace(text, F.lit(SEP), F.lit(ESC + "1")), F.lit(ESC + "2"))
+
+
+def meant(col: str) -> Column:
+    """What `shown` was given."""
+    back = F.replace(F.replace(F.col(col), F.lit(ESC + "1"), F.lit(SEP)), F.lit(ESC + "0"), F.lit(ESC))
+    return F.when(F.col(col) != ESC + "2", back)
+
+
 def _run(df: DataFrame, columns: list[str], block: str, rid: str, run) -> DataFrame:
-    text = [F.coalesce(F.col(c).cast("string"), F.lit("")).alias(c) for c in columns]
+    text = [shown(c).alias(c) for c in columns]
     return df.select(F.col(block).alias("block_id"), F.col(rid).alias("rid"), *text).groupBy("block_id").applyInArrow(run, _OUT)
 
 
@@ -47,7 +60,7 @@ def block_columns(df: DataFrame, columns: list[str], codec: str = "bz2", block:
 
 def column_major(df: DataFrame, columns: list[str], codec: str = "bz2", block: str = "block_id", rid: str = "rid", blocks_per_extent: int = 64) -> DataFrame:
     """Columns from end to end: a column is stored in extents of many blocks, each a unit of work of a bounded size."""
-    each = F.array(*[F.struct(F.lit(c).alias("stream"), F.coalesce(F.col(c).cast("string"), F.lit("")).alias("token")) for c in columns])
+    each = F.array(*[F.struct(F.lit(c).alias("stream"), shown(c).alias("token")) for c in columns])
     long = df.select(F.col(block).alias("block_id"), F.col(rid).alias("rid"), F.explode(each).alias("t")).select("block_id", "rid", "t.*")
 
     def run(t: pa.Table) -> pa.Table:
@@ -77,7 +90,8 @@ def restore(packed: DataFrame, columns: list[str]) -> DataFrame:
         n = len(by[columns[0]])
         return pa.table({"block_id": pa.array([t.column("block_id")[0].as_py()] * n, pa.int64()), "rid": pa.array(range(n), pa.int32()), **{c: by[c] for c in columns}})
 
-    return packed.select("block_id", "stream", "payload").groupBy("block_id").applyInArrow(run, fields)
+    back = packed.select("block_id", "stream", "payload").groupBy("block_id").applyInArrow(run, fields)
+    return back.withColumns({c: meant(c) for c in columns})
 
 
 def matrix(df: DataFrame, columns: list[str], names: list[str]) -> DataFrame:

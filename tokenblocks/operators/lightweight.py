@@ -15,7 +15,13 @@ def dictionary(df: DataFrame, column: str) -> DataFrame:
 
 
 def encode_dictionary(df: DataFrame, column: str, codes: DataFrame) -> DataFrame:
-    return df.join(codes.withColumnRenamed("value", column), column)
+    """df with the code of each value; null has one too, as the dictionary lists it."""
+    return df.join(codes.withColumnRenamed("value", "__value"), F.col(column).eqNullSafe(F.col("__value")), "left").drop("__value")
+
+
+def decode_dictionary(df: DataFrame, column: str, codes: DataFrame) -> DataFrame:
+    """df, which has codes, with their values as a column."""
+    return df.join(codes.withColumnRenamed("value", column), "code", "left")
 
 
 def code_bits(distinct: Column) -> Column:
@@ -26,28 +32,40 @@ def code_bits(distinct: Column) -> Column:
 def huffman_bits(df: DataFrame, column: str) -> DataFrame:
     """n, values, h0 and bits: what a Huffman code of the dictionary's codes takes a row, beside the entropy.
 
-    One row a distinct value meets in one task: for dictionaries, which have to be small, not for keys."""
+    Only how many values have each count meets in one task: of n rows that is the root of 2 n rows at most."""
     import pandas as pd
 
     from ..functions.kernels import coders
 
-    counts = df.groupBy(column).agg(F.count("*").alias("c"))
+    counts = df.groupBy(column).agg(F.count("*").alias("c")).groupBy("c").agg(F.count("*").alias("values"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        c = pdf["c"].to_numpy()
-        bits = float((coders.code_lengths(c) * c).sum()) / float(c.sum())
-        p = c / c.sum()
-        return pd.DataFrame({"n": [int(c.sum())], "values": [len(c)], "h0": [float(-(p * np.log2(p)).sum())], "bits": [bits]})
+        c, k = pdf["c"].to_numpy(), pdf["values"].to_numpy()
+        n = float((c * k).sum())
+        return pd.DataFrame({"n": [int(n)], "values": [int(k.sum())], "h0": [float(-(k * c / n * np.log2(c / n)).sum())], "bits": [coders.huffman_cost(dict(zip(c.tolist(), k.tolist()))) / n]})
 
     return counts.groupBy(F.lit(1).alias("one")).applyInPandas(run, "n long, values long, h0 double, bits double")
 
 
 def suppress_nulls(df: DataFrame, column: str, order: list[str], block: str = "block_id") -> DataFrame:
-    """Per block: rows, nulls, and the bitmap of rows that have a value as hex of its bytes (bit 0 is the first row)."""
+    """Per block: rows, nulls, and rows that have a value. Their places are the bitmaps of `null_bitmap`."""
     present = F.when(F.col(column).isNotNull(), F.col("rid"))
     return df.groupBy(block).agg(F.count("*").alias("n"), F.sum(F.col(column).isNull().cast("long")).alias("nulls"), F.count(present).alias("kept"))
 
 
+def null_bitmap(df: DataFrame, column: str, rid: str = "rid", block: str = "block_id") -> DataFrame:
+    """block_id, bucket, bits: the rows of a block that have a value, in buckets of 32,768 rows."""
+    kept = df.where(F.col(column).isNotNull())
+    return kept.groupBy(F.col(block).alias("block_id"), F.bitmap_bucket_number(F.col(rid) + 1).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(F.col(rid) + 1)).alias("bits"))
+
+
+def present_rows(bitmaps: DataFrame) -> DataFrame:
+    """block_id, rid of the rows that have a value, from their bitmaps."""
+    byte = F.posexplode(F.transform(F.sequence(F.lit(0), F.length("bits") - 1), lambda k: F.conv(F.hex(F.substring(F.col("bits"), k + 1, F.lit(1))), 16, 10).cast("int"))).alias("at", "byte")
+    bits = bitmaps.select("block_id", "bucket", byte).where("byte <> 0").select("block_id", "bucket", "at", "byte", F.explode(F.array(*map(F.lit, range(8)))).alias("bit"))
+    return bits.where("shiftright(byte, bit) % 2 = 1").select("block_id", ((F.col("bucket") - 1) * 32_768 + F.col("at") * 8 + F.col("bit")).cast("int").alias("rid"))
+
+
 def delta(df: DataFrame, keys: list[str], order: list[str], block: str = "block_id") -> DataFrame:
     """Each key less the one before it in its block; the first is kept."""
     w = Window.partitionBy(block).orderBy(*order)
@@ -84,3 +102,30 @@ def pair_codes(df: DataFrame, a: str, b: str) -> DataFrame:
     from .correlate import mutual_information
 
     return mutual_information(df, [(a, b)])
+
+
+def pair_code_table(df: DataFrame, a: str, b: str, most: int = 1 << 16) -> DataFrame:
+    """The joint code of two columns: a, b, n, code (bits as text) of each pair, by a canonical Huffman code of their counts.
+
+    A dictionary of pairs has to be small; more than `most` pairs raise an error."""
+    import pandas as pd
+
+    from ..functions.kernels import coders
+
+    counts = df.groupBy(F.col(a).alias("a"), F.col(b).alias("b")).agg(F.count("*").alias("n"))
+    found = counts.limit(most + 1).count()
+    if found > most:
+        raise ValueError(f"more than {most} pairs")
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["n", "a", "b"], ascending=[False, True, True], na_position="first").reset_index(drop=True)
+        lengths = coders.code_lengths(pdf["n"].to_numpy()) if len(pdf) > 1 else np.ones(len(pdf), np.int64)
+        order, code, last, out = np.argsort(lengths, kind="stable"), 0, 0, [""] * len(pdf)
+        for k in order.tolist():
+            code <<= int(lengths[k]) - last
+            last = int(lengths[k])
+            out[k] = f"{code:0{last}b}"
+            code += 1
+        return pdf.assign(code=out)
+
+    return counts.groupBy(F.lit(1).alias("one")).applyInPandas(lambda pdf: run(pdf[["a", "b", "n"]]), counts.withColumn("code", F.lit("")).schema)

@@ -75,7 +75,15 @@ def tree_code(df: DataFrame, target: str, features: list[str], tolerance: float,
 
 
 def categorical_code(df: DataFrame, target: str, by: str) -> DataFrame:
-    """Each value predicted by the mode of its group; <target>_exception holds the misses, so the coding is lossless."""
-    counts = df.groupBy(by, target).agg(F.count("*").alias("__n"))
-    mode = counts.groupBy(by).agg(F.max_by(target, F.struct("__n", target)).alias(f"{target}_pred"))
-    return df.join(mode, by).withColumn(f"{target}_exception", F.when(~F.col(target).eqNullSafe(F.col(f"{target}_pred")), F.col(target)))
+    """Each value predicted by the mode of its group, of which null is one: <target>_pred, <target>_missed, and
+    <target>_exception, the value where it was missed, so that the coding is lossless."""
+    group = "__group"
+    counts = df.groupBy(F.col(by).alias(group), target).agg(F.count("*").alias("__n"))
+    mode = counts.groupBy(group).agg(F.max_by(target, F.struct("__n", target)).alias(f"{target}_pred"))
+    out = df.join(mode, F.col(by).eqNullSafe(F.col(group)), "left").drop(group)
+    missed = ~F.col(target).eqNullSafe(F.col(f"{target}_pred"))
+    return out.withColumns({f"{target}_missed": missed, f"{target}_exception": F.when(missed, F.col(target))})
+
+
+def categorical_decode(target: str) -> Column:
+    return F.when(F.col(f"{target}_missed"), F.col(f"{target}_exception")).otherwise(F.col(f"{target}_pred"))

@@ -138,3 +138,14 @@ def transformed_runs(df: DataFrame, stream: str, names: list[str], block: str =
         return pa.Table.from_pylist(out)
 
     return df.select(block, rid, stream).groupBy(block).applyInArrow(run, "block_id long, transform string, bytes long, runs long, zero_share double, h0 double")
+
+
+def as_of(left: DataFrame, right: DataFrame, key: str, order: list[str], values: list[str]) -> DataFrame:
+    """left with the values of the latest row of right with the same key that lies before it in order: both sides are one
+    sorted run a key, so nothing is paired. Rows without an earlier one get nulls."""
+    tagged = left.withColumns({"__side": F.lit(0), **{f"__{v}": F.lit(None).cast(right.schema[v].dataType) for v in values}})
+    others = right.select(key, *order, F.lit(1).alias("__side"), *[F.col(v).alias(f"__{v}") for v in values])
+    both = tagged.unionByName(others, allowMissingColumns=True)
+    before = Window.partitionBy(key).orderBy(*order, "__side").rowsBetween(Window.unboundedPreceding, -1)
+    taken = F.last(F.when(F.col("__side") == 1, F.struct(*[F.col(f"__{v}").alias(v) for v in values])), ignorenulls=True).over(before)
+    return both.withColumn("__taken", taken).where("__side = 0").select(*left.columns, *[F.col(f"__taken.{v}").alias(v) for v in values])

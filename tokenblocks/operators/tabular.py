@@ -20,8 +20,8 @@ SAMPLE_ROWS = 2000
 
 
 def fixed_record(columns: dict[str, int]) -> Column:
-    """A record of fixed width: every column as text, cut or padded with spaces to its width."""
-    return F.concat(*[F.rpad(F.coalesce(F.col(c).cast("string"), F.lit("")), w, " ") for c, w in columns.items()])
+    """A record of fixed width: every column as UTF-8, a character a byte, cut or padded with spaces to its width."""
+    return F.concat(*[F.rpad(F.decode(F.encode(F.coalesce(F.col(c).cast("string"), F.lit("")), "utf-8"), "iso-8859-1"), w, " ") for c, w in columns.items()])
 
 
 def matrix_of(records: list[bytes]) -> np.ndarray:
@@ -58,7 +58,6 @@ def partition_columns(sample: np.ndarray, longest: int = 8) -> Partition:
         nxt = max(free, key=lambda c: (saving[tour[-1], c], -c))
         tour.append(nxt)
         free.remove(nxt)
-    gain = lambda t: sum(saving[a, b] for a, b in zip(t, t[1:]))
     improved, rounds = True, 0
     while improved and rounds < 10:  # 2-opt
         improved, rounds = False, rounds + 1
@@ -69,7 +68,6 @@ def partition_columns(sample: np.ndarray, longest: int = 8) -> Partition:
                 if c + d > a + b + 1e-9:
                     tour[i : j + 1] = tour[i : j + 1][::-1]
                     improved = True
-    assert gain(tour) >= 0 or k < 2
     best, cut = [0.0] + [float("inf")] * k, [0] * (k + 1)
     for end in range(1, k + 1):
         for begin in range(max(0, end - longest), end):

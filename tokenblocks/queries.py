@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import workloads
+from . import findings, workloads
 from .functions import framing as fr
 from .functions.kernels import coders, container
 from .operators import blocks, codecs, correlate, layouts, lightweight, lossy, measures, relational, streams, tabular, train
@@ -447,24 +447,6 @@ def mutual_information(spark, sf_dir):
     return out.select("a", "b", *[F.round(c, 6).alias(c) for c in ("h_a", "h_b", "h_ab")], F.round("mutual", 5).alias("mutual"))
 
 
-@query("SELECT 'l_orderkey' AS stream, true AS valid UNION ALL SELECT 'l_returnflag', true UNION ALL SELECT 'l_suppkey', true UNION ALL SELECT 'l_linestatus', true")
-def train_plan_valid(spark, sf_dir):
-    """The plan of each stream is no worse on the sample than any single codec."""
-    cols = ["l_orderkey", "l_returnflag", "l_suppkey", "l_linestatus"]
-    measured, plan = train.choose(io.table(spark, sf_dir, "lineitem"), cols, LINE)
-    chosen = spark.createDataFrame([(s, p[0]) for s, p in plan.items()], "stream string, codec string")
-    got = measured.join(chosen, ["stream", "codec"]).select("stream", F.col("packed_bytes").alias("plan_bytes"))
-    return measured.groupBy("stream").agg(F.min("packed_bytes").alias("least")).join(got, "stream").select("stream", (F.col("plan_bytes") <= F.col("least")).alias("valid"))
-
-
-@query("SELECT 'l_partkey' AS a, 'p_brand' AS b UNION ALL SELECT 'l_suppkey', 's_name'")
-def discover_predictors(spark, sf_dir):
-    """What the search links an attribute with, among four streams of the star join, whichever of the two comes first."""
-    found = correlate.discover(io.star(spark, sf_dir), ["l_partkey", "p_brand", "l_suppkey", "s_name"], LINE, sample_rows=60_000)
-    attributes = {"p_brand", "s_name"}  # keys may be linked by chance where rows are few
-    return spark.createDataFrame([tuple(sorted((p, c))) for c, p in found.items() if p and {p, c} & attributes], "a string, b string")
-
-
 # archive
 
 
@@ -754,12 +736,6 @@ def token_width(spark, sf_dir):
     return measures.width(io.table(spark, sf_dir, "lineitem"), _WIDTHS).select("stream", "n", F.round("avg_width", 6).alias("avg_width"), "min_width", "max_width")
 
 
-@query("SELECT CASE WHEN b <= 1000 THEN 'tiny' WHEN b <= 20000 THEN 'small' ELSE 'large' END AS size_class, count(*) AS keys FROM (SELECT l_suppkey, sum(length(CAST(l_orderkey AS VARCHAR)) + 1) AS b FROM lineitem GROUP BY 1) GROUP BY 1")
-def size_classes(spark, sf_dir):
-    per = io.table(spark, sf_dir, "lineitem", ["l_suppkey", "l_orderkey"]).groupBy("l_suppkey").agg(F.sum(F.length(F.col("l_orderkey").cast("string")) + 1).alias("b"))
-    return per.groupBy(measures.size_class(F.col("b")).alias("size_class")).agg(F.count("*").alias("keys"))
-
-
 _RAW_SQL = "r AS (" + " UNION ALL ".join(f"SELECT '{c}' AS stream, l_returnflag, CAST(sum(length(CAST({c} AS VARCHAR)) + 1) AS BIGINT) AS raw_bytes FROM lineitem GROUP BY l_returnflag" for c in _WIDTHS) + ")"
 
 
@@ -791,11 +767,6 @@ def grouping_sets_sizes(spark, sf_dir):
     return _raw(spark, sf_dir).groupingSets([["stream"], ["l_returnflag"], []], "stream", "l_returnflag").agg(F.sum("bytes").alias("raw_bytes")).select("stream", "l_returnflag", "raw_bytes")
 
 
-@query(f"WITH {_RAW_SQL} SELECT stream, CAST(sum(raw_bytes) FILTER (l_returnflag = 'A') AS BIGINT) AS A, CAST(sum(raw_bytes) FILTER (l_returnflag = 'N') AS BIGINT) AS N, CAST(sum(raw_bytes) FILTER (l_returnflag = 'R') AS BIGINT) AS R FROM r GROUP BY stream")
-def pivot_codecs(spark, sf_dir):
-    return _raw(spark, sf_dir).groupBy("stream").pivot("l_returnflag", ["A", "N", "R"]).agg(F.sum("bytes"))
-
-
 @query(f"""SELECT 'l_orderkey' AS stream, count(*) AS n, count(DISTINCT l_orderkey) AS "distinct", round(avg(length(CAST(l_orderkey AS VARCHAR))), 6) AS avg_width, CASE WHEN count(DISTINCT l_orderkey) / count(*) < 0.05 THEN 'cot' ELSE 'measure' END AS guess FROM lineitem
     UNION ALL SELECT 'l_returnflag', count(*), count(DISTINCT l_returnflag), 1.0, 'cot' FROM lineitem""")
 def codec_prior(spark, sf_dir):
@@ -822,7 +793,7 @@ def lossy_lossless(spark, sf_dir):
 @query("SELECT o_orderkey, o_orderstatus FROM orders")
 def categorical_lossless(spark, sf_dir):
     out = lossy.categorical_code(io.table(spark, sf_dir, "orders", ["o_orderkey", "o_orderpriority", "o_orderstatus"]), "o_orderstatus", "o_orderpriority")
-    return out.select("o_orderkey", F.coalesce("o_orderstatus_exception", "o_orderstatus_pred").alias("o_orderstatus"))
+    return out.select("o_orderkey", lossy.categorical_decode("o_orderstatus").alias("o_orderstatus"))
 
 
 _FIXED = {"c_name": 18, "c_mktsegment": 12, "c_nationkey": 3}
@@ -1039,23 +1010,6 @@ def packed_weights(spark, sf_dir):
 # operator coverage
 
 
-@query("SELECT count(*) AS n FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_orderstatus = 'F')")
-def join_semi_blocks(spark, sf_dir):
-    done = io.table(spark, sf_dir, "orders", ["o_orderkey", "o_orderstatus"]).where("o_orderstatus = 'F'")
-    return io.table(spark, sf_dir, "lineitem", ["l_orderkey"]).join(done, F.col("l_orderkey") == F.col("o_orderkey"), "left_semi").agg(F.count("*").alias("n"))
-
-
-@query("SELECT count(*) AS n FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)")
-def join_anti(spark, sf_dir):
-    return io.table(spark, sf_dir, "customer", ["c_custkey"]).join(io.table(spark, sf_dir, "orders", ["o_custkey"]), F.col("c_custkey") == F.col("o_custkey"), "left_anti").agg(F.count("*").alias("n"))
-
-
-@query("SELECT event_id, lag(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS previous FROM events")
-def asof_previous_event(spark, sf_dir):
-    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    return io.table(spark, sf_dir, "events").select("event_id", F.lag("event_type").over(w).alias("previous"))
-
-
 @query("SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS added")
 def set_except_lossless(spark, sf_dir):
     source = io.table(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_returnflag", "l_linestatus", "l_quantity"])
@@ -1064,89 +1018,8 @@ def set_except_lossless(spark, sf_dir):
     return both.agg(F.coalesce(F.sum("missing"), F.lit(0)).alias("missing"), F.coalesce(F.sum("added"), F.lit(0)).alias("added"))
 
 
-# workloads: measured sizes, so rows only
-
-
-def _rows(name: str, f: Callable[[SparkSession, str], DataFrame]) -> None:
-    QUERIES[name] = f
-
-
-def _regret(spark, sf_dir):
-    cols = ["l_orderkey", "l_returnflag", "l_suppkey", "l_quantity"]
-    df = io.table(spark, sf_dir, "lineitem")
-    _, plan = train.choose(df, cols, LINE, 2000)
-    full = workloads.measure_streams(df, cols, LINE, [("zlib", "text"), ("bz2", "text"), ("cot", "text"), ("huffman", "text"), ("scatter", "text"), ("store", "text")])
-    return train.regret(full, spark.createDataFrame([(s, p[0]) for s, p in plan.items()], "stream string, codec string"))
-
-
-def _drift(spark, sf_dir):
-    """Regret by week of a plan that was trained on the first third of events."""
-    events = io.table(spark, sf_dir, "events")
-    cols = ["user_id", "event_type", "value", "props"]
-    low, high = events.agg(F.min("event_id"), F.max("event_id")).first()
-    early = events.where(F.col("event_id") <= low + (high - low) / 3)
-    _, plan = train.choose(early, cols, ["event_id"])
-    chosen = spark.createDataFrame([(s, p[0]) for s, p in plan.items()], "stream string, codec string")
-    out = None
-    for week in range(3):
-        part = events.where(F.floor((F.col("event_id") - low) * 3 / (high - low + 1)) == week)
-        one = train.regret(workloads.measure_streams(part, cols, ["event_id"], [(c, "text") for c in ("zlib", "bz2", "cot", "huffman")]), chosen).withColumn("third", F.lit(week))
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
-def _memory(spark, sf_dir):
-    df = io.table(spark, sf_dir, "lineitem", _WIDTHS)
-    each = measures.width(df, _WIDTHS)
-    return each.select("stream", (F.col("n") * 8).alias("transform_bytes"), ((F.col("avg_width") + 1) * F.col("n") * 12).alias("suffix_sort_bytes"))
-
-
-def _linearity(spark, sf_dir):
-    """Packing time against bytes, over blocks of growing size: slope in ns a byte, and fit."""
-    out = workloads.block_sizes(spark, sf_dir, (2048, 8192, 32_768, 131_072))
-    points = out.withColumn("per_byte", F.col("encode_ns") / F.col("raw_bytes"))
-    return points.agg(F.min("per_byte").alias("least_ns_per_byte"), F.max("per_byte").alias("most_ns_per_byte"), F.count("*").alias("points"))
-
-
-def _repetitive(spark, sf_dir):
-    """Suffix orders of repetitive bytes by each engine, against the transform of as many tokens: ns, and equality."""
-    import time
-
-    from .functions.kernels import bwt, transform
-
-    data = workloads.repetitive(20_000)
-    rows, orders = [], {}
-    for engine in ("comparison", "doubling", "skew"):
-        began = time.perf_counter_ns()
-        orders[engine] = bwt.suffix_order(data, engine)
-        rows.append((engine, time.perf_counter_ns() - began, bool((orders[engine] == orders["comparison"]).all())))
-    flat, offsets = fr.terminate(data, np.arange(0, len(data) + 1, 10), 0)
-    began = time.perf_counter_ns()
-    transform.cot_encode(flat, offsets)
-    rows.append(("transform", time.perf_counter_ns() - began, True))
-    return spark.createDataFrame(rows, "engine string, ns long, same boolean")
-
-
-def _tiny(spark, sf_dir):
-    """Runs, zero share and entropy of each transform, block by block."""
-    return relational.transformed_runs(_orders(spark, sf_dir), "o_orderpriority", ["store", "scatter", "cot", "bwt"])
-
-
-for _key, _f in {
-    "w1_fixed_fields": workloads.census, "w3_width_sweep": workloads.width_sweep, "w4_cardinality_sweep": workloads.cardinality_sweep, "w5_near_random": workloads.near_random, "w6_type_classes": workloads.type_classes, "w7_strings": workloads.strings,
-    "w8_predictors": workloads.predictors, "w10_block_sizes": workloads.block_sizes, "linearity": _linearity, "repetitive_input": _repetitive, "w11_transforms": _tiny, "w12_memory": _memory, "w13_regret": _regret,
-    "w15_layouts": lambda s, d: layouts.matrix(_lines(s, d, _LAYOUT, 65_536), _LAYOUT, ["zlib", "bz2", "cot", "huffman"]), "w17_specialists": workloads.specialists, "w19_drift": _drift, "ablation": workloads.ablation,
-}.items():
-    _rows(_key, _f)
-
-
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Packed size and ratio of every stream of lineitem, in the order of its files: without a shuffle where the table has
-    files for all cores, else with cut blocks dealt to them."""
-    lines = io.table(spark, sf_dir, "lineitem")
-    few = lines.rdd.getNumPartitions() < spark.sparkContext.defaultParallelism
-    packed = archive.encode(lines, tokens_per_block=65_536, spread=few)
-    return packed.groupBy("stream").agg(F.sum("n_tokens").alias("n_tokens"), F.sum("raw_bytes").alias("raw_bytes"), F.sum("packed_bytes").alias("packed_bytes")).withColumn("ratio", F.col("raw_bytes") / F.col("packed_bytes"))
-
+# workloads
 
-QUERIES["lineitem_archive"] = flagship
+flagship = findings.flagship
+QUERIES |= findings.QUERIES
+SQL |= findings.SQL

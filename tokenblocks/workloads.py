@@ -187,17 +187,22 @@ def repetitive(n: int = 100_000) -> np.ndarray:
     return np.frombuffer((b"abcdefghij" * (n // 10 + 1))[:n], np.uint8)
 
 
-def specialists(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """method, raw and packed bytes of customer as fixed-width records, learnt on a bounded sample."""
-    widths = {"c_custkey": 8, "c_name": 18, "c_nationkey": 2, "c_acctbal": 9, "c_mktsegment": 10}
-    customers = io.table(spark, sf_dir, "customer")
-    record = tabular.fixed_record(widths)
-    sample = tabular.sample_matrix(customers, record, ["c_custkey"], 1000)
-    placed = blocks.assign(customers, ["c_custkey"], 65_536)
+RECORDS = {
+    "customer": {"c_custkey": 8, "c_name": 18, "c_nationkey": 2, "c_acctbal": 9, "c_mktsegment": 10},
+    "supplier": {"s_suppkey": 8, "s_name": 18, "s_nationkey": 2, "s_acctbal": 19},
+}
+
+
+def specialists(spark: SparkSession, sf_dir: str, table: str = "customer") -> DataFrame:
+    """method, raw and packed bytes of a table as fixed-width records, learnt on a bounded sample."""
+    widths, rows = RECORDS[table], io.table(spark, sf_dir, table)
+    key, record = next(iter(widths)), tabular.fixed_record(widths)
+    sample = tabular.sample_matrix(rows, record, [key], 1000)
+    placed = blocks.assign(rows, [key], 65_536)
     split, deps = tabular.partition_columns(sample), tabular.dependencies(sample)
     out = None
     for name, args in (("partition_zlib", (split, "zlib", False)), ("partition_cot", (split, "cot", False)), ("dependency", (deps, "", False)), ("dependency_carried", (deps, "", True))):
         one = tabular.code_blocks(placed, record, *args).agg(F.sum("raw_bytes").alias("raw_bytes"), F.sum("packed_bytes").alias("packed_bytes")).withColumn("method", F.lit(name))
         out = one if out is None else out.unionByName(one)
-    whole = measure_streams(customers.select("c_custkey", record.alias("record")), ["record"], ["c_custkey"], [("zlib", "fixed_text"), ("bz2", "fixed_text"), ("cot", "fixed_text")])
+    whole = measure_streams(rows.select(key, record.alias("record")), ["record"], [key], [("zlib", "fixed_text"), ("bz2", "fixed_text"), ("cot", "fixed_text")])
     return out.unionByName(whole.select("raw_bytes", "packed_bytes", F.concat(F.lit("record_"), F.col("codec")).alias("method")))
