@@ -354,3 +354,19 @@ def test_as_of_takes_the_latest_earlier_row(spark):
 
     got = {r.x: r.v for r in relational.as_of(left, right, "k", ["t"], ["v"]).collect()}
     assert got == {"p": "a", "q": "c", "r": None}
+
+
+def test_numbers_follow_any_order(spark):
+    import random
+
+    rng = random.Random(8)
+    nan, inf = float("nan"), float("inf")
+    given = [(k, rng.choice([None, -5, 0, 3, 1 << 60, (1 << 60) + 1, rng.randint(-100, 100)]), rng.choice([None, nan, inf, -inf, -0.0, 0.0, rng.random()])) for k in range(500)]
+    df = spark.createDataFrame(given, "k long, a long, d double").withColumn("day", F.expr("date_add(date'2024-01-01', cast(k * 7 % 40 as int))")).repartition(3)
+    for order in (["a", "k"], ["d", "k"], ["day", "k"], ["k"]):
+        rows = [r.k for r in sorted(blocks.number(df, order).collect(), key=lambda r: r["__n"])]
+        assert sorted(r["__n"] for r in blocks.number(df, order).select("__n").collect()) == list(range(500))
+        assert rows == [r.k for r in df.orderBy(*order).collect()], order
+    for few in ([], [(1, 5, 0.5)], [(1, None, nan), (2, None, nan)]):
+        small = spark.createDataFrame(few, "k long, a long, d double")
+        assert sorted(r["__n"] for o in ("a", "d") for r in blocks.number(small, [o, "k"]).collect()) == sorted(2 * list(range(len(few))))

@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..plans.lineage import pin
 
@@ -26,7 +27,39 @@ def assign(df: DataFrame, order: list[str], tokens_per_block: int = TOKENS_PER_B
 
 
 def number(df: DataFrame, order: list[str], name: str = "__n") -> DataFrame:
-    """df with the number of each row (from 0) in an order, without a task that sees all rows."""
+    """df with the number of each row (from 0) in an order, without a task that sees all rows.
+
+    Where the order begins with a number or a date, ranges of it are cut at quantiles and counted by passes over that
+    column alone, and rows are shuffled once; df has to be a scan or a plan that gives the same rows again. Other orders
+    are dealt by Spark's own ranges, which have to be written to be counted."""
+    kind = df.schema[order[0]].dataType
+    if not isinstance(kind, (T.NumericType, T.DateType)):
+        return _number_written(df, order, name)
+    ranged = df.withColumn("__part", _range_of(df, F.unix_date(order[0]) if isinstance(kind, T.DateType) else F.col(order[0])))
+    before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # one row a range
+    bases = ranged.groupBy("__part").count().select("__part", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("__base"))
+    place = F.row_number().over(Window.partitionBy("__part").orderBy(*order)) - 1
+    return ranged.withColumn("__at", place).join(F.broadcast(bases), "__part").withColumn(name, F.col("__base") + F.col("__at")).drop("__at", "__part", "__base")
+
+
+def _range_of(df: DataFrame, key: Column, most: int = 16_384, coarse: int = 64) -> Column:
+    """A range that rises with a number: cut at quantiles, and evenly between them. Nulls are the first, NaN is in the last."""
+    v = key.cast("double")
+    wanted = min(most, 4 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    quantiles = [k / min(coarse, wanted) for k in range(min(coarse, wanted) + 1)]
+    cuts = df.where(~F.isnan(v)).agg(F.percentile_approx(v, quantiles, 1000)).first()[0]
+    cuts = sorted(set(cuts or []))
+    if len(cuts) < 2:
+        return F.when(v.isNull(), -1).when(v > (cuts[0] if cuts else 0.0), 1).otherwise(0)
+    fine = -(-wanted // (len(cuts) - 1))
+    of = F.array(*map(F.lit, cuts))
+    k = F.greatest(F.lit(0), F.least(F.size(F.filter(of, lambda c: c < v)) - 1, F.lit(len(cuts) - 2)))
+    begin, end = F.get(of, k), F.get(of, k + 1)
+    share = F.greatest(F.lit(0.0), F.least(F.floor((v - begin) / (end - begin) * fine).cast("double"), F.lit(fine - 1.0)))
+    return F.when(v.isNull(), -1).when(F.isnan(v), len(cuts) * fine).otherwise((k * fine + share).cast("int"))
+
+
+def _number_written(df: DataFrame, order: list[str], name: str) -> DataFrame:
     ranged = pin(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__at", F.monotonically_increasing_id()))
     part = F.shiftright("__at", 33)
     counts = ranged.groupBy(part.alias("__part")).count()

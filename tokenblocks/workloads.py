@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from .functions.kernels import transform
 from .operators import blocks, codecs, measures, tabular
+from .plans.lineage import pin
 from .sources import io
 
 LINE_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
@@ -41,13 +42,18 @@ KEYS = {
 
 
 def measure_streams(df: DataFrame, streams: list[str], order: list[str], names: list[tuple[str, str]], parents: dict[str, str] | None = None, tokens_per_block: int = BLOCK, timed: bool = False) -> DataFrame:
-    """stream, codec, framing, parent, n_tokens, raw_bytes, packed_bytes, encode_ns, decode_ns: a task per block.
+    """stream, codec, framing, parent, n_tokens, raw_bytes, packed_bytes, encode_ns, decode_ns: a task per block, in one pass;
+    where there are fewer blocks than cores, a task per block and some of the streams, over rows that are written once.
 
     timed: also decode, to tell how long that takes."""
     parents = parents or {}
     needed = lambda some: list(dict.fromkeys([*some, *[p for s in some for p in [parents.get(s)] if p]]))
     placed = blocks.assign(df.select(*dict.fromkeys([*needed(streams), *order])), order, tokens_per_block)
-    parts = [_measured(placed, streams[k : k + STREAMS_PER_TASK], needed(streams[k : k + STREAMS_PER_TASK]), names, parents, timed) for k in range(0, len(streams), STREAMS_PER_TASK)]
+    many = df.count() >= tokens_per_block * df.sparkSession.sparkContext.defaultParallelism
+    each = len(streams) if many else STREAMS_PER_TASK
+    if each < len(streams):
+        placed = pin(placed)
+    parts = [_measured(placed, streams[k : k + each], needed(streams[k : k + each]), names, parents, timed) for k in range(0, len(streams), each)]
     done = reduce(DataFrame.union, parts)
     return done.groupBy("stream", "codec", "framing", "parent").agg(*[F.sum(c).alias(c) for c in ("n_tokens", "raw_bytes", "packed_bytes", "encode_ns", "decode_ns")])
 
