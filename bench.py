@@ -48,6 +48,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("OFF")
     queries.QUERIES["lineitem_archive"](spark, SF_DIR).write.format("noop").mode("overwrite").save()  # starts the workers
+    queries._stored(spark, SF_DIR)  # the archive that the pruned scan reads
     took = {}
     for name in HEADLINES:
         began = time.perf_counter()

@@ -16,6 +16,7 @@ from . import workloads
 from .functions import framing as fr
 from .functions.kernels import bwt, transform
 from .operators import blocks, correlate, layouts, measures, relational, train
+from .plans.lineage import pin
 from .sources import io
 from .workloads import LINE_ORDER
 
@@ -317,7 +318,7 @@ def train_plan_valid(spark, sf_dir) -> DataFrame:
     from .sources import archive
 
     cols = ["l_orderkey", "l_returnflag", "l_suppkey", "l_linestatus"]
-    placed = blocks.assign(io.table(spark, sf_dir, "lineitem"), LINE_ORDER, 65_536).select("block_id", "rid", *[F.col(c).cast("string").alias(c) for c in cols])
+    placed = pin(blocks.assign(io.table(spark, sf_dir, "lineitem"), LINE_ORDER, 65_536).select("block_id", "rid", *[F.col(c).cast("string").alias(c) for c in cols]))
     _, plan = train.choose(io.table(spark, sf_dir, "lineitem"), cols, LINE_ORDER)
     size = lambda name, **how: archive.encode_grouped(placed, **how).agg(F.lit(name).alias("codec"), F.sum("packed_bytes").alias("bytes"))
     single = None

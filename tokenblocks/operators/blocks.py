@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+import re
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -29,11 +31,11 @@ def assign(df: DataFrame, order: list[str], tokens_per_block: int = TOKENS_PER_B
 def number(df: DataFrame, order: list[str], name: str = "__n") -> DataFrame:
     """df with the number of each row (from 0) in an order, without a task that sees all rows.
 
-    Where the order begins with a number or a date, ranges of it are cut at quantiles and counted by passes over that
-    column alone, and rows are shuffled once; df has to be a scan or a plan that gives the same rows again. Other orders
-    are dealt by Spark's own ranges, which have to be written to be counted."""
+    Where df is a scan and the order begins with a number or a date, ranges of it are cut at quantiles and counted by
+    passes over that column alone, and rows are shuffled once. What joins or aggregates would be computed three times that
+    way: it is dealt by Spark's own ranges, as other orders are, and written to be counted."""
     kind = df.schema[order[0]].dataType
-    if not isinstance(kind, (T.NumericType, T.DateType)):
+    if not isinstance(kind, (T.NumericType, T.DateType)) or re.search(r"\b(Join|Aggregate|Window|Generate)\b", df._jdf.queryExecution().optimizedPlan().toString()):
         return _number_written(df, order, name)
     ranged = df.withColumn("__part", _range_of(df, F.unix_date(order[0]) if isinstance(kind, T.DateType) else F.col(order[0])))
     before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # one row a range
@@ -52,11 +54,21 @@ def _range_of(df: DataFrame, key: Column, most: int = 16_384, coarse: int = 64)
     if len(cuts) < 2:
         return F.when(v.isNull(), -1).when(v > (cuts[0] if cuts else 0.0), 1).otherwise(0)
     fine = -(-wanted // (len(cuts) - 1))
-    of = F.array(*map(F.lit, cuts))
-    k = F.greatest(F.lit(0), F.least(F.size(F.filter(of, lambda c: c < v)) - 1, F.lit(len(cuts) - 2)))
-    begin, end = F.get(of, k), F.get(of, k + 1)
-    share = F.greatest(F.lit(0.0), F.least(F.floor((v - begin) / (end - begin) * fine).cast("double"), F.lit(fine - 1.0)))
-    return F.when(v.isNull(), -1).when(F.isnan(v), len(cuts) * fine).otherwise((k * fine + share).cast("int"))
+
+    def leaf(k: int) -> Column:
+        begin, end = cuts[k], cuts[k + 1]
+        if not math.isfinite(end - begin):
+            return F.lit(k * fine)
+        return F.lit(k * fine) + F.greatest(F.lit(0), F.least(F.floor((v - begin) * (fine / (end - begin))), F.lit(fine - 1))).cast("int")
+
+    def tree(low: int, high: int) -> Column:
+        """A search among the cuts as compiled comparisons."""
+        if high - low == 1:
+            return leaf(low)
+        middle = (low + high) // 2
+        return F.when(v <= cuts[middle], tree(low, middle)).otherwise(tree(middle, high))
+
+    return F.when(v.isNull(), -1).when(F.isnan(v), len(cuts) * fine).otherwise(tree(0, len(cuts) - 1))
 
 
 def _number_written(df: DataFrame, order: list[str], name: str) -> DataFrame:

@@ -49,10 +49,10 @@ def measure_streams(df: DataFrame, streams: list[str], order: list[str], names:
     parents = parents or {}
     needed = lambda some: list(dict.fromkeys([*some, *[p for s in some for p in [parents.get(s)] if p]]))
     placed = blocks.assign(df.select(*dict.fromkeys([*needed(streams), *order])), order, tokens_per_block)
-    many = df.count() >= tokens_per_block * df.sparkSession.sparkContext.defaultParallelism
-    each = len(streams) if many else STREAMS_PER_TASK
-    if each < len(streams):
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    if len(streams) > STREAMS_PER_TASK and "LogicalRDD" not in placed._jdf.queryExecution().optimizedPlan().toString():  # not written yet
         placed = pin(placed)
+    each = len(streams) if len(streams) > STREAMS_PER_TASK and placed.count() >= tokens_per_block * cores else STREAMS_PER_TASK
     parts = [_measured(placed, streams[k : k + each], needed(streams[k : k + each]), names, parents, timed) for k in range(0, len(streams), each)]
     done = reduce(DataFrame.union, parts)
     return done.groupBy("stream", "codec", "framing", "parent").agg(*[F.sum(c).alias(c) for c in ("n_tokens", "raw_bytes", "packed_bytes", "encode_ns", "decode_ns")])
