@@ -465,13 +465,14 @@ _STORED: dict[tuple[str, str], str] = {}
 
 
 def _stored(spark, sf_dir) -> str:
-    """The folder of an archive of all columns of lineitem in key order, written once a session."""
+    """The folder of an archive of all columns of lineitem in 32 ranges of keys, written once a session."""
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _STORED:
         path = f"{shared_dir(spark)}/lineitem-{uuid.uuid4()}"
         forget_at_exit(spark, path)
         plan = {"l_linestatus": ("cot", "auto", "l_returnflag")}
-        archive.write(io.table(spark, sf_dir, "lineitem"), path, order=["l_orderkey", "l_linenumber"], tokens_per_block=4096, plan=plan)
+        keyed = io.table(spark, sf_dir, "lineitem").repartitionByRange(32, "l_orderkey").sortWithinPartitions("l_orderkey", "l_linenumber")
+        archive.write(keyed, path, tokens_per_block=4096, plan=plan)
         _STORED[key] = path
     return _STORED[key]
 
