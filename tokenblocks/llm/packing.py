@@ -178,14 +178,14 @@ class WordCache:
         return self.ids[at], np.diff(bounds)
 
 
-def _pieces(tokenizer_json: str, capacity: int, end_id: int, keep_ids: bool):
+def _pieces(tokenizer_json: str, capacity: int, end_id: int, keep_ids: bool, portion: int, most_words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache, row = WordCache(tokenizer_json), TaskContext.get().partitionId() << PART_BITS
+        cache, row = WordCache(tokenizer_json, most_words), TaskContext.get().partitionId() << PART_BITS
         for whole in batches:
             at = 0
             while at < whole.num_rows:  # some MB of text at a time
                 sizes = np.cumsum(np.asarray(pc.binary_length(whole.column(1)[at:])))
-                n = max(1, int(np.searchsorted(sizes, 2_000_000)))
+                n = max(1, int(np.searchsorted(sizes, portion)))
                 batch, at = whole.slice(at, n), at + n
                 flat, counts = cache.encode(batch.column(1))
                 out: list[tuple] = []
@@ -337,14 +337,15 @@ def _place(table: np.ndarray):
     return run
 
 
-def pack(docs: DataFrame, tokenizer_file: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID, keep_ids: bool = False) -> DataFrame:
-    """One row per piece: doc_id, piece, start, length, ids_crc32, (ids,) sequence_id, offset."""
+def pack(docs: DataFrame, tokenizer_file: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID, keep_ids: bool = False, portion: int = 2_000_000, most_words: int = 200_000) -> DataFrame:
+    """One row per piece: doc_id, piece, start, length, ids_crc32, (ids,) sequence_id, offset. A task tokenises so many
+    bytes of text at a time and keeps the ids of so many words: less memory for more time."""
     with open(tokenizer_file, encoding="utf-8") as f:  # a file of the driver; its text goes to the tasks
         tokenizer_json = f.read()
     slim = docs.select(F.col(f"`{id_col}`").alias("doc_id"), text_of(text_col).alias("text"))
     kind = slim.schema["doc_id"].dataType.simpleString()
     schema = f"row long, doc_id {kind}, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * keep_ids
-    pieces = pin(slim.mapInArrow(tidied(_pieces(tokenizer_json, capacity, end_id, keep_ids)), schema))
+    pieces = pin(slim.mapInArrow(tidied(_pieces(tokenizer_json, capacity, end_id, keep_ids, portion, most_words)), schema))
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}
     planned, _ = plan(histogram, capacity)
     salts = max(1, sum(histogram.values()) // ROWS_PER_TASK)
