@@ -39,7 +39,7 @@ def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     """Where each piece of each document lies in the packed sequences."""
     from tokenblocks import _tokenizer_assets
 
-    return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+    return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"), portion=1_000_000, most_words=120_000)
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
