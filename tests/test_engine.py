@@ -378,3 +378,24 @@ def test_suffix_orders_of_names_that_are_missing(spark, tmp_path):
     for k, names in enumerate(([], [None, ""], [None, "", "aa", "aa", "b"])):
         spark.createDataFrame([(x,) for x in names], "s_name string").write.parquet(f"{tmp_path}/{k}/supplier.parquet")
         assert {tuple(r) for r in QUERIES["repetitive_input"](spark, f"{tmp_path}/{k}").collect()} == {("comparison", True), ("doubling", True), ("skew", True)}
+
+
+def test_blocks_end_by_bytes_too(spark):
+    rows = [(k, "é" * (k * 7 % 50) if k % 9 else None, k % 3) for k in range(300)]
+    df = spark.createDataFrame(rows, "k long, t string, x int").repartition(5)
+    size = {k: len((t or "").encode()) for k, t, _ in rows}
+    for order in (["k"], ["t", "k"]):  # counted by ranges of a number, and written first
+        blocks_of, n, before = {}, 0, 0
+        for k, t, _ in sorted(rows, key=lambda r: tuple(((r[1] or "").encode(), r[0]) if order[0] == "t" else r[:1])):
+            blocks_of.setdefault(n // 100 + before // 1000, []).append(k)
+            n, before = n + 1, before + size[k]
+        got = blocks.assign(df, order, 100, most_bytes=1000).collect()
+        found = {}
+        for r in sorted(got, key=lambda r: (r.block_id, r.rid)):
+            found.setdefault(r.block_id, []).append(r.k)
+            assert r.rid == len(found[r.block_id]) - 1
+        if order[0] == "k":
+            assert found == blocks_of and len(found) > 3
+        assert len(got) == 300 and all(sum(size[k] for k in some[:-1]) < 1000 and len(some) <= 100 for some in found.values())
+    one = blocks.assign(df, ["k"], 100, most_bytes=1 << 20)
+    assert one.exceptAll(blocks.assign(df, ["k"], 100)).count() == 0
